@@ -28,10 +28,10 @@ from pyspark.sql import functions as F
 
 from ._common import chunked, crc_mod, cut, text_bytes
 
-DEPTH = 5
-MIN_SHARE = 2e-5
+DEPTH = 6
+MIN_SHARE = 5e-6
 #: Divergence test: the log-likelihood gain over the suffix that each next symbol of a context must be worth.
-GAIN = 4.0
+GAIN = 3.0
 #: Weight of the suffix's distribution in smoothing, in counts.
 PULL = 4.0
 #: Most frequent training words that every worker holds; the others meet their documents in a join.
@@ -106,55 +106,51 @@ class SuffixTree:
     contexts: int
 
     @classmethod
-    def build(cls, kept: list[dict[int, dict[int, int]]], pull: float = PULL) -> SuffixTree:
-        """``kept[k]`` maps each retained context of k bytes to its next-byte counts; ``kept[0]`` holds the root."""
-        root = kept[0].get(0, {}) if kept else {}
-        seen = sorted(set(root) | {BEGIN_END})
+    def build(cls, kept: list[tuple[np.ndarray, np.ndarray, np.ndarray]], pull: float = PULL) -> SuffixTree:
+        """``kept[k]`` holds the retained contexts of k bytes as (context, next byte, count) rows; ``kept[0]`` is the root's."""
+        root = np.bincount(kept[0][1].astype(np.int64), weights=kept[0][2], minlength=256)
+        used = root > 0
+        used[BEGIN_END] = True
+        seen = np.flatnonzero(used)
         classes = np.full(256, len(seen), np.int64)
         classes[seen] = np.arange(len(seen))
-        width = len(seen) + 1
-        total = sum(root.values())
-        top = np.array([root.get(s, 0) + 0.5 for s in seen] + [0.5]) / (total + 0.5 * 257)
+        width, depth = len(seen) + 1, len(kept) - 1
+        top = np.append(root[seen], 0) + 0.5
         # States: retained contexts, their suffixes and their prefixes (so that reading a byte never loses a context).
-        names: set[tuple[int, int]] = {(0, 0), (1, BEGIN_END)}
-        for k, contexts in enumerate(kept):
-            for c in contexts:
-                for i in range(k + 1):
-                    for j in range(i, k + 1):
-                        names.add((j - i, (c >> (8 * (k - j))) & ((1 << (8 * (j - i))) - 1)))
-        order = sorted(names)
-        index = {x: i for i, x in enumerate(order)}
-        p = np.zeros((len(order), width))
-        step = np.zeros((len(order), width), np.int32)
-        for i, (k, c) in enumerate(order):
-            up = top if not k else p[index[k - 1, c & ((1 << (8 * (k - 1))) - 1)]]
-            own = kept[k].get(c) if 0 < k < len(kept) else None
-            if own:
-                n = np.zeros(width)
-                n[classes[list(own)]] = list(own.values())
-                p[i] = (n + pull * up) / (n.sum() + pull)
-            else:
-                p[i] = up
-        depth = len(kept) - 1
-        levels = [np.array([c for k, c in order if k == d], np.int64) for d in range(depth + 1)]
+        parts: list[list[np.ndarray]] = [[np.zeros(1, np.int64)], *([] for _ in range(depth))]
+        if depth:
+            parts[1].append(np.array([BEGIN_END], np.int64))
+        for k in range(1, depth + 1):
+            c = np.unique(kept[k][0])
+            for size in range(1, k + 1):
+                for skip in range(k - size + 1):
+                    parts[size].append((c >> (8 * skip)) & ((1 << (8 * size)) - 1))
+        levels = [np.unique(np.concatenate(x)) if x else np.zeros(0, np.int64) for x in parts]
         first = np.cumsum([0] + [len(x) for x in levels])
+        p = np.zeros((first[-1], width))
+        p[0] = top / (root.sum() + 0.5 * 257)
+        step = np.zeros((first[-1], width), np.int32)
         for k in range(depth + 1):
-            lo, hi = first[k], first[k + 1]
-            if hi == lo:
-                continue
-            full = (levels[k][:, None] << 8) | np.array(seen, np.int64)[None, :]
+            own, lo, hi = levels[k], first[k], first[k + 1]
+            if k and hi > lo:
+                up = np.searchsorted(levels[k - 1], own & ((1 << (8 * (k - 1))) - 1)) + first[k - 1]
+                n = np.zeros((hi - lo, width))
+                np.add.at(n, (np.searchsorted(own, kept[k][0]), classes[kept[k][1]]), kept[k][2])
+                total = n.sum(1, keepdims=True)
+                p[lo:hi] = np.where(total > 0, (n + pull * p[up]) / (total + pull), p[up])
+            full = (own[:, None] << 8) | seen[None, :]
             to = np.zeros(full.shape, np.int32)
             open_ = np.ones(full.shape, bool)
             for d in range(min(depth, k + 1), 0, -1):
-                if not len(levels[d]):
-                    continue
-                want = full & ((1 << (8 * d)) - 1)
-                at = np.minimum(np.searchsorted(levels[d], want), len(levels[d]) - 1)
-                hit = open_ & (levels[d][at] == want)
-                to[hit] = (at + first[d])[hit]
-                open_ &= ~hit
+                if len(levels[d]):
+                    want = full & ((1 << (8 * d)) - 1)
+                    at = np.minimum(np.searchsorted(levels[d], want), len(levels[d]) - 1)
+                    hit = open_ & (levels[d][at] == want)
+                    to[hit] = (at + first[d])[hit]
+                    open_ &= ~hit
             step[lo:hi, :-1] = to
-        return cls(classes, step, np.log10(p).astype(np.float32), index[1, BEGIN_END], sum(map(len, kept[1:])))
+        start = int(np.searchsorted(levels[1], BEGIN_END) + first[1]) if depth else 0
+        return cls(classes, step, np.log10(p).astype(np.float32), start, int(first[-1]))
 
     def score(self, col: pa.Array) -> np.ndarray:
         """log10 probability of each text of a string column."""
@@ -187,6 +183,11 @@ class SuffixTree:
         return np.bincount(row, weights=total, minlength=len(size))
 
 
+def _rows(level: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    got = level.select("c", "s", "n").toArrow()
+    return tuple(got.column(i).to_numpy().astype(np.int64) for i in range(3))
+
+
 def learn_tree(train: DataFrame, depth: int = DEPTH, min_share: float = MIN_SHARE, gain: float = GAIN) -> SuffixTree:
     """The suffix tree of the texts of ``train``; its contexts are counted over all of them."""
     grams = train.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_grams, "g long, n long")
@@ -202,18 +203,13 @@ def learn_tree(train: DataFrame, depth: int = DEPTH, min_share: float = MIN_SHAR
         frequent = rows.groupBy("c").agg(F.sum("n").alias("tot"), F.count("*").alias("kinds")).filter(F.col("tot") >= least)
         levels.append(cut(rows.join(frequent, "c")))
     levels = levels[::-1]
-    kept: list[dict[int, dict[int, int]]] = [{}]
-    for r in levels[0].select("s", "n").collect():
-        kept[0].setdefault(0, {})[r.s] = r.n
+    kept = [_rows(levels[0])]
     for k in range(1, depth + 1):
         own, up = levels[k], levels[k - 1].select(F.col("c").alias("uc"), F.col("s").alias("us"), F.col("n").alias("un"), F.col("tot").alias("utot"))
         suffix = F.col("c").bitwiseAND(F.lit((1 << (8 * (k - 1))) - 1))
         joined = own.join(up, (suffix == F.col("uc")) & (F.col("s") == F.col("us")))
         test = joined.groupBy("c").agg(F.sum(F.col("n") * F.log(F.col("n") / F.col("tot") / (F.col("un") / F.col("utot")))).alias("gain"), F.first("kinds").alias("kinds")).filter(F.col("gain") >= gain * (F.col("kinds") + 1))
-        contexts: dict[int, dict[int, int]] = {}
-        for r in own.join(test.select("c"), "c").groupBy("c").agg(F.collect_list(F.struct("s", "n")).alias("next")).collect():
-            contexts[r.c] = {x.s: x.n for x in r.next}
-        kept.append(contexts)
+        kept.append(_rows(own.join(test.select("c"), "c", "left_semi")))
     return SuffixTree.build(kept)
 
 
