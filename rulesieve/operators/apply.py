@@ -146,9 +146,11 @@ def band_join(left: DataFrame, right: DataFrame, x: str, y: str, width: float) -
 
 def interval_join(left: DataFrame, right: DataFrame, by: str, lts: str, rts: str, seconds: int) -> DataFrame:
     """Pairs of one key with the right one at most ``seconds`` after the left one."""
-    a = left.withColumn("__k", F.floor(F.unix_micros(lts) / 1_000_000 / seconds))
-    b = right.withColumn("__k", F.explode(F.array(F.floor(F.unix_micros(rts) / 1_000_000 / seconds), F.floor(F.unix_micros(rts) / 1_000_000 / seconds) - 1)))
-    near = (F.unix_micros(rts) - F.unix_micros(lts)).between(0, seconds * 1_000_000)
+    micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
+    bucket = lambda c: F.floor(micros(c) / 1_000_000 / seconds)
+    a = left.withColumn("__k", bucket(lts))
+    b = right.withColumn("__k", F.explode(F.array(bucket(rts), bucket(rts) - 1)))
+    near = (micros(rts) - micros(lts)).between(0, seconds * 1_000_000)
     return a.join(b, ["__k", by]).filter(near).drop("__k")
 
 

@@ -63,6 +63,7 @@ class Frontier:
 
     open: list[int]
     rules: list[int] = field(default_factory=list)
+    conf: dict[int, float] = field(default_factory=dict)
 
 
 def _grow(front: Frontier, head: int, keep: list[int], space: Sequence[int], rnd: int, gate: Gate | None, work: Counters) -> None:
@@ -83,7 +84,9 @@ def _grow(front: Frontier, head: int, keep: list[int], space: Sequence[int], rnd
     front.open = out
 
 
-def _harvest(front: Frontier, rnd: int, head: int, level: int, counts: dict[int, tuple[int, int]], sigma: int, delta: float, work: Counters) -> tuple[list[Mined], list[int]]:
+def _harvest(front: Frontier, rnd: int, head: int, level: int, counts: dict[int, tuple[int, int]], sigma: int, delta: float, work: Counters, conf_floor: float | None = None) -> tuple[list[Mined], list[int]]:
+    """Rules among the open bodies, and the bodies to grow. ``conf_floor`` ends a body whose confidence fell by that much or
+    more when its last predicate came in (a heuristic: it may lose rules)."""
     found, keep = [], []
     for body in front.open:
         body_supp, supp = counts.get(body, (0, 0))
@@ -93,13 +96,16 @@ def _harvest(front: Frontier, rnd: int, head: int, level: int, counts: dict[int,
         elif supp >= delta * body_supp:
             found.append(Mined(rnd, head, body, int(supp), int(body_supp), level))
         else:
-            keep.append(body)
+            front.conf[body] = conf = supp / body_supp if body_supp else 0.0
+            parent = body & ~(1 << body.bit_length() - 1)
+            if conf_floor is None or parent not in front.conf or conf - front.conf[parent] > -conf_floor:
+                keep.append(body)
     front.rules += [m.body for m in found]
     keep = [b for b in keep if not any(r & b == r for r in front.rules)]
     return found, keep
 
 
-def mine_local(masks: Sequence[tuple[int, int]], heads: Sequence[int], space: Sequence[int], sigma: int, delta: float, max_len: int = 3, gate: Gate | None = None, rnd: int = 0, work: Counters | None = None) -> list[Mined]:
+def mine_local(masks: Sequence[tuple[int, int]], heads: Sequence[int], space: Sequence[int], sigma: int, delta: float, max_len: int = 3, gate: Gate | None = None, rnd: int = 0, work: Counters | None = None, conf_floor: float | None = None) -> list[Mined]:
     """Minimal rules over evidence given as (mask, count) pairs."""
     import numpy as np
 
@@ -121,7 +127,7 @@ def mine_local(masks: Sequence[tuple[int, int]], heads: Sequence[int], space: Se
             for b in front.open:
                 hit = own & b == b
                 counts[b] = (sum(num[hit]), sum(num[hit & (own >> head & 1 == 1)]))
-            found, keep = _harvest(front, rnd, head, level, counts, sigma, delta, work)
+            found, keep = _harvest(front, rnd, head, level, counts, sigma, delta, work, conf_floor)
             out += found
             _grow(front, head, keep, space, rnd, gate, work)
     return out
@@ -143,7 +149,7 @@ def evaluate_level(evidence: DataFrame, candidates: list[tuple[int, int, int]],
     return {(r["round"], r["head"], r["body"]): (int(r.body_supp), int(r.supp)) for r in sums.collect()}
 
 
-def mine_supersteps(evidence: DataFrame, rounds: Sequence[int], heads: Sequence[int], space: Sequence[int], sigma: dict[int, int] | int, delta: float, max_len: int = 3, gate: Gate | None = None, work: Counters | None = None, parts: int | None = None) -> list[Mined]:
+def mine_supersteps(evidence: DataFrame, rounds: Sequence[int], heads: Sequence[int], space: Sequence[int], sigma: dict[int, int] | int, delta: float, max_len: int = 3, gate: Gate | None = None, work: Counters | None = None, parts: int | None = None, conf_floor: float | None = None) -> list[Mined]:
     """Minimal rules of every round; rounds and heads share each level's job, and the driver sees counts of candidates only."""
     work = work if work is not None else Counters()
     spark = evidence.sparkSession
@@ -165,7 +171,7 @@ def mine_supersteps(evidence: DataFrame, rounds: Sequence[int], heads: Sequence[
         counts = evaluate_level(evidence, cands, spark, parts)
         for (r, h), f in fronts.items():
             own = {b: counts.get((r, h, b), (0, 0)) for b in f.open}
-            found, keep = _harvest(f, r, h, level, own, sigma[r] if isinstance(sigma, dict) else sigma, delta, work)
+            found, keep = _harvest(f, r, h, level, own, sigma[r] if isinstance(sigma, dict) else sigma, delta, work, conf_floor)
             out += found
             _grow(f, h, keep, space, r, gate, work)
     return out

@@ -16,7 +16,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.catalog import TID, Catalog
+from ..sources.catalog import TID, Catalog, number_rows
 
 WALK_BATCH = 1.3
 
@@ -103,13 +103,13 @@ def walk_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: in
     if most_share < 1:
         lists = selective(lists, n, most_share)
     lists = lists.persist()
-    numbered = df.select(F.col(TID).alias("tid")).withColumn("no", (F.row_number().over(Window.partitionBy(F.pmod(F.xxhash64("tid"), F.lit(64))).orderBy("tid")) * 64 + F.pmod(F.xxhash64("tid"), F.lit(64))).cast("long"))
+    every = df.select(F.col(TID).alias("tid"))
     # Start vertices by hash rank: tuple ids ordered by their hash, without numbering all rows in one task.
     walkers = max(1, math.ceil(WALK_BATCH * want))
     visited = None
     first = 0
     while True:
-        part = _walk_batch(df, numbered, lists, store, attrs, rounds, first, walkers, n, length, stop, seed, choice, edges)
+        part = _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, length, stop, seed, choice, edges)
         visited = part if visited is None else visited.unionByName(part)
         cut_, least = cut_at(visited, want)
         if least >= want or first > 8 * walkers:
@@ -117,13 +117,11 @@ def walk_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: in
         first += walkers
 
 
-def _walk_batch(df, numbered, lists, store, attrs, rounds, first, walkers, n, length, stop, seed, choice, edges) -> DataFrame:
+def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, length, stop, seed, choice, edges) -> DataFrame:
     spark = df.sparkSession
-    every = numbered.select("tid")
-    share = min(1.0, 1.0)
     start = spark.range(rounds).select(F.col("id").cast("int").alias("round")).crossJoin(every)  # a hashed order of the tuples for each round
     mark = hex_share(F.lit(seed), F.lit("start"), F.col("round"), F.col("tid"))
-    lo, hi = first / n, min(share, (first + walkers) / n) if first + walkers < n else 2.0
+    lo, hi = first / n, (first + walkers) / n if first + walkers < n else 2.0
     if first >= n:
         mark, lo, hi = hex_share(F.lit(seed), F.lit(f"again{first}"), F.col("round"), F.col("tid")), 0.0, walkers / n
     front = start.withColumn("m", mark).filter((F.col("m") >= lo) & (F.col("m") < hi)).select("round", (F.col("m") + first // max(1, n)).alias("walk"), F.lit(0).alias("step"), "tid")
@@ -134,7 +132,7 @@ def _walk_batch(df, numbered, lists, store, attrs, rounds, first, walkers, n, le
         going = front.filter(hex_share(*key, F.lit("stop")) >= stop)
         if edges == "any":
             nxt = going.withColumn("want", (F.floor(hex_share(*key) * n)).cast("long"))
-            order = every.withColumn("want", F.row_number().over(Window.orderBy("tid")) - 1)
+            order = number_rows(every.withColumnRenamed("tid", "t")).select(F.col(TID).alias("want"), F.col("t").alias("tid"))
             front = nxt.drop("tid").join(order, "want").select("round", "walk", F.lit(step).alias("step"), "tid")
             steps.append(front)
             continue
@@ -257,6 +255,17 @@ def plan_rounds(r: float, beta: float, sigma: float, eps: float = 0.1, slope: fl
     return RoundPlan(max(1, min(k, max_rounds)), low, sample_delta(delta, eps), k > max_rounds, success)
 
 
+def contributes(pairs: DataFrame, df: DataFrame, body: Sequence[str], head: str) -> DataFrame:
+    """The pairs (ltid, rtid) that support ``body -> head``: both tuples agree on the body's attributes and the head's."""
+    keep = [*body, head]
+    a = df.select(F.col(TID).alias("ltid"), *[F.col(c).alias(f"l_{c}") for c in keep])
+    b = df.select(F.col(TID).alias("rtid"), *[F.col(c).alias(f"r_{c}") for c in keep])
+    met = pairs.select("ltid", "rtid").join(a, "ltid").join(b, "rtid")
+    for c in keep:
+        met = met.filter(F.col(f"l_{c}") == F.col(f"r_{c}"))
+    return met.select("ltid", "rtid").distinct()
+
+
 def contributions(pairs: DataFrame) -> DataFrame:
     """(contrib, tuples): how many tuples take part in how many pairs; ``pairs`` has ltid."""
     return pairs.groupBy("ltid").agg(F.count("*").alias("contrib")).groupBy("contrib").agg(F.count("*").alias("tuples"))

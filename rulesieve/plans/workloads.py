@@ -749,7 +749,7 @@ def stable_rules_intersect(spark, sf):
     return a.intersect(b)
 
 
-@query(f"{_TWO} SELECT round((SELECT count(*) FROM b SEMI JOIN a USING (body, head)) / greatest(1, (SELECT count(*) FROM b)), 6) AS prec, round((SELECT count(*) FROM a SEMI JOIN b USING (body, head)) / greatest(1, (SELECT count(*) FROM a)), 6) AS rec")
+@query(f"{_TWO} SELECT round((SELECT count(*) FROM b SEMI JOIN a USING (body, head)) / greatest(1, (SELECT count(*) FROM b)), 6) AS prec, round(CASE WHEN (SELECT count(*) FROM a) = 0 THEN 1.0 ELSE (SELECT count(*) FROM a SEMI JOIN b USING (body, head)) / (SELECT count(*) FROM a) END, 6)::DOUBLE AS rec")
 def precision_recall(spark, sf):
     a, b = ([fd("order_noisy", [r.body], r["head"]) for r in x.collect()] for x in _two_samples(spark, sf))
     return _rows(spark, [(round(R.precision(b, a), 6) if b else 0.0, round(R.recall(a, b), 6))], "prec double, rec double")
@@ -821,7 +821,7 @@ def rollup_counts(spark, sf):
 @query(f"WITH w AS ({DOCS}) SELECT lang, count(*) FILTER (quality = 0) AS q0, count(*) FILTER (quality = 1) AS q1 FROM w WHERE quality IS NOT NULL GROUP BY lang")
 def pivot_quality(spark, sf):
     df = catalog(spark, sf, "doc_labelled")["doc_labelled"]
-    got = df.groupBy("lang").pivot("quality", [0, 1]).agg(F.count("*"))
+    got = df.groupBy("lang").pivot("quality", [0, 1]).agg(F.count(F.lit(1)))
     return got.select("lang", F.coalesce("0", F.lit(0)).alias("q0"), F.coalesce("1", F.lit(0)).alias("q1"))
 
 

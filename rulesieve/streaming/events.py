@@ -11,11 +11,12 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..operators.support import BIG, big
 
-EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
+EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
 def event_stream(spark: SparkSession, path: str, files_a_batch: int = 1) -> DataFrame:
-    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_a_batch).parquet(path)
+    """Event files as they come; times are instants of the session's zone."""
+    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_a_batch).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def tumbling(df: DataFrame, ts: str = "ts", width: str = "1 hour", slide: str | None = None) -> DataFrame:
