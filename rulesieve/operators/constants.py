@@ -89,17 +89,29 @@ def free_itemsets(df: DataFrame, attrs: Sequence[str], min_count: int = 1, max_s
     return out
 
 
-def template_valid(df: DataFrame, t: Template) -> bool:
-    """Whether any valuation exists."""
-    rows = df.dropna(subset=[*t.fixed, *t.equal, t.head])
-    if t.unary:
-        return not rows.isEmpty()
-    return not rows.groupBy(*t.equal, *t.fixed, t.head).agg(F.count("*").alias("n")).filter("n > 1").isEmpty()
+def template_items(df: DataFrame, templates: Sequence[Template]) -> DataFrame:
+    """(k, unary, fixed, equal, head): each row once for each template, with the template's number and values as text.
+
+    Rows that miss a fixed or equal value are left out. All templates then share one scan and one aggregate.
+    """
+    text = lambda attrs: F.array(*[F.col(a).cast("string") for a in attrs]) if attrs else F.array().cast("array<string>")
+    each = F.array(*[F.struct(F.lit(k).alias("k"), F.lit(t.unary).alias("unary"), text(t.fixed).alias("fixed"), text(t.equal).alias("equal"), F.col(t.head).cast("string").alias("head")) for k, t in enumerate(templates)])
+    items = df.select(F.explode(each).alias("x")).select("x.*")
+    return items.filter(F.forall("fixed", lambda v: v.isNotNull()) & F.forall("equal", lambda v: v.isNotNull()))
+
+
+def valid_templates(df: DataFrame, templates: Sequence[Template]) -> list[Template]:
+    """Templates with any valuation: a tuple, or a pair that agrees on the equalities and the head; one job for all."""
+    if not templates:
+        return []
+    groups = template_items(df, templates).filter("head is not null").groupBy("k", "unary", "fixed", "equal", "head").agg(F.count("*").alias("n"))
+    there = {r.k for r in groups.filter("unary or n > 1").select("k").distinct().collect()}
+    return [t for k, t in enumerate(templates) if k in there]
 
 
 def mine_templates(sample: DataFrame, relation: str, attrs: Sequence[str], heads: Sequence[str], max_fixed: int = 1, max_equal: int = 1) -> list[Template]:
     """Templates with a valuation in the sample: wildcards only over attributes that occur together (item sets)."""
-    there = {r.items for r in itemset_counts(sample, list(attrs), max_fixed + max_equal).filter("n > 0").collect()}
+    there = {r["items"] for r in itemset_counts(sample, list(attrs), max_fixed + max_equal).filter("n > 0").collect()}
     order = {a: i for i, a in enumerate(attrs)}
     out = []
     for h in heads:
@@ -110,10 +122,8 @@ def mine_templates(sample: DataFrame, relation: str, attrs: Sequence[str], heads
                 for ke in range(max_equal + 1):
                     for equal in combinations(rest, ke):
                         if ",".join(sorted([*fixed, *equal], key=order.get)) in there:
-                            t = Template(relation, equal, fixed, h, head_fixed=not equal)
-                            if template_valid(sample, t):
-                                out.append(t)
-    return out
+                            out.append(Template(relation, equal, fixed, h, head_fixed=not equal))
+    return valid_templates(sample, out)
 
 
 def qualifying(df: DataFrame, t: Template) -> DataFrame:
@@ -145,13 +155,22 @@ def recover(df: DataFrame, t: Template, sigma: int, delta: float, mode: str = "q
     return met.withColumn("conf", confidence()).filter((F.col("supp") >= sigma) & (F.col("conf") >= delta))
 
 
-def recover_all(df: DataFrame, templates: Sequence[Template], sigma: int, delta: float, mode: str = "qualifying") -> DataFrame:
-    """Every template's constants in one job, with ``template`` (its rule as text)."""
-    out = None
-    for t in templates:
-        one = recover(df, t, sigma, delta, mode).withColumn("template", F.lit(str(t.rule())))
-        out = one if out is None else out.unionByName(one)
-    return out
+def recover_all(df: DataFrame, templates: Sequence[Template], sigma: int, delta: float, sigma_unary: int | None = None) -> DataFrame:
+    """Every template's valid constants in one job: (template, values, head_value, supp, body_supp, conf).
+
+    Tuples outside of qualifying pairs stand alone in their group and add no pair.
+    """
+    names = df.sparkSession.createDataFrame([(k, str(t.rule())) for k, t in enumerate(templates)], "k int, template string")
+    pairs = (big("n") * (big("n") - 1)).cast(BIG)
+    fine = template_items(df, templates).groupBy("k", "unary", "fixed", "equal", "head").agg(F.count("*").alias("n"))
+    one = fine.filter("unary")
+    body = one.groupBy("k", "fixed").agg(F.sum("n").cast(BIG).alias("body_supp"))
+    unary = one.filter("head is not null").join(body, ["k", "fixed"]).select("k", F.col("fixed").alias("values"), F.col("head").alias("head_value"), F.col("n").cast(BIG).alias("supp"), "body_supp", F.lit(sigma if sigma_unary is None else sigma_unary).alias("least"))
+    group = fine.filter("not unary").groupBy("k", "fixed", "equal").agg(F.sum("n").alias("n"), F.sum(F.when(F.col("head").isNotNull(), pairs)).alias("agree"))
+    two = group.groupBy("k", F.col("fixed").alias("values")).agg(F.coalesce(F.sum("agree"), F.lit(0)).cast(BIG).alias("supp"), F.sum(pairs).cast(BIG).alias("body_supp"))
+    two = two.select("k", "values", F.lit(None).cast("string").alias("head_value"), "supp", "body_supp", F.lit(sigma).alias("least"))
+    met = unary.unionByName(two).withColumn("conf", confidence()).filter((F.col("supp") >= F.col("least")) & (F.col("conf") >= delta))
+    return met.join(F.broadcast(names), "k").select("template", "values", "head_value", "supp", "body_supp", "conf")
 
 
 def less_redundant(rows: DataFrame) -> DataFrame:

@@ -17,6 +17,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.catalog import TID, Catalog, number_rows
+from .apply import cut
 
 WALK_BATCH = 1.3
 
@@ -125,6 +126,7 @@ def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, lengt
     if first >= n:
         mark, lo, hi = hex_share(F.lit(seed), F.lit(f"again{first}"), F.col("round"), F.col("tid")), 0.0, walkers / n
     front = start.withColumn("m", mark).filter((F.col("m") >= lo) & (F.col("m") < hi)).select("round", (F.col("m") + first // max(1, n)).alias("walk"), F.lit(0).alias("step"), "tid")
+    front = cut(front)
     steps = [front]
     degree = lists.select("attr", "value", "tid", "pos", "size")
     for step in range(1, length + 1):
@@ -133,7 +135,7 @@ def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, lengt
         if edges == "any":
             nxt = going.withColumn("want", (F.floor(hex_share(*key) * n)).cast("long"))
             order = number_rows(every.withColumnRenamed("tid", "t")).select(F.col(TID).alias("want"), F.col("t").alias("tid"))
-            front = nxt.drop("tid").join(order, "want").select("round", "walk", F.lit(step).alias("step"), "tid")
+            front = cut(nxt.drop("tid").join(order, "want").select("round", "walk", F.lit(step).alias("step"), "tid"))
             steps.append(front)
             continue
         options = going.join(degree, "tid").select("round", "walk", "tid", "attr", "value", "pos", F.col("size") - 1).withColumnRenamed("(size - 1)", "deg")
@@ -156,7 +158,7 @@ def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, lengt
             shared = moved.join(a, "from").join(b, ["tid", "attr", "value"]).groupBy("round", "walk", "from", "tid").agg(F.count("*").alias("ways"))
             stay = hex_share(*key, F.lit("accept")) * F.col("ways") >= 1
             moved = shared.select("round", "walk", F.when(stay, F.col("from")).otherwise(F.col("tid")).alias("tid"))
-        front = moved.select("round", "walk", F.lit(step).alias("step"), "tid")
+        front = cut(moved.select("round", "walk", F.lit(step).alias("step"), "tid"))  # few rows; plans stay short
         steps.append(front)
     out = steps[0]
     for s in steps[1:]:
@@ -174,7 +176,8 @@ def cut_at(visited: DataFrame, want: int) -> tuple[DataFrame, int]:
     run = Window.partitionBy("round").orderBy("walk")
     ends = by_walk.withColumn("before", F.sum("new").over(run) - F.col("new"))
     last = ends.filter(F.col("before") < want).groupBy("round").agg(F.max("walk").alias("last"), F.max(F.col("before") + F.col("new")).alias("reached"))
-    kept = once.join(last, "round").filter(F.col("at.walk") <= F.col("last")).select("round", "tid")
+    last = cut(last)
+    kept = once.join(F.broadcast(last), "round").filter(F.col("at.walk") <= F.col("last")).select("round", "tid")  # a row a round
     least = last.agg(F.min("reached")).first()[0] or 0
     return kept, int(least)
 
@@ -192,7 +195,7 @@ def bfs_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: int
         starts = df.select(F.col(TID).alias("tid")).crossJoin(df.sparkSession.range(rounds).select(F.col("id").cast("int").alias("round")))
         ranked = starts.withColumn("m", hex_share(F.lit(seed), F.lit("pair"), F.col("round"), F.col("tid")))
         chosen = ranked.filter(F.col("m") < min(1.0, 4 * pairs / n + 1e-9)).withColumn("rank", F.row_number().over(Window.partitionBy("round").orderBy("m", "tid")) - 1).filter(F.col("rank") < 2 * pairs)
-        front = chosen.select("round", F.floor(F.col("rank") / 2).cast("double").alias("walk"), F.lit(0).alias("step"), "tid")
+        front = cut(chosen.select("round", F.floor(F.col("rank") / 2).cast("double").alias("walk"), F.lit(0).alias("step"), "tid"))
         seen = front
         for hop in range(1, length):
             at = front.join(lists, "tid").select("round", "walk", "attr", "value").distinct()
@@ -200,7 +203,7 @@ def bfs_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: int
             if max_degree:
                 near = near.filter(F.pmod(F.xxhash64("tid", F.lit(seed)), F.col("size")) < max_degree)
             front = near.select("round", "walk", F.lit(hop).alias("step"), "tid").distinct().join(seen.select("round", "walk", "tid"), ["round", "walk", "tid"], "left_anti")
-            front = front.select("round", "walk", "step", "tid")
+            front = cut(front.select("round", "walk", "step", "tid"))
             seen = seen.unionByName(front)
         kept, least = cut_at(seen, want)
         if least >= want or 2 * pairs >= n:

@@ -233,18 +233,15 @@ def recover_patterns(df: DataFrame, sample: DataFrame, relation: str, attrs: Seq
     templates = C.mine_templates(sample, relation, attrs, heads, max_fixed=1, max_equal=1)
     known = {(frozenset(p.la for p in r.body), r.head.la) for r in rules}
     templates = [t for t in templates if not any(h == t.head and b <= set(t.equal) | set(t.fixed) for b, h in known if not t.unary)]
+    if not templates:
+        return []
     out = []
-    for unary in (True, False):
-        own = [t for t in templates if t.unary == unary]
-        if not own:
-            continue
-        sigma = threshold(cfg.sigma, n) if unary else threshold(cfg.sigma, n, n)
-        by_rule = {str(t.rule()): t for t in own}
-        least = cfg.min_const_freq * n
-        for r in C.recover_all(df, own, sigma, cfg.delta).collect():
-            t = by_rule[r.template]
-            if r.body_supp >= (least if unary else least * (least - 1)):
-                out.append(t.instance(r["values"], r.head_value))
+    by_rule = {str(t.rule()): t for t in templates}
+    least = cfg.min_const_freq * n
+    for r in C.recover_all(df, templates, threshold(cfg.sigma, n, n), cfg.delta, threshold(cfg.sigma, n)).collect():
+        t = by_rule[r.template]
+        if r.body_supp >= (least if t.unary else least * (least - 1)):
+            out.append(t.instance(r["values"], r.head_value))
     return sorted(set(out), key=str)
 
 
