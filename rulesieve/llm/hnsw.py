@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import _Forest, connected_components, cut
+from ._common import connected_components, cut
 
 COSINE = 0.93
 SHARD = 8192
@@ -30,9 +30,9 @@ LINKS = 12
 BEAM = 48
 BUILD_BEAM = 48
 RECALL = 0.995
-AUDITS = 64
-#: A beam over this share of a shard turns into a scan of the shard.
-SCAN_SHARE = 0.25
+AUDITS = 256
+#: A beam over this share of a shard turns into a scan of the shard, which is one matrix product.
+SCAN_SHARE = 0.05
 #: Single precision finds pairs this much below the threshold; double precision decides.
 SLACK = 1e-4
 
@@ -71,7 +71,7 @@ class Graph:
                     ids, val = self.search(self.vecs[batch], beam)
                 inner = self.vecs[batch] @ self.vecs[batch].T
                 np.fill_diagonal(inner, -2)
-                ids = np.hstack([ids, np.broadcast_to(batch, (len(batch), len(batch)))])
+                ids = np.hstack([ids, np.where(np.eye(len(batch), dtype=bool), -1, np.broadcast_to(batch, (len(batch), len(batch))))])
                 val = np.hstack([val, inner])
                 self._link(nbr, batch, ids, val, width)
                 done += len(batch)
@@ -80,38 +80,53 @@ class Graph:
         return nbr
 
     def _choose(self, ids: np.ndarray, val: np.ndarray, width: int) -> np.ndarray:
-        """Nearest candidates that are nearer to the node than to one already chosen; the rest fills up."""
-        order = np.argsort(-val, kind="stable")
-        order = order[val[order] > -1.5][: 4 * width]
-        ids, val = ids[order], val[order]
-        if len(ids) <= width // 2:
-            return ids
-        among = self.vecs[ids] @ self.vecs[ids].T
-        taken: list[int] = []
-        left: list[int] = []
-        for i in range(len(ids)):
-            if len(taken) < width and (not taken or among[i, taken].max() < val[i]):
-                taken.append(i)
-            else:
-                left.append(i)
-        return ids[(taken + left)[:width]]
+        """For each row the nearest candidates that are nearer to the node than to one already chosen; others fill up.
+
+        ``ids`` and ``val`` are [node, candidate] with -1 for none; the result is [node, width].
+        """
+        val = np.where(ids < 0, -3, val)
+        order = np.argsort(-val, axis=1, kind="stable")[:, : 3 * width]
+        ids, val = np.take_along_axis(ids, order, 1), np.take_along_axis(val, order, 1)
+        n, k = ids.shape
+        own = self.vecs[ids]
+        among = own @ own.transpose(0, 2, 1)
+        nearest = np.full((n, k), -3, np.float32)
+        taken = np.zeros((n, k), bool)
+        count = np.zeros(n, int)
+        for i in range(k):
+            ok = (ids[:, i] >= 0) & (count < width) & (nearest[:, i] < val[:, i])
+            taken[:, i] = ok
+            count += ok
+            nearest = np.where(ok[:, None], np.maximum(nearest, among[:, i, :]), nearest)
+        rank = np.where(ids < 0, 2 * k, np.where(taken, 0, k)) + np.arange(k)
+        first = np.argsort(rank, axis=1)[:, :width]
+        out = np.take_along_axis(ids, first, 1)
+        return out if out.shape[1] == width else np.hstack([out, np.full((n, width - out.shape[1]), -1, out.dtype)])
 
     def _link(self, nbr: np.ndarray, batch: np.ndarray, ids: np.ndarray, val: np.ndarray, width: int) -> None:
-        back: dict[int, list[int]] = {}
-        for i, node in enumerate(batch.tolist()):
-            keep = ids[i] != -1
-            chosen = self._choose(ids[i][keep], val[i][keep], max(2, width // 2))
-            nbr[node, : len(chosen)] = chosen
-            for c in chosen.tolist():
-                back.setdefault(c, []).append(node)
-        for node, extra in back.items():
-            have = nbr[node][nbr[node] >= 0]
-            both = np.unique(np.concatenate([have, np.array(extra, np.int32)]))
-            both = both[both != node]
-            if len(both) > width:
-                both = self._choose(both, self.vecs[both] @ self.vecs[node], width)
-            nbr[node] = -1
-            nbr[node, : len(both)] = both
+        half = max(2, width // 2)
+        for i in range(0, len(batch), 64):
+            nbr[batch[i : i + 64], :half] = self._choose(ids[i : i + 64], val[i : i + 64], half)
+        out = nbr[batch, :half]
+        src, dst = np.repeat(batch, half)[out.ravel() >= 0], out.ravel()[out.ravel() >= 0]
+        back = (nbr[dst] == src[:, None]).any(1)  # linked already
+        src, dst = src[~back], dst[~back]
+        order = np.argsort(dst, kind="stable")
+        src, dst = src[order], dst[order]
+        nodes, at, num = np.unique(dst, return_index=True, return_counts=True)
+        for lo in range(0, len(nodes), 256):
+            some, a, c = nodes[lo : lo + 256], at[lo : lo + 256], num[lo : lo + 256]
+            extra = np.full((len(some), c.max()), -1, np.int32)
+            slot = np.arange(c.sum()) - np.repeat(np.cumsum(c) - c, c)
+            extra[np.repeat(np.arange(len(some)), c), slot] = src[a[0] : a[-1] + c[-1]]
+            both = np.hstack([nbr[some], extra])
+            free = (both >= 0).sum(1) <= width
+            tight = np.flatnonzero(~free)
+            packed = np.take_along_axis(both, np.argsort(both < 0, axis=1, kind="stable"), 1)[:, :width]
+            nbr[some] = packed
+            if len(tight):
+                cand = both[tight]
+                nbr[some[tight]] = self._choose(cand, np.einsum("nd,nkd->nk", self.vecs[some[tight]], self.vecs[cand]), width)
 
     def search(self, queries: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
         """The best ``beam`` entries found for each query: ids (-1 where fewer) and similarities, unordered."""
@@ -187,11 +202,7 @@ def audited_beam(graph: Graph, least: float, beam: int = BEAM, recall: float = R
     n = len(graph.vecs)
     probe = np.unique(np.linspace(0, n - 1, min(audits, n)).astype(int))
     exact = graph.vecs[probe] @ graph.vecs.T >= least
-    # Few vectors have neighbours at the threshold, so each probe's nearest others are held against the beam as well.
-    sims = graph.vecs[probe] @ graph.vecs.T
-    k = min(11, n)
-    near = np.argpartition(-sims, k - 1, axis=1)[:, :k]
-    np.put_along_axis(exact, near, True, 1)
+    exact[np.arange(len(probe)), probe] = False
     while True:
         if beam >= max(64, SCAN_SHARE * n):
             return beam, 1.0
@@ -199,7 +210,8 @@ def audited_beam(graph: Graph, least: float, beam: int = BEAM, recall: float = R
         hit = np.zeros_like(exact)
         r, c = np.nonzero(ids >= 0)
         hit[r, ids[r, c]] = True
-        kept = min(1.0, (hit & exact).sum() / max(1, np.minimum(exact.sum(1), beam).sum()))
+        true = np.minimum(exact.sum(1), beam - 1).sum()  # one place of the beam is the probe's own
+        kept = min(1.0, (hit & exact).sum() / true) if true else 1.0
         if kept >= recall:
             return beam, kept
         beam *= 2
@@ -240,6 +252,20 @@ def _restore(vecs: np.ndarray, blob: bytes) -> Graph:
     return graph
 
 
+def tied(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The nodes of the links (a, b), sorted, and the smallest node that each reaches."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    low = np.arange(len(nodes))
+    while True:
+        old = low.copy()
+        np.minimum.at(low, x, low[y])
+        np.minimum.at(low, y, low[x])
+        low = low[low]
+        if (low == old).all():
+            return nodes, nodes[low]
+
+
 def _query(least: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -259,14 +285,11 @@ def _query(least: float):
                 apart = q_ids[rows] != ids[cols]
                 rows, cols = rows[apart], cols[apart]
                 links = np.bincount(rows, weights=copies[cols], minlength=len(q_ids)).astype(np.int64)
-                forest = _Forest()
-                for a, b in zip(q_ids[rows].tolist(), ids[cols].tolist()):
-                    forest.join(a, b)
-                tops = np.array([forest.root(x) for x in q_ids.tolist()], np.int64)
-                tied, ups = forest.pairs()
-                linked = set(q_ids.tolist())
-                more = [(k, u) for k, u in zip(tied, ups) if k not in linked]
-                out = [(x, int(n), int(t)) for x, n, t in zip(q_ids.tolist(), links, tops) if n or t != x] + [(k, 0, u) for k, u in more]
+                nodes, tops = tied(q_ids[rows], ids[cols])
+                top_of = dict(zip(nodes.tolist(), tops.tolist()))
+                out = [(x, int(n), top_of[x]) for x, n in zip(q_ids.tolist(), links) if n]
+                seen = {x for x, _, _ in out}
+                out += [(x, 0, t) for x, t in top_of.items() if x not in seen and x != t]
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], names=["rep", "links", "top"])
 
