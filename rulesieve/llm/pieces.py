@@ -20,25 +20,27 @@ encoded; other columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import re
+from array import array
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import chunked
+from ._common import chunked, cut, small_batches
 
 MARK = "▁"
 #: Words of the dictionary that the relational lattice encodes, and the longest that it takes.
 DICTIONARY, IN_PLACE = 100_000, 64
 #: Words that a worker remembers.
-REMEMBERED = 600_000
+REMEMBERED = 400_000
 #: How far below the worst piece a fallback to bytes scores.
 FALLBACK = 10.0
+LEAST = float("-inf")
 
-_RUN = re.compile(f"{MARK}+[^{MARK}]*")
+_RUN = re.compile(" +[^ ]*")
 
 
 def read_model(path: str) -> list[tuple[int, str, float, str]]:
@@ -51,12 +53,23 @@ def read_model(path: str) -> list[tuple[int, str, float, str]]:
 
 
 def piece_table(spark: SparkSession, model: list[tuple[int, str, float, str]]) -> DataFrame:
-    return spark.createDataFrame(model, "id int, piece string, score double, kind string")
+    """The model as a table; by Arrow, so that no Python worker is started for it."""
+    kinds = (pa.int32(), pa.string(), pa.float64(), pa.string())
+    return spark.createDataFrame(pa.table([pa.array(c, k) for c, k in zip(zip(*model), kinds)], names=["id", "piece", "score", "kind"]))
+
+
+def spaced_words(text: str) -> list[str]:
+    """Words of a text with blanks for marks: most texts then stay one byte a character, which is faster to cut and look up."""
+    if not text:
+        return []
+    if MARK in text:
+        text = text.replace(MARK, " ")
+    return _RUN.findall(" " + text)
 
 
 def words_of(text: str) -> list[str]:
     """Words of a text, each with its marks."""
-    return _RUN.findall(MARK + text.replace(" ", MARK)) if text else []
+    return [w.replace(" ", MARK) for w in spaced_words(text)]
 
 
 def encode_words(words: DataFrame, pieces: DataFrame) -> DataFrame:
@@ -90,82 +103,112 @@ def encode_words(words: DataFrame, pieces: DataFrame) -> DataFrame:
 
 
 class Encoder(dict):
-    """Ids of each word: the dictionary to begin with, others as they come."""
+    """Ids of each word (with blanks for marks) as 32-bit numbers: the dictionary to begin with, others as they come."""
 
-    def __init__(self, model: list[tuple[int, str, float, str]], dictionary: list[tuple[str, list[int]]]) -> None:
+    def __init__(self, model: list[tuple[int, str, float, str]], dictionary: tuple[list[str], list[int], bytes] = ([], [], b"")) -> None:
+        """``dictionary``: words, where the ids of each end, and the ids of all as 32-bit numbers."""
         super().__init__()
         normal = [(p, i, s) for i, p, s, k in model if k == "normal"]
-        self.of_piece = {p: (i, s) for p, i, s in normal}
-        self.starts = {p[:k] for p, _, _ in normal for k in range(1, len(p) + 1)}
+        # A trie of the reversed pieces: characters lead back, and the key None holds the (id, score) of a piece that starts there.
+        self.trie: dict = {}
+        for p, i, s in normal:
+            node = self.trie
+            for c in reversed(p):
+                node = node.setdefault(c, {})
+            node[None] = (i, s)
+        self.single = {p for p, _, _ in normal if len(p) == 1}
         self.worst = min((s for _, _, s in normal), default=0.0) - FALLBACK
         self.of_byte = [i for i, _, _, k in model if k == "byte"]
         self.text_of = {i: p for p, i, _ in normal}
         self.byte_of = {i: b for b, i in enumerate(self.of_byte)}
-        self.known = {w: tuple(ids) for w, ids in dictionary}
+        words, ends, packed = dictionary
+        self.known = {w.replace(MARK, " "): packed[4 * a : 4 * b] for w, a, b in zip(words, [0, *ends], ends)}
+        self.lossy: set[str] = set()
         self.update(self.known)
 
-    def viterbi(self, word: str) -> tuple[int, ...]:
-        """The recurrence of ``encode_words`` on one word."""
-        n = len(word)
-        best = [0.0] + [None] * n
-        back: list = [None] * (n + 1)
-        of_piece, starts, worst = self.of_piece, self.starts, self.worst
-        for at in range(n):
-            base = best[at]
-            single = True
-            for end in range(at + 1, n + 1):
-                part = word[at:end]
-                if part not in starts:
-                    break
-                hit = of_piece.get(part)
-                if hit is not None:
-                    if end == at + 1:
-                        single = False
-                    s = base + hit[1]
-                    if best[end] is None or s > best[end]:
-                        best[end], back[end] = s, (at, hit[0])
-            if single:
-                s = base + worst
-                if best[at + 1] is None or s > best[at + 1]:
-                    best[at + 1], back[at + 1] = s, (at, None)
-        out: list[int] = []
-        end = n
-        while end:
-            at, i = back[end]
-            if i is None:
-                out.extend(self.of_byte[b] for b in reversed(word[at:end].encode("utf-8", "surrogatepass"))) if self.of_byte else out.append(-1)
-            else:
-                out.append(i)
-            end = at
-        return tuple(out[::-1])
-
-    def __missing__(self, word: str) -> tuple[int, ...]:
-        ids = self.viterbi(word)
-        if len(word) <= IN_PLACE:
-            if len(self) > REMEMBERED + len(self.known):
-                self.clear()
-                self.update(self.known)
-            self[word] = ids
-        return ids
-
-    def encode(self, text: str | None) -> list[int]:
-        out: list[int] = []
-        for ids in map(self.__getitem__, words_of(text or "")):
-            out += ids
-        return out
+    def learn(self, words: Iterable[str]) -> None:
+        """The recurrence of ``encode_words`` on many words. They go in order, so that a word takes over what the last
+        one found for the prefix that they share."""
+        if len(self) > REMEMBERED + len(self.known):
+            self.clear()
+            self.update(self.known)
+        trie, worst, single = self.trie, self.worst, self.single
+        best, start, piece = [0.0], [0], [-1]
+        last = ""
+        for key in sorted(words):
+            word = key.replace(" ", MARK)
+            n = len(word)
+            k, most = 0, min(n, len(last))
+            while k < most and word[k] == last[k]:
+                k += 1
+            del best[k + 1 :], start[k + 1 :], piece[k + 1 :]
+            last = word
+            for end in range(k + 1, n + 1):
+                at = end - 1
+                c = word[at]
+                if c in single:
+                    top, where, which = LEAST, at, -1
+                else:
+                    top, where, which = best[at] + worst, at, -1
+                node = trie
+                while c in node:
+                    node = node[c]
+                    if None in node:
+                        i, s = node[None]
+                        s += best[at]
+                        if s >= top:
+                            top, where, which = s, at, i
+                    if not at:
+                        break
+                    at -= 1
+                    c = word[at]
+                best.append(top)
+                start.append(where)
+                piece.append(which)
+            out: list[int] = []
+            end = n
+            while end:
+                if piece[end] >= 0:
+                    out.append(piece[end])
+                elif self.of_byte:
+                    out.extend(self.of_byte[b] for b in reversed(word[start[end] : end].encode("utf-8", "surrogatepass")))
+                else:
+                    out.append(-1)
+                end = start[end]
+            out.reverse()
+            # Pieces spell the word by construction; only a fallback to bytes may lose something.
+            if -1 in piece[1:] and self.join(out) != word:
+                self.lossy.add(key)
+            self[key] = array("i", out).tobytes()
+
+    def viterbi(self, word: str) -> list[int]:
+        key = word.replace(MARK, " ")
+        self.learn([key])
+        return array("i", self.pop(key)).tolist()
+
+    def __missing__(self, word: str) -> bytes:
+        self.learn([word])
+        return self[word] if len(word) <= IN_PLACE else self.pop(word)
+
+    def encode(self, text: str | None) -> bytes:
+        return b"".join(map(self.__getitem__, spaced_words(text or "")))
+
+    def join(self, ids: list[int]) -> str:
+        """Pieces joined, and runs of byte pieces read as UTF-8."""
+        parts = list(map(self.text_of.get, ids))
+        if None not in parts:
+            return "".join(parts)
+        out = [p.encode("utf-8", "surrogatepass") if p is not None else bytes((self.byte_of[i],)) if i in self.byte_of else b"" for i, p in zip(ids, parts)]
+        return b"".join(out).decode("utf-8", "replace")
 
     def decode(self, ids: list[int]) -> str:
-        """The text: pieces joined, runs of byte pieces read as UTF-8, marks turned to blanks, the first one dropped."""
-        get = self.text_of.get
-        parts = list(map(get, ids))
-        if None in parts:
-            out: list[bytes] = []
-            for i, p in zip(ids, parts):
-                out.append(p.encode("utf-8", "surrogatepass") if p is not None else bytes((self.byte_of[i],)) if i in self.byte_of else b"")
-            whole = b"".join(out).decode("utf-8", "replace")
-        else:
-            whole = "".join(parts)
-        return whole.replace(MARK, " ").removeprefix(" ")
+        """The text: pieces joined, marks turned to blanks, the first one dropped."""
+        return self.join(ids).replace(MARK, " ").removeprefix(" ")
+
+    def comes_back(self, text: str, words: list[str]) -> bool:
+        """Whether the text decodes to itself. Byte pieces never run on into the next word, which starts with a mark, so
+        a text comes back if its words do; each distinct word is decoded once, when it is encoded."""
+        return MARK not in text and (not self.lossy or self.lossy.isdisjoint(words))
 
 
 _ENCODERS: dict = {}
@@ -181,18 +224,18 @@ def encoder_of(shared) -> Encoder:
 
 
 def frequent_words(docs: DataFrame, most: int = DICTIONARY) -> DataFrame:
-    """The ``most`` most frequent words of up to ``IN_PLACE`` characters, ties by the word."""
+    """The most frequent words of up to ``IN_PLACE`` characters, at most ``most`` of them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: Counter = Counter()
 
         def rows():
             words = [w for w in seen if len(w) <= IN_PLACE]
-            return pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array([seen[w] for w in words], pa.int64())], names=["word", "n"])
+            return pa.RecordBatch.from_arrays([pa.array([w.replace(" ", MARK) for w in words], pa.string()), pa.array([seen[w] for w in words], pa.int64())], names=["word", "n"])
 
         for batch in batches:
             for t in batch.column(0):
-                seen.update(words_of(t.as_py()))
+                seen.update(spaced_words(t.as_py()))
                 if len(seen) > 500_000:
                     yield rows()
                     seen.clear()
@@ -200,7 +243,21 @@ def frequent_words(docs: DataFrame, most: int = DICTIONARY) -> DataFrame:
             yield rows()
 
     counts = docs.select("text").filter("text is not null").mapInArrow(run, "word string, n long")
-    return counts.groupBy("word").agg(F.sum("n").alias("n")).orderBy(F.col("n").desc(), "word").limit(most)
+    return at_most(cut(counts.groupBy("word").agg(F.sum("n").alias("n"))), most)
+
+
+def at_most(counts: DataFrame, most: int) -> DataFrame:
+    """The most frequent of (word, n), ``most`` at the most: those above a count that a histogram of counts gives.
+
+    Counts fall into classes of about five per cent, so nothing is sorted and no task sees all words.
+    """
+    kind = F.floor(F.log2("n") * 16)
+    room, least = most, None
+    for r in counts.groupBy(kind.alias("c")).agg(F.count("*").alias("k")).orderBy(F.col("c").desc()).collect():
+        if r.k > room:
+            break
+        room, least = room - r.k, r.c
+    return counts.filter(kind >= least) if least is not None else counts.filter("false")
 
 
 def encode_documents(docs: DataFrame, model_path: str, dictionary: int = DICTIONARY) -> DataFrame:
@@ -208,37 +265,43 @@ def encode_documents(docs: DataFrame, model_path: str, dictionary: int = DICTION
     import uuid
 
     spark = docs.sparkSession
+    small_batches(spark)
     model = read_model(model_path)
     words = frequent_words(docs, dictionary).select("word") if dictionary else None
-    known = [(r.word, r.ids) for r in encode_words(words, piece_table(spark, model)).collect()] if dictionary else []
+    known = ([], [], b"")
+    if dictionary:
+        rows = encode_words(words, piece_table(spark, model)).toArrow()
+        ids = [np.array(x, np.int32) for x in rows.column("ids").to_pylist()]
+        known = (rows.column("word").to_pylist(), np.cumsum([len(x) for x in ids]).tolist(), b"".join(x.tobytes() for x in ids))
     shared = spark.sparkContext.broadcast((uuid.uuid4().hex, model, known))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = encoder_of(shared)
-        for batch in chunked(batches, "text", 8_000_000):
+        for batch in chunked(batches, "text", 1_000_000):
             words, sizes, same, flat = [], [], [], []
-            for t in batch.column(1):
-                text = t.as_py() or ""
-                parts = words_of(text)
-                ids: list[int] = []
-                for x in map(encoder.__getitem__, parts):
-                    ids += x
+            texts = [t or "" for t in batch.column(1).to_pylist()]
+            split = list(map(spaced_words, texts))
+            encoder.learn({w for parts in split for w in parts if w not in encoder})
+            for text, parts in zip(texts, split):
+                ids = b"".join(map(encoder.__getitem__, parts))
                 words.append(len(parts))
-                sizes.append(len(ids))
-                same.append(encoder.decode(ids) == text)
-                flat.append(np.array(ids, np.int32))
+                sizes.append(len(ids) // 4)
+                same.append(encoder.comes_back(text, parts))
+                flat.append(ids)
+            for long in {w for parts in split for w in parts if len(w) > IN_PLACE}:
+                encoder.pop(long, None)
             offsets = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(flat)))
+            lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(flat), np.int32)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(words, pa.int64()), pa.array(sizes, pa.int64()), lists, pa.array(same, pa.bool_())], names=["doc_id", "n_words", "n_pieces", "ids", "round_trip"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_words long, n_pieces long, ids array<int>, round_trip boolean")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_words long, n_pieces long, ids array<int>, round_trip boolean")
 
 
 def decode_documents(encoded: DataFrame, model_path: str) -> DataFrame:
     """doc_id and text of documents given as ``ids``."""
     import uuid
 
-    shared = encoded.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, read_model(model_path), []))
+    shared = encoded.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, read_model(model_path), ([], [], b"")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = encoder_of(shared)
@@ -246,4 +309,4 @@ def decode_documents(encoded: DataFrame, model_path: str) -> DataFrame:
             texts = [encoder.decode(ids or []) for ids in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select(F.col("doc_id").cast("long").alias("doc_id"), "ids").mapInArrow(run, "doc_id long, text string")
