@@ -1,8 +1,8 @@
 """Language-model scores from a probabilistic suffix tree over bytes, beside a word unigram base.
 
 The tree holds contexts of up to ``DEPTH`` bytes of lower-cased text. A context stays when its next-byte
-distribution diverges from that of its suffix by more than chance explains, and the suffixes of what stays stay
-too. Distributions are smoothed towards the suffix's, the root's towards the uniform one. A text is scored by the
+distribution diverges from that of its suffix by more than chance explains, and by enough of the corpus' likelihood;
+the suffixes of what stays stay too. Distributions are smoothed towards the suffix's, the root's towards the uniform one. A text is scored by the
 longest retained suffix at each byte, its end included, so the probabilities of all texts sum to one.
 
 Counting is relational: workers count byte n-grams of their texts, and one aggregation cascade gives the shorter
@@ -27,15 +27,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ._common import chunked, crc_mod, cut, text_bytes
+from .pieces import at_most
 
 DEPTH = 6
 MIN_SHARE = 5e-6
 #: Divergence test: the log-likelihood gain over the suffix that each next symbol of a context must be worth.
 GAIN = 3.0
+#: And the gain that a context must be worth in all, in nats a training byte: it bounds how many can stay.
+GAIN_SHARE = 2e-6
 #: Weight of the suffix's distribution in smoothing, in counts.
 PULL = 4.0
 #: Most frequent training words that every worker holds; the others meet their documents in a join.
-HEAD = 200_000
+HEAD = 100_000
 WIDTH = 256
 BEGIN_END, PAD = 0xFF, 0xFE  # bytes that no UTF-8 text has
 
@@ -73,7 +76,7 @@ def _grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for i in range(0, len(k), 500_000):
             yield pa.RecordBatch.from_arrays([pa.array(k[i : i + 500_000]), pa.array(c[i : i + 500_000])], names=["g", "n"])
 
-    for batch in chunked(batches, "text", 4_000_000):
+    for batch in chunked(batches, "text", 2_000_000):
         buf, first, last = _framed(batch.column(0))
         scored = np.zeros(len(buf) + 1, np.int8)
         np.add.at(scored, first, 1)
@@ -85,10 +88,10 @@ def _grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         k, c = np.unique(g, return_counts=True)
         keys.append(k)
         counts.append(c.astype(np.int64))
-        if sum(map(len, keys)) > 3_000_000:
+        if sum(map(len, keys)) > 2_500_000:
             k, c = merged()
             keys, counts = [k], [c]
-            if len(k) > 2_000_000:
+            if len(k) > 1_500_000:
                 yield from out(k, c)
                 keys, counts = [], []
     if keys:
@@ -208,7 +211,7 @@ def learn_tree(train: DataFrame, depth: int = DEPTH, min_share: float = MIN_SHAR
         own, up = levels[k], levels[k - 1].select(F.col("c").alias("uc"), F.col("s").alias("us"), F.col("n").alias("un"), F.col("tot").alias("utot"))
         suffix = F.col("c").bitwiseAND(F.lit((1 << (8 * (k - 1))) - 1))
         joined = own.join(up, (suffix == F.col("uc")) & (F.col("s") == F.col("us")))
-        test = joined.groupBy("c").agg(F.sum(F.col("n") * F.log(F.col("n") / F.col("tot") / (F.col("un") / F.col("utot")))).alias("gain"), F.first("kinds").alias("kinds")).filter(F.col("gain") >= gain * (F.col("kinds") + 1))
+        test = joined.groupBy("c").agg(F.sum(F.col("n") * F.log(F.col("n") / F.col("tot") / (F.col("un") / F.col("utot")))).alias("gain"), F.first("kinds").alias("kinds")).filter(F.col("gain") >= F.greatest(gain * (F.col("kinds") + 1), F.lit(total * GAIN_SHARE)))
         kept.append(_rows(own.join(test.select("c"), "c", "left_semi")))
     return SuffixTree.build(kept)
 
@@ -225,7 +228,7 @@ def word_counts(train: DataFrame) -> DataFrame:
         for batch in batches:
             for t in batch.column(0):
                 seen.update(words_of(t.as_py()))
-                if len(seen) > 500_000:
+                if len(seen) > 300_000:
                     yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["word", "n"])
                     seen.clear()
         if seen:
@@ -246,16 +249,16 @@ def score_texts(docs: DataFrame, held_out, head: int = HEAD) -> DataFrame:
     ends = train.count()
     n_words, kinds = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
     big_n, big_v = n_words + ends, kinds + (ends > 0)
-    frequent = {r.word.encode("utf-8", "surrogatepass"): (math.log10(r.n + 1), r.n) for r in counts.orderBy(F.col("n").desc(), "word").limit(head).collect()}
+    frequent = {r.word.encode("utf-8", "surrogatepass"): (math.log10(r.n + 1), r.n) for r in at_most(counts, head).collect()}
     rare = kinds > len(frequent)
-    edge = min((n for _, n in frequent.values()), default=0)
+    edge = min((n for _, n in frequent.values()), default=0)  # the head holds every word from this count on
     shared = docs.sparkSession.sparkContext.broadcast((tree, {w: v for w, (v, _) in frequent.items()}))
     end = (math.log10(ends + 1), int(ends > 0))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tree, known = shared.value
         get = known.get
-        for batch in chunked(batches, "text", 4_000_000):
+        for batch in chunked(batches, "text", 2_000_000):
             scores = tree.score(batch.column(1))
             size, found, base, tails = [], [], [], []
             for t in batch.column(1):
@@ -281,7 +284,7 @@ def score_texts(docs: DataFrame, held_out, head: int = HEAD) -> DataFrame:
     whole = F.lit(math.log10(big_n + big_v + 1))
     if rare:
         scored = cut(scored)
-        tail = scored.select("rid", F.inline("tail")).join(counts.filter(F.col("n") <= edge), "word")
+        tail = scored.select("rid", F.inline("tail")).join(counts.filter(F.col("n") < edge) if edge else counts, "word")
         more = tail.groupBy("rid").agg(F.sum("tf").alias("more_known"), F.sum(F.col("tf") * F.log10(F.col("n") + 1)).alias("more_base"))
         scored = scored.join(more, "rid", "left")
     else:
