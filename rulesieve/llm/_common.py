@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import tempfile
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -12,8 +12,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+#: Rows of one Arrow batch between Spark and Python: texts may be long, so the usual ten thousand rows bound nothing.
+BATCH_ROWS = 1_000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Lower the session's rows of an Arrow batch to ``BATCH_ROWS``, a setting that may change at any time."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= BATCH_ROWS:
+        spark.conf.set(key, BATCH_ROWS)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the parquet tables below ``sf_dir``."""
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -48,7 +60,7 @@ def chunked(batches: Iterable[pa.RecordBatch], text: str, most: int = 4_000_000)
         n = batch.num_rows
         if not n:
             continue
-        col = batch.column(text)
+        col = batch.column(batch.schema.get_field_index(text))
         sizes = np.array(pa.compute.fill_null(pa.compute.binary_length(col), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
         block = np.cumsum(sizes + 16) // most
         starts = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), n]
@@ -57,6 +69,19 @@ def chunked(batches: Iterable[pa.RecordBatch], text: str, most: int = 4_000_000)
                 yield batch.slice(a, b - a)
 
 
+def filter_texts(docs: DataFrame, keep: Callable[[list[str | None]], list[bool]]) -> DataFrame:
+    """The rows of ``docs`` whose text ``keep`` keeps, with all columns; narrow, so no text is shuffled."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in chunked(batches, "text"):
+            mask = keep(batch.column(batch.schema.get_field_index("text")).to_pylist())
+            if any(mask):
+                yield batch.filter(pa.array(mask, pa.bool_()))
+
+    small_batches(docs.sparkSession)
+    return docs.mapInArrow(run, docs.schema)
+
+
 # --------------------------------------------------------------------------------------
 # Connected components
 

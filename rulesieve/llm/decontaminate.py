@@ -19,6 +19,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ._common import filter_texts
+
 ERROR_RATE = 0.06
 #: Characters of test items that one automaton holds; more items are matched in several passes.
 BLOCK_CHARS = 32_000_000
@@ -121,24 +123,42 @@ def decontaminate(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, b
     in the normalised text. Items go to the executors in blocks of at most ``block_chars`` characters; the
     documents are never shuffled.
     """
-    spark = docs.sparkSession
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("text is not null")
+    out = None
+    for shared in _item_blocks(items, rate, block_chars):
+        hits = texts.mapInArrow(_searcher(shared), SCHEMA)
+        out = hits if out is None else out.unionByName(hits)
+    return out
+
+
+def _item_blocks(items: DataFrame, rate: float, block_chars: int) -> list:
+    """The items as broadcast blocks of about ``block_chars`` characters."""
     known = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("item")).filter(F.length(F.trim("item")) > 0)
     total = known.agg(F.sum(F.length("item").cast("long"))).first()[0] or 0
     blocks = max(1, -(-total // max(1, block_chars)))
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("text is not null")
-    out = None
+    out = []
     for k in range(blocks):
         part = known.filter(F.pmod(F.xxhash64("item"), F.lit(blocks)) == k) if blocks > 1 else known
         rows = [(r.item_id, n) for r in part.collect() if (n := normalise(r.item))]
-        shared = spark.sparkContext.broadcast((rows, rate))
-        hits = texts.mapInArrow(_searcher(shared), SCHEMA)
-        out = hits if out is None else out.unionByName(hits)
+        out.append(items.sparkSession.sparkContext.broadcast((rows, rate)))
     return out
 
 
+_MATCHERS: dict = {}
+
+
+def _matcher_of(shared) -> Matcher:
+    """The worker's automaton for a broadcast block."""
+    if shared not in _MATCHERS:
+        if len(_MATCHERS) > 2:
+            _MATCHERS.clear()
+        _MATCHERS[shared] = Matcher(*shared.value)
+    return _MATCHERS[shared]
+
+
 def _searcher(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        matcher = Matcher(*shared.value)
+        matcher = _matcher_of(shared)
         for batch in batches:
             rows = [(d, *hit) for d, t in zip(batch.column(0).to_pylist(), batch.column(1)) for hit in matcher.search(normalise(t.as_py()))]
             if rows:
@@ -148,7 +168,8 @@ def _searcher(shared):
     return run
 
 
-def drop_contaminated(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE) -> DataFrame:
+def drop_contaminated(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, block_chars: int = BLOCK_CHARS) -> DataFrame:
     """The documents in which no test item occurs, with the columns they came with."""
-    hit = decontaminate(docs, items, rate).select("doc_id").distinct()
-    return docs.join(hit, "doc_id", "left_anti").select(*docs.columns)
+    for shared in _item_blocks(items, rate, block_chars):
+        docs = filter_texts(docs, lambda texts, b=shared: [next(_matcher_of(b).search(normalise(t)), None) is None for t in texts])
+    return docs

@@ -25,11 +25,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import chunked, crc_mod
+from ._common import chunked, crc_mod, filter_texts
 
 #: Bounds of the training sample: documents and characters a language, characters taken of one document, and characters in all.
 TRAIN_DOCS, TRAIN_CHARS, DOC_CHARS, ALL_CHARS = 64, 24_000, 2_000, 600_000
 WIDTH = 256
+#: Bytes of text that one step takes.
+BATCH = 3_000_000
 SYMBOLS = 127
 
 
@@ -171,25 +173,25 @@ def train(docs: DataFrame, docs_a_lang: int = TRAIN_DOCS) -> LanguageModel:
     return fit(texts)
 
 
-def predictor(shared):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model: LanguageModel = shared.value
-        for batch in chunked(batches, "text", 3_000_000):
-            raw = [t if t is not None else "" for t in batch.column(1).to_pylist()]
-            texts = [clean(t) for t in raw]
-            langs, scores = model.predict(texts)
-            has = [not t.isspace() and t != "" for t in texts]
-            langs = [p if ok else "und" for p, ok in zip(langs, has)]
-            scores = [float(s) if ok and p != "und" else 0.0 for s, p, ok in zip(scores, langs, has)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], names=["doc_id", "lang_pred", "score"])
-
-    return run
+def predictions(model: LanguageModel, texts: list[str | None]) -> tuple[list[str], list[float]]:
+    """Language and score of each text; ``und`` and 0 for null and for texts without a letter."""
+    cleaned = [clean(t) if t else "" for t in texts]
+    langs, scores = model.predict(cleaned)
+    has = [t != "" and not t.isspace() for t in cleaned]
+    langs = [p if ok else "und" for p, ok in zip(langs, has)]
+    return langs, [float(s) if p != "und" else 0.0 for s, p in zip(scores, langs)]
 
 
 def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
     """doc_id, lang_pred and score of every document of ``docs`` (doc_id, text)."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return docs.select("doc_id", "text").mapInArrow(predictor(shared), "doc_id long, lang_pred string, score double")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in chunked(batches, "text", BATCH):
+            langs, scores = predictions(shared.value, batch.column(1).to_pylist())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], names=["doc_id", "lang_pred", "score"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
 def language_of(docs: DataFrame) -> DataFrame:
@@ -199,5 +201,5 @@ def language_of(docs: DataFrame) -> DataFrame:
 
 def keep_known_language(docs: DataFrame, least: float = 0.0) -> DataFrame:
     """The documents whose language is told with a score of ``least`` or more, with the columns they came with."""
-    told = identify(docs, train(docs)).filter((F.col("lang_pred") != "und") & (F.col("score") >= least)).select("doc_id").distinct()
-    return docs.join(told, "doc_id", "left_semi").select(*docs.columns)
+    shared = docs.sparkSession.sparkContext.broadcast(train(docs))
+    return filter_texts(docs, lambda texts: [p != "und" and s >= least for p, s in zip(*predictions(shared.value, texts))])

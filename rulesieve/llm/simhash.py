@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import _Forest, connected_components, cut
+from ._common import _Forest, connected_components, cut, small_batches
 
 MAX_BITS = 2
 SEGMENT_BITS = 32
@@ -56,6 +56,7 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
             prints = [fingerprint(t.as_py(), shingle) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.int64())], names=["doc_id", "fp"])
 
+    small_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, fp long")
 
 
@@ -125,4 +126,5 @@ def simhash_dedup(docs: DataFrame, shingle: int = 3, max_bits: int = MAX_BITS) -
 def drop_near_copies(docs: DataFrame, shingle: int = 3, max_bits: int = MAX_BITS) -> DataFrame:
     """One document of each group, with the columns the documents came with; rows that repeat a doc_id stay as they are."""
     gone = simhash_dedup(docs, shingle, max_bits).filter("not kept and doc_id is not null").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    # Hashing the few that go spares sorting the texts.
+    return docs.join(gone.hint("shuffle_hash"), "doc_id", "left_anti").select(*docs.columns)

@@ -23,7 +23,7 @@ from ._common import chunked
 MARK = "▁"
 LIMIT = 4096
 #: Merged pre-tokens that a worker remembers, and the longest that it does.
-REMEMBERED, LONGEST = 400_000, 64
+REMEMBERED, LONGEST = 300_000, 64
 
 _RUN = re.compile(f"{MARK}+[^{MARK}]*")
 
@@ -93,5 +93,5 @@ def count_tokens(docs: DataFrame, model_path: str, limit: int = LIMIT) -> DataFr
             counts = [counter.count(t.as_py()) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(counts, pa.int64())], names=["doc_id", "n_bytes", "n_tokens"])
 
-    sized = docs.select("doc_id", "text", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("n_bytes"))
+    sized = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("n_bytes"))
     return sized.mapInArrow(run, "doc_id long, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)
