@@ -69,10 +69,28 @@ def chunked(batches: Iterable[pa.RecordBatch], text: str, most: int = 4_000_000)
                 yield batch.slice(a, b - a)
 
 
+_STATE: dict = {}
+
+
+def worker_state(key, make: Callable):
+    """What a worker keeps from task to task under ``key``; only the last key is kept, so operators that follow each
+    other in one worker do not add up."""
+    if key not in _STATE:
+        _STATE.clear()
+        _STATE[key] = make()
+    return _STATE[key]
+
+
+def forget() -> None:
+    """Drop what earlier operators left in this worker."""
+    _STATE.clear()
+
+
 def filter_texts(docs: DataFrame, keep: Callable[[list[str | None]], list[bool]]) -> DataFrame:
     """The rows of ``docs`` whose text ``keep`` keeps, with all columns; narrow, so no text is shuffled."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for batch in chunked(batches, "text"):
             mask = keep(batch.column(batch.schema.get_field_index("text")).to_pylist())
             if any(mask):

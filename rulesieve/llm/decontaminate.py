@@ -11,6 +11,7 @@ columns of either table are ignored; an empty table gives no rows.
 
 from __future__ import annotations
 
+import uuid
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -19,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import filter_texts
+from ._common import filter_texts, worker_state
 
 ERROR_RATE = 0.06
 #: Characters of test items that one automaton holds; more items are matched in several passes.
@@ -140,20 +141,13 @@ def _item_blocks(items: DataFrame, rate: float, block_chars: int) -> list:
     for k in range(blocks):
         part = known.filter(F.pmod(F.xxhash64("item"), F.lit(blocks)) == k) if blocks > 1 else known
         rows = [(r.item_id, n) for r in part.collect() if (n := normalise(r.item))]
-        out.append(items.sparkSession.sparkContext.broadcast((rows, rate)))
+        out.append(items.sparkSession.sparkContext.broadcast((rows, rate, uuid.uuid4().hex)))
     return out
 
 
-_MATCHERS: dict = {}
-
-
 def _matcher_of(shared) -> Matcher:
     """The worker's automaton for a broadcast block."""
-    if shared not in _MATCHERS:
-        if len(_MATCHERS) > 2:
-            _MATCHERS.clear()
-        _MATCHERS[shared] = Matcher(*shared.value)
-    return _MATCHERS[shared]
+    return worker_state(("items", shared.value[2]), lambda: Matcher(*shared.value[:2]))
 
 
 def _searcher(shared):

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import chunked, cut, small_batches
+from ._common import chunked, cut, small_batches, worker_state
 
 MARK = "▁"
 #: Words of the dictionary that the relational lattice encodes, and the longest that it takes.
@@ -211,16 +211,10 @@ class Encoder(dict):
         return MARK not in text and (not self.lossy or self.lossy.isdisjoint(words))
 
 
-_ENCODERS: dict = {}
-
-
 def encoder_of(shared) -> Encoder:
     """The worker's encoder for a broadcast (key, model, dictionary)."""
     key, model, dictionary = shared.value
-    if key not in _ENCODERS:
-        _ENCODERS.clear()
-        _ENCODERS[key] = Encoder(model, dictionary)
-    return _ENCODERS[key]
+    return worker_state(("pieces", key), lambda: Encoder(model, dictionary))
 
 
 def frequent_words(docs: DataFrame, most: int = DICTIONARY) -> DataFrame:

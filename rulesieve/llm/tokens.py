@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import chunked
+from ._common import chunked, worker_state
 
 MARK = "▁"
 LIMIT = 4096
@@ -68,15 +68,8 @@ class PieceCounter(dict):
 
 
 def counter_of(shared) -> PieceCounter:
-    """The worker's counter for a broadcast model."""
-    key = id(shared)
-    have = _COUNTERS.get("one")
-    if have is None or have[0] != shared.value[0]:
-        have = _COUNTERS["one"] = (shared.value[0], PieceCounter(shared.value[1]), key)
-    return have[1]
-
-
-_COUNTERS: dict = {}
+    """The worker's counter for a broadcast (checksum, model)."""
+    return worker_state(("tokens", shared.value[0]), lambda: PieceCounter(shared.value[1]))
 
 
 def count_tokens(docs: DataFrame, model_path: str, limit: int = LIMIT) -> DataFrame:
