@@ -1,13 +1,15 @@
 """Language-model scores from a probabilistic suffix tree over bytes, beside a word unigram base.
 
-The tree holds contexts of up to ``DEPTH`` bytes of lower-cased text. A context stays when its next-byte
-distribution diverges from that of its suffix by more than chance explains, and by enough of the corpus' likelihood;
-the suffixes of what stays stay too. Distributions are smoothed towards the suffix's, the root's towards the uniform one. A text is scored by the
-longest retained suffix at each byte, its end included, so the probabilities of all texts sum to one.
+The tree holds contexts of up to ``DEPTH`` bytes of lower-cased text. A context stays when it occurs ``MIN_COUNT``
+times and its next-byte distribution diverges from that of its suffix by more than chance explains; neither bound
+depends on the corpus, so the tree grows with it. Distributions are smoothed towards the suffix's, the root's towards
+the uniform one. A text is scored by the longest retained suffix at each byte, its end included, so the probabilities
+of all texts sum to one.
 
-Counting is relational: workers count byte n-grams of their texts, and one aggregation cascade gives the shorter
-contexts from the longer. A context needs ``MIN_SHARE`` of all training bytes, which bounds the tree by
-DEPTH / MIN_SHARE contexts whatever the corpus, so it may be broadcast.
+The tree is never in one place. Documents fall into blocks of about ``BLOCK`` bytes, and a block's distinct byte
+n-grams go to shards by the last two bytes of their context, so that a shard has all contexts of two and more bytes
+that it needs, and only the counts of byte pairs (65,536 at most) are held by all. A shard adds up the blocks' counts,
+tests and smooths its contexts, and sends each block the log-probabilities of its n-grams; the block's texts add them.
 
 Defined cases: null texts count as empty, and an empty text is its end alone; rows are scored one by one, so equal
 doc_ids give rows of their own; a null doc_id belongs to the training rows by the crc32 of the empty text; other
@@ -30,16 +32,17 @@ from ._common import chunked, crc_mod, cut, text_bytes
 from .pieces import at_most
 
 DEPTH = 6
-MIN_SHARE = 5e-6
+MIN_COUNT = 2
 #: Divergence test: the log-likelihood gain over the suffix that each next symbol of a context must be worth.
 GAIN = 3.0
-#: And the gain that a context must be worth in all, in nats a training byte: it bounds how many can stay.
-GAIN_SHARE = 2e-6
 #: Weight of the suffix's distribution in smoothing, in counts.
 PULL = 4.0
 #: Most frequent training words that every worker holds; the others meet their documents in a join.
 HEAD = 100_000
 WIDTH = 256
+#: Bytes of text in a block, on average, and in a chunk, whose n-grams are sorted at once.
+BLOCK = 16_000_000
+CHUNK = 2_000_000
 BEGIN_END, PAD = 0xFF, 0xFE  # bytes that no UTF-8 text has
 
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -60,47 +63,198 @@ def _framed(col: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return buf, first, last
 
 
-def _grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Counts of the n-grams (DEPTH bytes and the next one) that end in a byte or the end of a text."""
-    keys: list[np.ndarray] = []
-    counts: list[np.ndarray] = []
-
-    def merged() -> tuple[np.ndarray, np.ndarray]:
-        k, c = np.concatenate(keys), np.concatenate(counts)
-        order = np.argsort(k, kind="stable")
+def _grams(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The n-gram (DEPTH bytes and the next one) that ends in each byte or end of the texts, and how many each text has."""
+    buf, first, last = _framed(col)
+    scored = np.zeros(len(buf) + 1, np.int8)
+    np.add.at(scored, first, 1)
+    np.add.at(scored, last, -1)
+    at = np.flatnonzero(np.cumsum(scored[:-1], dtype=np.int8) > 0)
+    g = np.zeros(len(at), np.int64)
+    for k in range(DEPTH, -1, -1):
+        g = (g << 8) | buf[at - k]
+    return g, last - first
+
+
+def _added(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct keys, and the sum of the counts of each."""
+    k, c = np.concatenate(keys), np.concatenate(counts)
+    if not len(k):
+        return k, c
+    order = np.argsort(k, kind="stable")
+    k, c = k[order], c[order]
+    at = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]]))
+    return k[at], np.add.reduceat(c, at)
+
+
+def _shard_order(keys: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order that brings sorted n-grams together by shard, and where each shard's begin and end."""
+    shard = ((keys >> 8) & 0xFFFF) * 40503 % 65521 % shards
+    order = np.argsort(shard, kind="stable")
+    return order, np.searchsorted(shard[order], np.arange(shards + 1))
+
+
+def _pack(values: np.ndarray) -> bytes:
+    return pa.compress(np.ascontiguousarray(values.view(np.uint8).reshape(len(values), -1).T).tobytes(), codec="zstd", asbytes=True)
+
+
+def _unpack(data: bytes, n: int, kind: type = np.int64) -> np.ndarray:
+    width = np.dtype(kind).itemsize
+    raw = np.frombuffer(pa.decompress(data, decompressed_size=width * n, codec="zstd"), np.uint8)
+    return np.ascontiguousarray(raw.reshape(width, n).T).view(kind).ravel()
+
+
+def _by_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[pa.RecordBatch]]]:
+    """The rows of each value of the first column, by which the batches are sorted."""
+    now, own = None, []
+    for batch in batches:
+        key = batch.column(0).to_numpy()
+        cuts = [0, *(np.flatnonzero(key[1:] != key[:-1]) + 1).tolist(), len(key)]
+        for a, b in zip(cuts, cuts[1:]):
+            if b > a:
+                if own and key[a] != now:
+                    yield now, own
+                    own = []
+                now = int(key[a])
+                own.append(batch.slice(a, b - a))
+    if own:
+        yield now, own
+
+
+def _count_block(shards: int):
+    """From a block's (block, doc_id, held_out, text): its distinct n-grams by shard, with their training counts."""
+
+    def run(rows: pa.Table) -> pa.Table:
+        keys, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for batch in chunked(rows.to_batches(), "text", CHUNK):
+            g, size = _grams(batch.column(3))
+            learned = np.repeat(~batch.column(2).to_numpy(zero_copy_only=False).astype(bool), size)
+            for part, one in ((g[learned], 1), (g[~learned], 0)):
+                k, c = np.unique(part, return_counts=True)
+                keys.append(k)
+                counts.append(c.astype(np.int64) * one)
+            if sum(map(len, keys)) > CHUNK + 2 * len(keys[0]):
+                keys, counts = ([x] for x in _added(keys, counts))
+        k, c = _added(keys, counts)
+        order, ends = _shard_order(k, shards)
         k, c = k[order], c[order]
-        at = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]]))
-        return k[at], np.add.reduceat(c, at)
-
-    def out(k: np.ndarray, c: np.ndarray) -> Iterator[pa.RecordBatch]:
-        for i in range(0, len(k), 500_000):
-            yield pa.RecordBatch.from_arrays([pa.array(k[i : i + 500_000]), pa.array(c[i : i + 500_000])], names=["g", "n"])
-
-    for batch in chunked(batches, "text", 2_000_000):
-        buf, first, last = _framed(batch.column(0))
-        scored = np.zeros(len(buf) + 1, np.int8)
-        np.add.at(scored, first, 1)
-        np.add.at(scored, last, -1)
-        at = np.flatnonzero(np.cumsum(scored[:-1]) > 0)
-        g = np.zeros(len(at), np.int64)
-        for k in range(DEPTH, -1, -1):
-            g = (g << 8) | buf[at - k]
-        k, c = np.unique(g, return_counts=True)
-        keys.append(k)
-        counts.append(c.astype(np.int64))
-        if sum(map(len, keys)) > 2_500_000:
-            k, c = merged()
-            keys, counts = [k], [c]
-            if len(k) > 1_500_000:
-                yield from out(k, c)
-                keys, counts = [], []
-    if keys:
-        yield from out(*merged())
+        got = [(i, k[a:b], c[a:b]) for i, (a, b) in enumerate(zip(ends, ends[1:])) if b > a]
+        block = rows.column(0)[0].as_py()
+        return pa.table(
+            [pa.array([i for i, _, _ in got], pa.int64()), pa.array([block] * len(got), pa.int64()), pa.array([len(x) for _, x, _ in got], pa.int64()),
+             pa.array([_pack(np.diff(x, prepend=0)) for _, x, _ in got], pa.binary()), pa.array([_pack(x) for _, _, x in got], pa.binary())],
+            names=["shard", "block", "size", "grams", "counts"],
+        )
+
+    return run
+
+
+def _smoothed(grams: np.ndarray, n: np.ndarray, pairs: np.ndarray, gain: float = GAIN, least: int = MIN_COUNT, pull: float = PULL) -> np.ndarray:
+    """Probability of the last byte of each of a shard's sorted n-grams after the others.
+
+    ``n``: their training counts; ``pairs[c, s]``: how often byte s follows c in all training texts.
+    """
+    root = pairs.sum(0)
+    p = (root + 0.5) / (root.sum() + 0.5 * 257)
+    levels, ups = [(grams, n)], []
+    for k in range(DEPTH - 1, 0, -1):
+        key, up = np.unique(levels[-1][0] & ((1 << (8 * (k + 1))) - 1), return_inverse=True)
+        levels.append((key, np.bincount(up, weights=levels[-1][1], minlength=len(key))))
+        ups.append(up)
+    levels, ups = levels[::-1], ups[::-1]
+    levels[0] = (levels[0][0], pairs[levels[0][0] >> 8, levels[0][0] & 255].astype(float))
+    tots, prev = None, None
+    for k, (key, count) in enumerate(levels, 1):
+        count = count.astype(float)
+        ctx = key >> 8
+        nth = np.cumsum(np.concatenate([[0], (ctx[1:] != ctx[:-1]).astype(np.int64)]))
+        if k == 1:  # of a byte, a shard has some next ones only
+            suffix, un, utot = key & 255, root[key & 255], root.sum()
+            tot = pairs.sum(1)[ctx].astype(float)
+            logs = np.zeros(pairs.shape)
+            seen = pairs > 0
+            row, col = np.nonzero(seen)
+            logs[seen] = pairs[seen] * np.log(pairs[seen] / pairs.sum(1)[row] / (root[col] / max(1, root.sum())))
+            worth, kinds = logs.sum(1)[ctx], seen.sum(1)[ctx]
+        else:
+            suffix = ups[k - 2]
+            un, utot = prev[suffix], tots[suffix]
+            tot = np.bincount(nth, weights=count)[nth]
+            has = count > 0
+            logs = np.zeros(len(key))
+            logs[has] = count[has] * np.log(count[has] / tot[has] / (un[has] / utot[has]))
+            worth, kinds = np.bincount(nth, weights=logs)[nth], np.bincount(nth, weights=has)[nth]
+        kept = (tot >= least) & (worth >= gain * (kinds + 1))
+        p = np.where(kept, (count + pull * p[suffix]) / (tot + pull), p[suffix])
+        tots, prev = tot, count
+    return p
+
+
+def _score_shards(pairs):
+    """From the n-grams of all blocks by shard: the log10 probabilities of each block's, in the same order."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for shard, rows in _by_block(batches):
+            own = [r for batch in rows for r in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3, 4)))]
+            keys, counts, held = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], 0
+            for _, size, grams, count in own:
+                keys.append(np.cumsum(_unpack(grams, size)))
+                counts.append(_unpack(count, size))
+                held += size
+                if held > 4_000_000 + 2 * len(keys[0]):
+                    keys, counts = ([x] for x in _added(keys, counts))
+                    held = len(keys[0])
+            k, c = _added(keys, counts)
+            log_p = np.log10(_smoothed(k, c, pairs.value)).astype(np.float32)
+            for block, size, grams, _ in own:
+                found = log_p[np.searchsorted(k, np.cumsum(_unpack(grams, size)))]
+                yield pa.RecordBatch.from_arrays([pa.array([block], pa.int64()), pa.array([shard], pa.int64()), pa.array([size], pa.int64()), pa.array([_pack(found)], pa.binary())], names=["block", "shard", "size", "logs"])
+
+    return run
+
+
+def _block_scores(texts: list[pa.Array], logs: np.ndarray, shards: int) -> Iterator[np.ndarray]:
+    """log10 probability of each text of each of a block's chunks."""
+    parts = []
+    for col in texts:
+        g, size = _grams(col)
+        key, where = np.unique(g, return_inverse=True)
+        parts.append((key, where.astype(np.int32), size))
+    keys = np.unique(np.concatenate([x[0] for x in parts]))
+    if len(logs) != len(keys):
+        raise RuntimeError("a block's n-grams changed between two readings of the documents")
+    log_p = np.empty(len(keys))
+    log_p[_shard_order(keys, shards)[0]] = logs
+    for key, where, size in parts:
+        row = np.repeat(np.arange(len(size)), size)
+        yield np.bincount(row, weights=log_p[np.searchsorted(keys, key)][where], minlength=len(size))
+
+
+def pair_counts(train: DataFrame) -> np.ndarray:
+    """How often each byte follows each other one in the training texts, their begins and ends included."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(65536, np.int64)
+        for batch in chunked(batches, "text", 2_000_000):
+            buf, first, last = _framed(batch.column(0))
+            pair = (buf[:-1].astype(np.int64) << 8) | buf[1:]
+            total += np.bincount(pair, minlength=65536)
+            if len(first) > 1:  # from a text's end to the padding of the next one
+                total[(BEGIN_END << 8) | PAD] -= len(first) - 1
+            total[(PAD << 8) | PAD] -= len(first) * (DEPTH - 2)
+            total[(PAD << 8) | BEGIN_END] -= len(first)
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(total[at], pa.int64())], names=["pair", "n"])
+
+    out = np.zeros(65536, np.int64)
+    for r in train.select("text").mapInArrow(run, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).collect():
+        out[r.pair] = r.n
+    return out.reshape(256, 256)
 
 
 @dataclass
 class SuffixTree:
-    """The tree as an automaton over byte classes: next state and log10 probability of each."""
+    """A tree that fits one worker, as an automaton over byte classes: next state and log10 probability of each."""
 
     classes: np.ndarray  # byte -> class; the last class holds the bytes that training never saw
     step: np.ndarray
@@ -186,36 +340,6 @@ class SuffixTree:
         return np.bincount(row, weights=total, minlength=len(size))
 
 
-def _rows(level: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    got = level.select("c", "s", "n").toArrow()
-    return tuple(got.column(i).to_numpy().astype(np.int64) for i in range(3))
-
-
-def learn_tree(train: DataFrame, depth: int = DEPTH, min_share: float = MIN_SHARE, gain: float = GAIN) -> SuffixTree:
-    """The suffix tree of the texts of ``train``; its contexts are counted over all of them."""
-    grams = train.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_grams, "g long, n long")
-    level = cut(grams.groupBy("g").agg(F.sum("n").alias("n")))
-    total = level.agg(F.sum("n")).first()[0] or 0
-    least = max(2, math.ceil(total * min_share))
-    ctx, sym = F.shiftright("g", 8), F.col("g").bitwiseAND(F.lit(255))
-    levels: list[DataFrame] = []
-    for k in range(depth, -1, -1):
-        if k < depth:
-            level = level.groupBy(F.col("g").bitwiseAND(F.lit((1 << (8 * (k + 1))) - 1)).alias("g")).agg(F.sum("n").alias("n"))
-        rows = level.select(ctx.alias("c"), sym.alias("s"), "n")
-        frequent = rows.groupBy("c").agg(F.sum("n").alias("tot"), F.count("*").alias("kinds")).filter(F.col("tot") >= least)
-        levels.append(cut(rows.join(frequent, "c")))
-    levels = levels[::-1]
-    kept = [_rows(levels[0])]
-    for k in range(1, depth + 1):
-        own, up = levels[k], levels[k - 1].select(F.col("c").alias("uc"), F.col("s").alias("us"), F.col("n").alias("un"), F.col("tot").alias("utot"))
-        suffix = F.col("c").bitwiseAND(F.lit((1 << (8 * (k - 1))) - 1))
-        joined = own.join(up, (suffix == F.col("uc")) & (F.col("s") == F.col("us")))
-        test = joined.groupBy("c").agg(F.sum(F.col("n") * F.log(F.col("n") / F.col("tot") / (F.col("un") / F.col("utot")))).alias("gain"), F.first("kinds").alias("kinds")).filter(F.col("gain") >= F.greatest(gain * (F.col("kinds") + 1), F.lit(total * GAIN_SHARE)))
-        kept.append(_rows(own.join(test.select("c"), "c", "left_semi")))
-    return SuffixTree.build(kept)
-
-
 def words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").lower().split() if text else []
 
@@ -244,7 +368,13 @@ def score_texts(docs: DataFrame, held_out, head: int = HEAD) -> DataFrame:
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", held_out.alias("held_out"))
     train = rows.filter(~F.col("held_out"))
-    tree = learn_tree(train)
+    size = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)) + F.count("*")).first()[0]
+    blocks = 1 + int(size // BLOCK)
+    shards = min(4096, 16 + blocks)
+    placed = rows.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).alias("block"), "doc_id", "held_out", "text")
+    pairs = docs.sparkSession.sparkContext.broadcast(pair_counts(train))
+    grams = placed.groupBy("block").applyInArrow(_count_block(shards), "shard long, block long, size long, grams binary, counts binary")
+    logs = grams.repartition("shard").sortWithinPartitions("shard").mapInArrow(_score_shards(pairs), "block long, shard long, size long, logs binary")
     counts = cut(word_counts(train))
     ends = train.count()
     n_words, kinds = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
@@ -252,38 +382,41 @@ def score_texts(docs: DataFrame, held_out, head: int = HEAD) -> DataFrame:
     frequent = {r.word.encode("utf-8", "surrogatepass"): (math.log10(r.n + 1), r.n) for r in at_most(counts, head).collect()}
     rare = kinds > len(frequent)
     edge = min((n for _, n in frequent.values()), default=0)  # the head holds every word from this count on
-    shared = docs.sparkSession.sparkContext.broadcast((tree, {w: v for w, (v, _) in frequent.items()}))
+    shared = docs.sparkSession.sparkContext.broadcast({w: v for w, (v, _) in frequent.items()})
     end = (math.log10(ends + 1), int(ends > 0))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree, known = shared.value
-        get = known.get
-        for batch in chunked(batches, "text", 2_000_000):
-            scores = tree.score(batch.column(1))
-            size, found, base, tails = [], [], [], []
-            for t in batch.column(1):
-                words = words_of(t.as_py())
-                logs = list(map(get, words))
-                size.append(len(words) + 1)
-                if None in logs:
-                    rest = Counter(w for w, x in zip(words, logs) if x is None)
-                    logs = [x for x in logs if x is not None]
-                    tails.append([{"word": w, "tf": n} for w, n in rest.items()] if rare else [])
-                else:
-                    tails.append([])
-                found.append(len(logs) + end[1])
-                base.append(math.fsum(logs) + end[0])
-            kind = pa.list_(pa.struct([("word", pa.string()), ("tf", pa.int64())]))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(2), batch.column(3), pa.array(size, pa.int64()), pa.array(found, pa.int64()), pa.array(base, pa.float64()), pa.array(scores, pa.float64()), pa.array(tails, kind)],
-                names=["doc_id", "held_out", "rid", "n_tokens", "known", "base", "score", "tail"],
-            )
-
-    numbered = rows.withColumn("rid", F.monotonically_increasing_id())
-    scored = numbered.mapInArrow(run, "doc_id long, held_out boolean, rid long, n_tokens long, known long, base double, score double, tail array<struct<word string, tf long>>")
+    def run(own: pa.Table, found: pa.Table) -> pa.Table:
+        get = shared.value.get
+        texts = list(chunked(own.to_batches(), "text", CHUNK))
+        found = sorted(zip(*(found.column(i).to_pylist() for i in (1, 2, 3))), key=lambda x: x[0])
+        logs = np.concatenate([_unpack(x, n, np.float32) for _, n, x in found])
+        return pa.Table.from_batches([scored_batch(x, scores, get) for x, scores in zip(texts, _block_scores([x.column(3) for x in texts], logs, shards))])
+
+    def scored_batch(batch: pa.RecordBatch, scores: np.ndarray, get) -> pa.RecordBatch:
+        size, found, base, tails = [], [], [], []
+        for t in batch.column(3):
+            words = words_of(t.as_py())
+            logs = list(map(get, words))
+            size.append(len(words) + 1)
+            if None in logs:
+                rest = Counter(w for w, x in zip(words, logs) if x is None)
+                logs = [x for x in logs if x is not None]
+                tails.append([{"word": w, "tf": n} for w, n in rest.items()] if rare else [])
+            else:
+                tails.append([])
+            found.append(len(logs) + end[1])
+            base.append(math.fsum(logs) + end[0])
+        kind = pa.list_(pa.struct([("word", pa.string()), ("tf", pa.int64())]))
+        return pa.RecordBatch.from_arrays(
+            [batch.column(1), batch.column(2), pa.array(size, pa.int64()), pa.array(found, pa.int64()), pa.array(base, pa.float64()), pa.array(scores, pa.float64()), pa.array(tails, kind)],
+            names=["doc_id", "held_out", "n_tokens", "known", "base", "score", "tail"],
+        )
+
+    # Both uses of the documents by block read one shuffle.
+    scored = placed.groupBy("block").cogroup(logs.groupBy("block")).applyInArrow(run, "doc_id long, held_out boolean, n_tokens long, known long, base double, score double, tail array<struct<word string, tf long>>")
     whole = F.lit(math.log10(big_n + big_v + 1))
     if rare:
-        scored = cut(scored)
+        scored = cut(scored.withColumn("rid", F.monotonically_increasing_id()))
         tail = scored.select("rid", F.inline("tail")).join(counts.filter(F.col("n") < edge) if edge else counts, "word")
         more = tail.groupBy("rid").agg(F.sum("tf").alias("more_known"), F.sum(F.col("tf") * F.log10(F.col("n") + 1)).alias("more_base"))
         scored = scored.join(more, "rid", "left")

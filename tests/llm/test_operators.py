@@ -520,3 +520,43 @@ def test_pipeline_equals_its_stages_by_brute_force(spark, sf):
     got = corpus_pipeline.run(spark, sf).collect()
     assert sorted(r.doc_id for r in got) == sorted(r.doc_id for r in rows) and all(r.round_trip for r in got)
     assert 0 < len(got) < len(docs) and len(corpus_pipeline.STAGES) == 5
+
+
+def slow_scores(train, texts, depth=suffix_tree.DEPTH):
+    """log10 probabilities by the definition: every context counted, tested and smoothed by itself."""
+    from collections import Counter, defaultdict
+
+    framed = lambda t: [-1, *(t or "").encode().lower(), -1]
+    nexts = defaultdict(Counter)
+    for t in map(framed, train):
+        for i in range(1, len(t)):
+            for k in range(min(depth, i) + 1):
+                nexts[tuple(t[i - k : i])][t[i]] += 1
+    tot = {c: sum(x.values()) for c, x in nexts.items()}
+
+    def kept(c):
+        up = c[1:]
+        gain = sum(n * math.log(n / tot[c] / (nexts[up][s] / tot[up])) for s, n in nexts[c].items())
+        return tot[c] >= suffix_tree.MIN_COUNT and gain >= suffix_tree.GAIN * (len(nexts[c]) + 1)
+
+    stays = {c for c in nexts if c and kept(c)}
+
+    def p(c, s):
+        if not c:
+            return (nexts[()][s] + 0.5) / (tot.get((), 0) + 0.5 * 257)
+        return (nexts[c][s] + suffix_tree.PULL * p(c[1:], s)) / (tot[c] + suffix_tree.PULL) if c in stays else p(c[1:], s)
+
+    return [sum(math.log10(p(tuple(t[max(0, i - depth) : i]), t[i])) for i in range(1, len(t))) for t in map(framed, texts)], stays
+
+
+def test_rare_contexts_of_a_large_corpus_stay_in_the_tree(spark, monkeypatch):
+    rng = random.Random(11)
+    texts = [None, "", "Ab é", "zqxj" * 3] + ["".join(rng.choice("abcd ") for _ in range(rng.randint(1, 2000))) + (" xqz" if i % 50 == 1 else f" q{rng.choice('abcd')}" if i % 5 == 1 else "") for i in range(400)]
+    train = [t for i, t in enumerate(texts) if i % 4]
+    want, stays = slow_scores(train, texts)
+    # Seen a few times among 300,000 bytes, and yet far from chance.
+    assert tuple(b"xq") in stays and sum(len(t or "") for t in train) > 250_000
+    monkeypatch.setattr(suffix_tree, "BLOCK", 40_000)
+    df = docs_of(spark, texts).repartition(3)
+    got = {r.doc_id: r.score for r in suffix_tree.score_texts(df, F.col("doc_id") % 4 == 0).collect()}
+    assert [got[i] for i in range(len(texts))] == pytest.approx(want, rel=1e-5)
