@@ -63,9 +63,13 @@ def flagged(attr: str) -> bool:
 
 
 def tokens(page: str | None) -> list[tuple[str, str, bool]]:
-    """(class, text, starts a block) of each token; words of a text run stay one token and score by their number."""
+    """(class, text, starts a block) of each token; words of a text run stay one token and score by their number.
+
+    Edges are the two ends of an outermost article that is not boilerplate, so they come in turn; the second one is
+    missing where the article runs to the end of the page.
+    """
     out: list[tuple[str, str, bool]] = []
-    stack: list[tuple[str, bool]] = []  # open elements that are containers, and whether they are boilerplate
+    stack: list[tuple[str, bool, bool]] = []  # open containers: whether they are boilerplate, and articles outside of it
     deep = root = link = 0
     put = out.append
     for m in _TOKEN.finditer(page or ""):
@@ -89,24 +93,32 @@ def tokens(page: str | None) -> list[tuple[str, str, bool]]:
         elif ends:
             spot = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == name), None)
             if spot is not None:
-                for kind, bad in stack[spot:]:
+                was = root
+                for kind, bad, own in stack[spot:]:
                     deep -= bad
-                    root -= kind in ROOTS
+                    root -= own
                 del stack[spot:]
                 link = 0
-            put(("edge" if name in ROOTS else "boilertag" if deep or name in BOILER else "tag", "", True))
+                if was and not root:
+                    put(("edge", "", True))
+                    continue
+            put(("boilertag" if deep or name in BOILER else "tag", "", True))
         else:
             if name not in INLINE and stack and stack[-1][0] == "p":
                 deep -= stack.pop()[1]
             bad = name in BOILER or name == "header" and not root or flagged(m["attr"])
             if bad or name not in ("li", "tr", "td", "th", "dt", "dd", "h1", "h2", "h3", "h4", "h5", "h6"):
                 if name not in ("p",) or bad:
-                    stack.append((name, bad))
+                    own = name in ROOTS and not bad and not deep
+                    stack.append((name, bad, own))
                     deep += bad
-                    root += name in ROOTS
+                    root += own
+                    if own and root == 1:
+                        put(("edge", "", True))
+                        continue
             elif any(x[1] and x[0] == name for x in stack):
-                stack.append((name, False))
-            put(("edge" if name in ROOTS and not bad else "boilertag" if deep else "tag", "", True))
+                stack.append((name, False, False))
+            put(("boilertag" if deep else "tag", "", True))
     return out
 
 
@@ -174,12 +186,9 @@ def main_text(page: str | None, weights: dict[str, float]) -> str:
     # is searched between its edges.
     scores = [weights[k] * (text.count(" ") + 1 if text and not text.isspace() else 0) if k in ("word", "link", "boiler") else weights[k] for k, text, _ in toks]
     if has_root:
-        cuts = [-1, *(i for i, t in enumerate(toks) if t[0] == "edge"), len(toks)]
-        spans = [(sum(max(0.0, s) for s in scores[a + 1 : b]), a + 1, b) for a, b in zip(cuts[1:-1], cuts[2:-1])] or [(0.0, cuts[1] + 1, len(toks))]
-        top = max(spans, key=lambda x: (x[0], -x[1]))
-        a, b = top[1], top[2]
-        if not any(k == "word" for k, _, _ in toks[a:b]) or len(cuts) == 3:
-            a, b = cuts[1] + 1, len(toks)
+        cuts = [*(i for i, t in enumerate(toks) if t[0] == "edge"), len(toks)]
+        spans = [(sum(max(0.0, s) for s in scores[a + 1 : b]), a + 1, b) for a, b in zip(cuts[::2], cuts[1::2])]
+        _, a, b = max(spans, key=lambda x: (x[0], -x[1]))
     else:
         a, b = best_region(scores)
         a, b = _whole_blocks(toks, a, b)

@@ -239,6 +239,17 @@ def test_labelled_pages_come_back():
         assert html_text.main_text(page, w) == want
 
 
+@pytest.mark.parametrize("page,want", [
+    ("<article><p>First part.</p><article class='comment'><p>A reader says so.</p></article><p>Second part.</p></article>", "First part. Second part."),
+    ("<article><p>First part.</p><article><p>Inner part.</p></article><p>Second part.</p></article><footer>Foot</footer>", "First part. Inner part. Second part."),
+    ("<main><p>Before it.</p><article><p>The story.</p></article><p>After it.</p></main><div>Outside of it</div>", "Before it. The story. After it."),
+    ("<div><p>The story of the day, told in full.</p></div><article class='comment'><p>I say no.</p></article>", "The story of the day, told in full."),
+    ("<p>The story of the day.</p></article></main>", "The story of the day."),
+])
+def test_articles_in_and_after_articles(page, want):
+    assert html_text.main_text(page, html_text.learn_weights(html_text.labelled_pages())) == want
+
+
 def test_pages_of_the_table(spark, sf):
     import html as H
 
