@@ -1,9 +1,10 @@
 """HTML extraction by the maximum-scoring subsequence of a page's tokens.
 
 A page is read once into a row of tokens: words score positive, tags negative, and the weights are log-odds of
-each token class inside against outside the content region of labelled pages. One linear scan finds the
-contiguous region of the largest score; its blocks, less what stands in menus, forms, adverts, comments and the
-like, are the page's text.
+each token class inside against outside the content region of labelled pages. One linear scan over all tokens finds
+the contiguous region of the largest score; its blocks, less what stands in menus, forms, adverts, comments and the
+like, are the page's text. On a page that has an article, tokens outside of it are a class with a weight of its own,
+learned like the others, and the region found is widened to the whole of each article that it meets.
 
 Defined cases: null, empty and tag-free pages (plain text counts as content); of regions with equal scores the
 first; unclosed tags, comments and scripts run to the end of what contains them; rows with equal page_id are each
@@ -144,13 +145,26 @@ def labelled_pages() -> list[tuple[str, str]]:
     return out
 
 
+def beyond(toks: list) -> list[bool]:
+    """Of each token, whether it lies outside of all articles of a page that has one."""
+    out, inside = [], not any(k == "edge" for k, _, _ in toks)
+    for kind, _, _ in toks:
+        if kind == "edge":
+            inside = not inside
+        out.append(not inside and kind != "edge")
+    return out
+
+
 def learn_weights(pages: list[tuple[str, str]]) -> dict[str, float]:
     """Log-odds of each token class inside against outside the labelled regions; words count one by one."""
     inside, outside = Counter(), Counter()
 
-    def add(to: Counter, part: str | list) -> None:
-        for kind, text, _ in tokens(part) if isinstance(part, str) else part:
-            to[kind] += len(text.split()) if kind in ("word", "link", "boiler") else 1
+    def add(to: Counter, part: str) -> None:
+        toks = tokens(part)
+        for (kind, text, _), out in zip(toks, beyond(toks)):
+            n = len(text.split()) if kind in ("word", "link", "boiler") else 1
+            to[kind] += n
+            to["beyond"] += n * out
 
     for page, region in pages:
         whole: Counter = Counter()
@@ -159,12 +173,12 @@ def learn_weights(pages: list[tuple[str, str]]) -> dict[str, float]:
         add(own, region)
         inside.update(own)
         outside.update(whole - own)
-    kinds = ("word", "link", "boiler", "tag", "inline", "linktag", "boilertag", "edge")
+    kinds = ("word", "link", "boiler", "tag", "inline", "linktag", "boilertag", "edge", "beyond")
     n_in, n_out = sum(inside.values()) + len(kinds), sum(outside.values()) + len(kinds)
     odds = {k: math.log((inside[k] + 1) / n_in) - math.log((outside[k] + 1) / n_out) for k in kinds}
     # Words score positive and tags negative, whatever the sample; the edge of an article weighs a paragraph.
     signs = {"word": max(0.2, odds["word"]), "inline": min(-0.05, -abs(odds["inline"]) / 10), "tag": min(-0.3, -abs(odds["tag"])), "link": min(-0.1, -abs(odds["link"])), "linktag": min(-0.3, -abs(odds["linktag"]))}
-    return odds | signs | {"boiler": min(-0.2, odds["boiler"]), "boilertag": min(-0.5, odds["boilertag"]), "edge": min(-10.0, 6 * odds["edge"])}
+    return odds | signs | {"boiler": min(-0.2, odds["boiler"]), "boilertag": min(-0.5, odds["boilertag"]), "edge": min(-10.0, 6 * odds["edge"]), "beyond": min(-0.5, odds["beyond"])}
 
 
 def best_region(scores: list[float]) -> tuple[int, int]:
@@ -179,19 +193,29 @@ def best_region(scores: list[float]) -> tuple[int, int]:
     return span
 
 
+def region(toks: list, weights: dict[str, float]) -> tuple[list, int, int]:
+    """The tokens, less those beyond a page's articles, and the start and end of their region of content."""
+    out = beyond(toks)
+    scores = []
+    for (kind, text, _), far in zip(toks, out):
+        n = text.count(" ") + 1 if text and not text.isspace() else 0
+        scores.append(weights["beyond" if far else kind] * (n if kind in ("word", "link", "boiler") else 1))
+    a, b = best_region(scores)
+    if not any(k == "edge" for k, _, _ in toks):
+        return toks, *_whole_blocks(toks, a, b)
+    if a == b:  # no article has a word: the page is read as if it had none
+        plain = [("tag", "", True) if t[0] == "edge" else t for t in toks]
+        return region(plain, weights)
+    # The region's own tokens, to the edges of the articles that it cuts.
+    while a > 0 and not out[a - 1] and toks[a][0] != "edge":
+        a -= 1
+    while b < len(toks) and not out[b] and toks[b - 1][0] != "edge":
+        b += 1
+    return [("tag", "", True) if far else t for t, far in zip(toks, out)], a, b
+
+
 def main_text(page: str | None, weights: dict[str, float]) -> str:
-    toks = tokens(page)
-    has_root = any(k == "edge" for k, _, _ in toks)
-    # What lies within an article may be told from what stands before it only by its edge, so a page that has one
-    # is searched between its edges.
-    scores = [weights[k] * (text.count(" ") + 1 if text and not text.isspace() else 0) if k in ("word", "link", "boiler") else weights[k] for k, text, _ in toks]
-    if has_root:
-        cuts = [*(i for i, t in enumerate(toks) if t[0] == "edge"), len(toks)]
-        spans = [(sum(max(0.0, s) for s in scores[a + 1 : b]), a + 1, b) for a, b in zip(cuts[::2], cuts[1::2])]
-        _, a, b = max(spans, key=lambda x: (x[0], -x[1]))
-    else:
-        a, b = best_region(scores)
-        a, b = _whole_blocks(toks, a, b)
+    toks, a, b = region(tokens(page), weights)
     blocks: list[list[str]] = [[]]
     for kind, text, fresh in toks[a:b]:
         if kind in ("word", "link"):

@@ -250,6 +250,22 @@ def test_articles_in_and_after_articles(page, want):
     assert html_text.main_text(page, html_text.learn_weights(html_text.labelled_pages())) == want
 
 
+def test_scan_reads_every_token_of_a_page_with_an_article(monkeypatch):
+    w = html_text.learn_weights(html_text.labelled_pages())
+    assert w["beyond"] < 0
+    page = "<body><nav>Menu</nav><div>Some words before it</div><article><h1>Head</h1><p>The story <a>of a link</a> goes on.</p></article><p>Words after it</p>"
+    seen = []
+    monkeypatch.setattr(html_text, "best_region", lambda scores, scan=html_text.best_region: seen.append(len(scores)) or scan(scores))
+    assert html_text.main_text(page, w) == "Head The story of a link goes on."
+    assert seen == [len(html_text.tokens(page))]
+    # The weights decide: of articles far apart the larger one wins, and near ones stay together.
+    two = "<article><p>One two three.</p></article>" + "<div>gap of words here</div>" * 30 + "<article><p>" + "And many more words. " * 9 + "</p></article>"
+    assert html_text.main_text(two, w) == " ".join(["And many more words."] * 9)
+    near = "<article><p>" + "One two three. " * 60 + "</p></article><article><p>" + "And many more words. " * 90 + "</p></article>"
+    assert html_text.main_text(near, w) == " ".join(["One two three."] * 60 + ["And many more words."] * 90)
+    assert html_text.main_text("<p>The story of the day is here.</p><main></main>", w) == "The story of the day is here."
+
+
 def test_pages_of_the_table(spark, sf):
     import html as H
 
