@@ -16,14 +16,18 @@ from ..sources.catalog import TID, Catalog
 
 @dataclass(frozen=True)
 class PairModel:
-    """``block`` gives a column (or an array column with ``many``) that both tuples of a candidate pair share."""
+    """``block`` gives a column (or an array column with ``many``) that both tuples of a candidate pair share.
+
+    Where no column can say it, ``meet`` gives the candidates (a, b) of two frames of distinct values a and b.
+    """
 
     name: str
-    block: Callable[[Column], Column]
+    block: Callable[[Column], Column] | None
     score: Callable[[Column, Column], Column]
     threshold: float
     many: bool = False
     symmetric: bool = True
+    meet: Callable[[DataFrame, DataFrame], DataFrame] | None = None
 
 
 def tokens(c: Column) -> Column:
@@ -51,6 +55,36 @@ def text_model(threshold: float = 0.5, block_chars: int = 20) -> PairModel:
     return PairModel(f"jaccard@{threshold}", lambda c: F.substring(c, 1, block_chars), jaccard, threshold)
 
 
+def prefix_candidates(a: DataFrame, b: DataFrame, threshold: float) -> DataFrame:
+    """Pairs of texts (a, b) that hold all whose token Jaccard is at least ``threshold`` (above zero).
+
+    Tokens are ordered from rare to frequent; two such texts share one of their first n - ceil(threshold n) + 1 tokens,
+    n being a text's own number, and the first token that they share leaves room for enough others.
+    """
+
+    def listed(df: DataFrame, c: str) -> DataFrame:
+        return df.select(F.md5(c).alias("id"), tokens(F.col(c)).alias("ts")).select("id", F.size("ts").alias("n"), F.explode("ts").alias("t"))
+
+    x, y = listed(a, "a"), listed(b, "b")
+    often = x.select("t").unionAll(y.select("t")).groupBy("t").agg(F.count("*").alias("f"))
+
+    def first(df: DataFrame, side: str) -> DataFrame:
+        order = df.join(often, "t").groupBy("id", "n").agg(F.sort_array(F.collect_list(F.struct("f", "t"))).alias("ts"))
+        most = F.col("n") - F.ceil(F.col("n") * threshold - 1e-9) + 1
+        rows = order.select("id", "n", F.posexplode(F.slice("ts", F.lit(1), most.cast("int"))).alias("at", "x"))
+        return rows.select(F.col("id").alias(f"{side}id"), F.col("n").alias(f"{side}n"), (F.col("n") - F.col("at") - 1).alias(f"{side}left"), F.col("x.t").alias("t"))
+
+    enough = F.col("an") + F.col("bn")
+    met = first(x, "a").join(first(y, "b"), "t").filter(F.least("an", "bn") >= F.greatest("an", "bn") * threshold - 1e-9)
+    met = met.filter(1 + F.least("aleft", "bleft") >= enough * (threshold / (1 + threshold)) - 1e-9).select("aid", "bid").distinct()
+    return met.join(a.select(F.md5("a").alias("aid"), "a"), "aid").join(b.select(F.md5("b").alias("bid"), "b"), "bid").select("a", "b")
+
+
+def jaccard_model(threshold: float = 0.5) -> PairModel:
+    """Token Jaccard of all pairs of texts, wherever they differ."""
+    return PairModel(f"jaccard@{threshold}", None, jaccard, threshold, meet=lambda a, b: prefix_candidates(a, b, threshold))
+
+
 def edit_model(most: int = 1) -> PairModel:
     """Edit distance of at most ``most``, blocked by pigeonhole pieces: one of ``most`` + 1 pieces of either text stays."""
 
@@ -85,13 +119,14 @@ def logistic_model(weights: tuple[float, float] = (-2.0, 6.0), threshold: float
 def model_pairs(cat: Catalog, model: PairModel, left: tuple[str, str], right: tuple[str, str] | None = None, *, keep: tuple[str, ...] = (), where: Column | None = None) -> DataFrame:
     """Pair store of ``model`` on (relation, attribute) of either side. Equal values are scored once and expanded.
 
-    Candidates come from an equi-join on the block key; a pair that meets in several blocks counts once.
+    Candidates come from an equi-join on the block key, or from the model's own filter; a pair that meets in several
+    blocks counts once.
     """
     right = right or left
     values = lambda side, a: cat[side[0]].filter(F.col(side[1]).isNotNull()).select(F.col(side[1]).alias(a)).distinct()
     a, b = values(left, "a"), values(right, "b")
     blocks = lambda df, c: df.select(c, (F.explode(model.block(F.col(c))) if model.many else model.block(F.col(c))).alias("k"))
-    met = blocks(a, "a").join(blocks(b, "b"), "k").select("a", "b")
+    met = model.meet(a, b) if model.meet else blocks(a, "a").join(blocks(b, "b"), "k").select("a", "b")
     if model.many:
         met = met.distinct()
     scored = met.select("a", "b", model.score(F.col("a"), F.col("b")).alias("score")).filter(F.col("score") >= model.threshold)

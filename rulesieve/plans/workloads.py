@@ -196,7 +196,7 @@ _JACCARD = "WITH w AS (SELECT doc_id, lang, substr(text, 1, 20) AS k, list_disti
 def support_model_jaccard(spark, sf):
     """Similar texts have the same language."""
     cat = catalog(spark, sf, "documents")
-    store = M.model_pairs(cat, M.text_model(0.5), ("documents", "text")).persist()
+    store = M.model_pairs(cat, M.jaccard_model(0.5), ("documents", "text")).persist()
     rule = Rule((("t", "documents"), ("s", "documents")), frozenset({ModelCmp("jaccard@0.5", "t", "text", "s", "text")}), same("lang"))
     got = U.SupportPlanner(cat, {"jaccard@0.5": store}).measure(rule)
     return longs(got.select("body_supp", "supp"))
@@ -668,7 +668,7 @@ def entity_rule(spark, sf):
     from ..sources.catalog import Catalog
 
     cat = Catalog(spark).add("docs", d, ["doc_id"])
-    store = M.model_pairs(cat, M.text_model(0.8), ("docs", "text")).persist()
+    store = M.model_pairs(cat, M.jaccard_model(0.8), ("docs", "text")).persist()
     rule = Rule((("t", "docs"), ("s", "docs")), frozenset({ModelCmp("jaccard@0.8", "t", "text", "s", "text"), same("lang"), same("hundreds")}), same("text_hash"))
     return longs(U.SupportPlanner(cat, {"jaccard@0.8": store}).measure(rule).select("body_supp", "supp"))
 

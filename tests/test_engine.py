@@ -168,3 +168,16 @@ def test_queries_equal_their_sql(spark, sf):
         assert cols == sorted(want.columns)
         key = lambda df: sorted(tuple(str(float(v)) if isinstance(v, (int, float)) and v == v else str(v) for v in r) for r in df[cols].astype(object).itertuples(index=False))
         assert key(got) == key(want), name
+
+
+@pytest.mark.parametrize("least", [0.3, 0.5, 0.8, 1.0])
+def test_similar_texts_are_found_wherever_they_differ(spark, least):
+    rng = np.random.default_rng(4)
+    base = [[f"w{k}" for k in rng.integers(0, 60, rng.integers(1, 30))] for _ in range(30)]
+    texts = [" ".join(t) for t in base] + [" ".join(["Another", "beginning", *t]) for t in base] + [" ".join(t[: len(t) // 2 + 1]) for t in base] + ["", "", None, " ".join(base[0])]
+    sets = [None if t is None else set(t.lower().split(" ")) for t in texts]
+    want = {(i, j) for i, x in enumerate(sets) for j, y in enumerate(sets) if i != j and x and y and len(x & y) / len(x | y) >= least}
+    cat = Catalog(spark).add("texts", spark.createDataFrame(list(enumerate(texts)), "id int, text string"), ["id"])
+    ids = {r[TID]: r.id for r in cat["texts"].collect()}
+    got = [(ids[r.ltid], ids[r.rtid]) for r in M.model_pairs(cat, M.jaccard_model(least), ("texts", "text")).collect()]
+    assert len(got) == len(set(got)) and set(got) == want and len(want) > 2
