@@ -52,7 +52,7 @@ class DiscoveryConfig:
     validate: bool = True
     mode: str = "supersteps"  # or "local"
     parts: int | None = None
-    max_degree: int | None = 16
+    max_degree: int | None = None  # hashed neighbours that a group keeps; all
     seed: int = 42
 
 
@@ -177,7 +177,7 @@ def sample_rows(df: DataFrame, relation: str, attrs: Sequence[str], cfg: Discove
     if cfg.sampler == "walk":
         got = S.walk_sample(df, attrs, cfg.ratio, length=cfg.length, stop=cfg.stop, seed=cfg.seed, rounds=rounds, lists=lists)
     elif cfg.sampler == "bfs":
-        got = S.bfs_sample(df, attrs, cfg.ratio, length=min(cfg.length, 2), seed=cfg.seed, rounds=rounds, lists=lists, max_degree=cfg.max_degree)
+        got = S.bfs_sample(df, attrs, cfg.ratio, length=cfg.length, seed=cfg.seed, rounds=rounds, lists=lists, max_degree=cfg.max_degree)
     else:
         raise ValueError(cfg.sampler)
     return S.restore(df, got)
@@ -258,6 +258,7 @@ VARIANTS = {
     "no_gate": {"gate": False},
     "no_recovery": {"gate": True, "recover": False},
     "bfs": {"gate": True, "sampler": "bfs"},
+    "bfs_capped": {"gate": True, "sampler": "bfs", "length": 2, "max_degree": 16},
     "single_round": {"gate": True, "rounds": 1},
     "sequential": {"gate": True, "mode": "local"},
 }

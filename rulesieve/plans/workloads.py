@@ -569,7 +569,7 @@ def _report(spark, sf, settings: list[tuple[str, D.DiscoveryConfig]], name="orde
 
 @query()
 def discover_variants(spark, sf):
-    """Ours, random sampling, all data, no gate, no recovery, neighbourhood sampling, one round, sequential."""
+    """Ours, random sampling, all data, no gate, no recovery, neighbourhood sampling (whole, and one hop of 16), one round, sequential."""
     return _report(spark, sf, [(v, D.variant(v, BASE)) for v in D.VARIANTS])
 
 

@@ -63,3 +63,16 @@ def test_sizes():
     assert S.uniform_size(10, 0.05, 0.05) == 10
     with pytest.raises(ValueError):
         S.uniform_size(10, 0.1, 0.1, "other")
+
+
+def test_the_bfs_variant_takes_whole_neighbourhoods_of_all_hops(spark):
+    from rulesieve.plans import discover as D
+
+    rows = Catalog(spark).add("r", spark.createDataFrame([(i, i // 100, i // 2, (i + 1) // 2) for i in range(400)], "id int, g int, a int, b int"), ["id"])["r"]
+    cfg = D.variant("bfs", D.DiscoveryConfig(ratio=0.05))
+    got = D.sample_rows(rows, "r", ["g"], cfg, 1, S.position_lists(rows, ["g"])).groupBy("g").count().collect()
+    assert got and all(r["count"] == 100 for r in got)
+    # Neighbours in a chain: three hops to either side.
+    ids = {r.id for r in D.sample_rows(rows, "r", ["a", "b"], cfg, 1, S.position_lists(rows, ["a", "b"])).collect()}
+    starts = [i for i in ids if i - 1 not in ids]
+    assert starts and all({i, i + 1, i + 2, i + 3} <= ids for i in starts)
