@@ -453,6 +453,17 @@ def test_restored_words_are_scored():
     assert 0 <= lex.score(None) <= 1 and lex.score("") == lex.score(None) < 0.5
 
 
+def test_long_tokens_and_signs_at_their_start_are_decoded():
+    rows, words = toxic_rows()
+    lex = toxicity.fit([t for t, _ in rows], [y for _, y in rows])
+    plain = " ".join(words[:30])
+    for disguised in ("st" + "u" * 70 + "pid", "m" + "o" * 50 + "r" + "o" * 5000 + "n", "!d10t", "!diot"):
+        assert lex.score(f"{plain} {disguised} {disguised}!") >= 0.5, disguised
+    assert "idiot" in lex.restored("!d10t") and "idiot" in lex.restored("1d10t!!") and "idiot" in lex.restored("(1d10t)")
+    assert lex.restored("bab4" * 40)
+    assert lex.score(f"{plain} {'a' * 500} {'=' * 300} (room) 5! (see 3)") < 0.5
+
+
 def test_toxicity_on_held_out_rows(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.toxicity(docs, labels).join(labels, "doc_id").filter("held_out").collect()
