@@ -123,7 +123,8 @@ class Encoder(dict):
         self.byte_of = {i: b for b, i in enumerate(self.of_byte)}
         words, ends, packed = dictionary
         self.known = {w.replace(MARK, " "): packed[4 * a : 4 * b] for w, a, b in zip(words, [0, *ends], ends)}
-        self.lossy: set[str] = set()
+        # The dictionary's words are decoded once; ``learn`` sees to the others.
+        self.lossy = {w for w, ids in self.known.items() if self.join(np.frombuffer(ids, np.int32).tolist()) != w.replace(" ", MARK)}
         self.update(self.known)
 
     def learn(self, words: Iterable[str]) -> None:

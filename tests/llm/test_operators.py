@@ -315,6 +315,13 @@ def test_documents_come_back(spark, sf):
         assert r.round_trip and r.n_pieces == len(r.ids) and r.ids == plain[r.doc_id]
 
 
+def test_a_dictionary_word_that_does_not_come_back_is_told():
+    model = [(0, "▁a", -1.0, "normal"), (1, "b", -1.0, "normal")]
+    ids = [np.array(x, np.int32).tobytes() for x in ([0, 1], [0, -1])]
+    enc = pieces.Encoder(model, (["▁ab", "▁aé"], [2, 4], b"".join(ids)))
+    assert enc.lossy == {" aé"} and enc.comes_back("ab", [" ab"]) and not enc.comes_back("ab aé", [" ab", " aé"])
+
+
 def test_pieces_of_awkward_rows(spark):
     got = pieces.encode_documents(awkward(spark), _model_path(), 10).collect()
     assert len(got) == 10 and all(r.round_trip for r in got) and [r.n_pieces for r in got if r.doc_id in (0, 1)] == [0, 0]
