@@ -7,8 +7,9 @@ like, are the page's text. On a page that has an article, tokens outside of it a
 learned like the others, and the region found is widened to the whole of each article that it meets.
 
 Defined cases: null, empty and tag-free pages (plain text counts as content); of regions with equal scores the
-first; unclosed tags, comments and scripts run to the end of what contains them; rows with equal page_id are each
-extracted; other columns are ignored; an empty table gives no rows. Text is never capped.
+first; unclosed comments and scripts run to the end of what contains them, an unclosed tag to the next angle
+bracket; rows with equal page_id are each extracted; other columns are ignored; an empty table gives no rows. Text is
+never capped, and time grows in proportion to a page's length.
 """
 
 from __future__ import annotations
@@ -25,16 +26,29 @@ from pyspark.sql import functions as F
 
 from ._common import chunked
 
-_TOKEN = re.compile(
-    r"<!--(?:.*?-->|.*\Z)"
-    r"|<!\[CDATA\[(?:.*?\]\]>|.*\Z)"
-    r"|<(?P<raw>script|style|textarea|noscript|template|svg|iframe|title|select|object|canvas|math)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*+>(?:.*?</(?P=raw)\s*>|.*\Z)"
-    r"|<(?P<end>/?)(?P<name>[a-zA-Z][\w:-]*)(?P<attr>(?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>"
-    r"|<[!?][^>]*+>"
-    r"|</?[a-zA-Z][^<>]*+(?:>|(?=<)|\Z)"
-    r"|(?P<text>[^<]++|<)",
-    re.S | re.I,
-)
+#: Bounds of the training sample: pages, and characters of one.
+TRAIN_PAGES, TRAIN_CHARS = 200, 100_000
+
+
+
+def _pattern(attr: str) -> re.Pattern:
+    """Tokens of a page; ``attr`` matches what stands between a tag's name and its end."""
+    return re.compile(
+        r"<!--(?:.*?-->|.*\Z)"
+        r"|<!\[CDATA\[(?:.*?\]\]>|.*\Z)"
+        rf"|<(?P<raw>script|style|textarea|noscript|template|svg|iframe|title|select|object|canvas|math)\b{attr}>(?:.*?</(?P=raw)\s*+>|.*\Z)"
+        rf"|<(?P<end>/?)(?P<name>[a-zA-Z][\w:-]*+)(?P<attr>{attr})>"
+        r"|<[!?][^>]*+(?:>|\Z)"
+        r"|(?P<open></?[a-zA-Z][^<>]*+(?:>|(?=<)|\Z))"
+        r"|(?P<text>[^<]++|<)",
+        re.S | re.I,
+    )
+
+
+#: The second one is for what follows a tag or quote that no end follows: there a tag ends at the next angle bracket,
+#: so that no part of a page is read more than twice.
+_TOKEN, _AFTER = _pattern(r"(?:[^>\"']|\"[^\"]*+\"|'[^']*+')*+"), _pattern(r"[^<>]*+")
+_ARTICLE = re.compile(r"<article\b[^>]*+>(.*?)</article\s*+>", re.S | re.I)
 _CLASS = re.compile(r"\b(?:class|id|role|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _HIDDEN = re.compile(r"(?:\bhidden\b(?!\s*=\s*[\"']?(?:false|until))|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true)", re.I)
 
@@ -45,12 +59,16 @@ BOILER = frozenset("nav aside footer form head dialog menu button fieldset".spli
 FLAGS = frozenset(
     "ad ads adv advert adverts advertisement advertising adbox banner sponsor sponsored promo promotion cookie cookies consent gdpr notice notices alert newsletter subscribe subscription signup login share sharing social related recommended sidebar side rail widget widgets comment comments respond reply replies discussion disqus nav navbar navigation menu menus breadcrumb breadcrumbs footer masthead popup modal overlay toolbar pagination pager search skip outbrain taboola complementary contentinfo".split()
 )
-EXCEPT = frozenset("has with no without main content article post entry".split())
+#: Words that may stand beside those without naming anything else, and those that take their meaning away.
+BESIDE = frozenset("bar bars block blocks bottom box boxes column container col div first form global group header holder inner item items js last layer left link links list outer page panel post posts right row section site slot stories story top unit wrap wrapper zone".split())
+NOT = frozenset("has with no without".split())
+EXCEPT = NOT | frozenset("main content article post entry".split())
+SAID = frozenset("comments replies discussion".split())
 ROOTS = frozenset(("article", "main"))
 
 
 def flagged(attr: str) -> bool:
-    """Whether an element's class, id or role names it as boilerplate, or it is hidden."""
+    """Whether an element's class, id or role names it as boilerplate (and nothing else), or it is hidden."""
     if not attr or "=" not in attr and "hidden" not in attr.lower():
         return False
     if _HIDDEN.search(attr):
@@ -58,7 +76,9 @@ def flagged(attr: str) -> bool:
     for m in _CLASS.finditer(attr):
         for name in (m[1] or m[2] or m[3] or "").lower().split():
             parts = re.split(r"[^a-z0-9]+", re.sub(r"([a-z])([A-Z])", r"\1-\2", name))
-            if FLAGS.intersection(parts) and not EXCEPT.intersection(parts):
+            if parts[-1] in SAID and not NOT.intersection(parts):
+                return True
+            if FLAGS.intersection(parts) and not EXCEPT.intersection(parts) and all(p in FLAGS or p in BESIDE or not p or p.isdigit() for p in parts):
                 return True
     return False
 
@@ -71,9 +91,22 @@ def tokens(page: str | None) -> list[tuple[str, str, bool]]:
     """
     out: list[tuple[str, str, bool]] = []
     stack: list[tuple[str, bool, bool]] = []  # open containers: whether they are boilerplate, and articles outside of it
+    held, held_bad = Counter(), Counter()  # names on the stack, and those of boilerplate
     deep = root = link = 0
     put = out.append
-    for m in _TOKEN.finditer(page or ""):
+
+    def push(name: str, bad: bool, own: bool) -> None:
+        stack.append((name, bad, own))
+        held[name] += 1
+        held_bad[name] += bad
+
+    def pop() -> tuple[str, bool, bool]:
+        top = stack.pop()
+        held[top[0]] -= 1
+        held_bad[top[0]] -= top[1]
+        return top
+
+    for m in matches(page or ""):
         if (text := m["text"]) is not None:
             put(("boiler" if deep else "link" if link else "word", html.unescape(text) if "&" in text else text, False))
             continue
@@ -87,18 +120,17 @@ def tokens(page: str | None) -> list[tuple[str, str, bool]]:
         elif name == "a":
             link = max(0, link - 1) if ends else 1
             put(("linktag", "", False))
-        elif name in INLINE and not (not ends and flagged(m["attr"])) and not any(x[0] == name for x in stack):
+        elif name in INLINE and not (not ends and flagged(m["attr"])) and not held[name]:
             put(("inline", "", False))
         elif name in VOID:
             put(("tag", "", name in ("br", "hr")))
         elif ends:
-            spot = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == name), None)
-            if spot is not None:
-                was = root
-                for kind, bad, own in stack[spot:]:
+            if held[name]:
+                was, last = root, ""
+                while last != name:
+                    last, bad, own = pop()
                     deep -= bad
                     root -= own
-                del stack[spot:]
                 link = 0
                 if was and not root:
                     put(("edge", "", True))
@@ -106,23 +138,36 @@ def tokens(page: str | None) -> list[tuple[str, str, bool]]:
             put(("boilertag" if deep or name in BOILER else "tag", "", True))
         else:
             if name not in INLINE and stack and stack[-1][0] == "p":
-                deep -= stack.pop()[1]
+                deep -= pop()[1]
             bad = name in BOILER or name == "header" and not root or flagged(m["attr"])
             if bad or name not in ("li", "tr", "td", "th", "dt", "dd", "h1", "h2", "h3", "h4", "h5", "h6"):
                 if name not in ("p",) or bad:
                     own = name in ROOTS and not bad and not deep
-                    stack.append((name, bad, own))
+                    push(name, bad, own)
                     deep += bad
                     root += own
                     if own and root == 1:
                         put(("edge", "", True))
                         continue
-            elif any(x[1] and x[0] == name for x in stack):
-                stack.append((name, False, False))
+            elif held_bad[name]:
+                push(name, False, False)
             put(("boilertag" if deep else "tag", "", True))
     return out
 
 
+def matches(page: str) -> Iterator[re.Match]:
+    """Matches of ``_TOKEN``, and of ``_AFTER`` once a tag has no end."""
+    at = 0
+    for m in _TOKEN.finditer(page):
+        yield m
+        if m["open"] is not None:
+            at = m.end()
+            break
+    else:
+        return
+    yield from _AFTER.finditer(page, at)
+
+
 # Labelled pages: (page, its content region). Small on purpose; more can be given to learn_weights().
 def labelled_pages() -> list[tuple[str, str]]:
     lead = "<html><head><title>A long enough title of the page</title><style>p{}</style></head><body>"
@@ -234,9 +279,27 @@ def _whole_blocks(toks: list, a: int, b: int) -> tuple[int, int]:
     return a, b
 
 
+def labelled_sample(pages: DataFrame, most: int = TRAIN_PAGES, chars: int = TRAIN_CHARS) -> list[tuple[str, str]]:
+    """(page, its article) of up to ``most`` pages of the table that hold one plain ``article`` element and have up to
+    ``chars`` characters: of each of ``most`` hash classes of page_id the page of the smallest hash, and of its rows the
+    smallest."""
+    mark = F.xxhash64(F.lit("html"), F.col("page_id"))
+    own = pages.filter(F.length("html") <= chars).filter(F.expr("size(split(lower(html), '<article')) = 2"))
+    marks = [r.mark for r in own.groupBy(F.pmod(mark, F.lit(most)).alias("class")).agg(F.min(mark).alias("mark")).collect()]
+    if not marks:
+        return []
+    rows = own.select(mark.alias("mark"), "html").filter(F.col("mark").isin(marks)).groupBy("mark").agg(F.min("html").alias("html")).orderBy("mark").collect()
+    found = ((r.html, _ARTICLE.search(r.html)) for r in rows)
+    return [(page, m[1]) for page, m in found if m]
+
+
 def extract_text(pages: DataFrame, weights: dict[str, float] | None = None) -> DataFrame:
-    """page_id, url, text and n_chars (code points) of every page of ``pages`` (page_id, url, html)."""
-    weights = weights or learn_weights(labelled_pages())
+    """page_id, url, text and n_chars (code points) of every page of ``pages`` (page_id, url, html).
+
+    Weights that are not given are learned from a bounded sample of the table's pages that mark their article, and a
+    few pages that come with this module.
+    """
+    weights = weights or learn_weights(labelled_pages() + labelled_sample(pages))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in chunked(batches, "html", 16_000_000):
