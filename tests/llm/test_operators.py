@@ -1,8 +1,11 @@
 """The training-data operators against brute force, the libraries, round trips and awkward rows."""
 
+import itertools
 import math
 import random
 import re
+import time
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -198,6 +201,14 @@ def test_variants_cover_all_near_fingerprints(spark):
     assert all(got[k] == 0 for k in range(len(near) + 1))
 
 
+@pytest.mark.parametrize("most", [1_000_000, 0])
+def test_a_repeated_id_with_two_texts_loses_only_the_copy(spark, monkeypatch, most):
+    monkeypatch.setattr(simhash, "BROADCAST_IDS", most)
+    one, two = "a text of its own that nobody else has written", "quite another text that is written down twice here"
+    df = spark.createDataFrame([(3, two, 1), (5, one, 2), (5, two, 3), (9, one, 4), (9, one, 5), (None, two, 6)], "doc_id long, text string, __gone int")
+    assert sorted(r["__gone"] for r in simhash.drop_near_copies(df).collect()) == [1, 2, 6]
+
+
 def test_simhash_of_awkward_rows(spark):
     got = sorted(((r.doc_id is None, r.doc_id), r.fingerprint, r.component_id) for r in simhash.simhash_dedup(awkward(spark)).collect())
     assert len(got) == 10 and [x[2] for x in got[:3]] == [0, 0, 0] and [x[2] for x in got if x[0][1] == 5] == [4, 4]
@@ -276,6 +287,30 @@ def test_pages_of_the_table(spark, sf):
         assert r.text == want and r.n_chars == len(want)
 
 
+def test_article_text_is_kept_whole():
+    weights, run = html_text.learn_weights(html_text.labelled_pages()), "Some words of the story that is told here at length for all."
+    read = lambda page: html_text.main_text(page, weights)
+    assert read(f"<main><h1>Title of it</h1><article><p>{run}</p></article><p>After it.</p></main>") == f"Title of it {run} After it."
+    assert read(f"<article><p>Lead.</p><article><p>{run}</p></article><p>Tail words.</p></article>") == f"Lead. {run} Tail words."
+    assert read(f"<article><p>One. {run}</p></article><nav>Menu</nav><article><p>{run} {run}</p></article>") == f"One. {run} {run} {run}"
+    assert read(f"<article><p>{run}</p><div class='search-results'>Found</div><div class='article-comments'>Said</div></article>") == f"{run} Found"
+
+
+@pytest.mark.parametrize("unit", ["<a href=x ", '<a x="', "<!", "<div>", "</p>", "<", "<script ", "<div class='", "<p><b>", "<div><p></div>"])
+def test_reading_takes_time_in_proportion_to_length(unit):
+    began = time.process_time()
+    html_text.main_text(unit * (400_000 // len(unit)), html_text.learn_weights(html_text.labelled_pages()))
+    assert time.process_time() - began < 5
+
+
+def test_weights_are_learned_from_marked_pages(spark, sf):
+    pages = spark.read.parquet(f"{sf}/pages.parquet")
+    got = html_text.labelled_sample(pages)
+    assert 0 < len(got) <= html_text.TRAIN_PAGES and got == html_text.labelled_sample(pages.repartition(5))
+    assert all(region in page and "<article" not in region for page, region in got)
+    assert html_text.labelled_sample(pages.limit(0)) == []
+
+
 def test_odd_pages_do_not_crash(spark):
     rows = [(i, "u", p, "x") for i, p in enumerate(["<" * 5000, "<p " + 'a="' * 2000, "<script>", "<!-- x", "<article>" * 3000, "</div>" * 100, "&am &#xZZ; &copy", "<p>" + "word " * 50_000])]
     got = html_text.extract_text(spark.createDataFrame(rows + rows[:1], "page_id long, url string, html string, text string")).collect()
@@ -355,43 +390,61 @@ def test_chat_of_nothing_and_of_markers(spark):
 
 
 def test_automaton_holds_exactly_the_substrings():
-    rng = random.Random(2)
+    rng = random.Random(1)
     s = [rng.randrange(3) for _ in range(60)]
-    table = langid.suffix_automaton(s, 4)
+    fa = langid.Automaton.of(s, 4)
     subs = {tuple(s[i:j]) for i in range(60) for j in range(i, 61)}
 
     def read(x):
-        state = 0
-        for c in x:
-            state = table[state, c]
-            if state < 0:
+        state = np.array([fa.dead])
+        for k, c in enumerate(x):
+            state, stuck = fa.step(state, np.array([c]))
+            if stuck[0] and k or state[0] == fa.dead:
                 return False
         return True
 
     for _ in range(500):
-        x = tuple(rng.randrange(3) for _ in range(rng.randint(0, 8)))
-        assert read(x) == (x in subs)
-
-
-def test_phrases_equal_a_plain_parse():
-    model = langid.fit({"a": ["the cat sat on the mat and that was that"], "b": ["le chat est sur la table et la nappe"]})
+        x = tuple(rng.randrange(4) for _ in range(rng.randint(0, 8)))
+        assert read(x) == (x in subs or not x)
+
+
+def plain_phrases(ref, text):
+    """Phrases of a text read from its start: the longest that occurs in ``ref``, or one symbol."""
+    n, at = 0, 0
+    while at < len(text):
+        end = at + 1
+        while end < len(text) and text[at : end + 1] in ref:
+            end += 1
+        n, at = n + 1, end
+    return n
+
+
+@pytest.mark.parametrize("width, at_once", [(256, 4_000_000), (3, 50), (1, 7), (16, 100)])
+def test_phrases_equal_a_plain_parse(monkeypatch, width, at_once):
+    monkeypatch.setattr(langid, "WIDTH", width)
+    monkeypatch.setattr(langid, "SYMBOLS_AT_ONCE", at_once)
+    refs = {"a": "the cat sat on the mat and that was that", "b": "le chat est sur la table et la nappe", "c": "aaaaaaaaaaaaaaaaaaaaaaaa"}
+    model = langid.fit({k: [v] for k, v in refs.items()})
     rng = random.Random(1)
-    texts = [langid.clean("".join(rng.choice("theca sonlmdéz") for _ in range(rng.randint(0, 700)))) for _ in range(30)] + [""]
-    got = model.phrases(texts)
+    texts = ["".join(rng.choice("theca sonlmdéz") for _ in range(rng.randint(0, 700))) for _ in range(20)] + ["", "a" * 300, refs["a"] * 20]
+    texts = [re.sub(" +", " ", t) for t in texts]
+    got = model.phrases([model.coded(t) for t in texts])
     for j, lang in enumerate(model.languages):
-        ref = {"a": "the cat sat on the mat and that was that", "b": "le chat est sur la table et la nappe"}[lang]
-        for i, t in enumerate(texts):
-            n = 0
-            for k in range(0, len(t), langid.WIDTH):
-                block, cur = t[k : k + langid.WIDTH], ""
-                n += 1
-                for c in block:
-                    if cur + c in ref:
-                        cur += c
-                    else:
-                        n += 1
-                        cur = c if c in ref else ""
-            assert got[i, j] == n
+        assert got[:, j].tolist() == [plain_phrases(refs[lang], t) for t in texts]
+
+
+def test_large_alphabets_and_marks_are_kept_whole():
+    han = "".join(chr(0x4E00 + 7 * i) for i in range(900))
+    model = langid.fit({"zh": [han], "hi": ["हिन्दी भाषा में लिखा गया पाठ"], "en": ["a text written in english"]})
+    assert model.phrases([model.coded(han)])[0, model.languages.index("zh")] == 1
+    assert model.phrases([model.coded("हिन्दी")])[0, model.languages.index("hi")] == 1
+    assert model.predict([han[100:400], "हिन्दी में", "in english"])[0] == ["zh", "hi", "en"]
+
+
+def test_texts_without_a_letter_have_no_language():
+    model = langid.fit({"en": ["some words"], "fr": ["des mots"]})
+    langs, scores = model.predict(["½", "²", "123", "\u0301", "Ⅷ", "_", None, "", "x"])
+    assert langs[:-1] == ["und"] * 8 and scores[:-1] == [0.0] * 8 and langs[-1] != "und"
 
 
 def test_language_of_held_out_documents(spark):
@@ -471,6 +524,49 @@ def test_long_tokens_and_signs_at_their_start_are_decoded():
     assert lex.score(f"{plain} {'a' * 500} {'=' * 300} (room) 5! (see 3)") < 0.5
 
 
+def test_decoding_equals_the_best_of_all_readings():
+    rng = random.Random(3)
+    words = Counter({w: rng.randint(1, 9) for w in "idiot stupid still tools list lost cool look ease seat gate test tell toll".split()})
+    model = toxicity.CharModel.fit(words)
+    keep = len(model.counts) - 2
+
+    def cost(parts):
+        total, state = 0.0, toxicity.BREAK * keep
+        for letters, c in parts:
+            total += c
+            for x in letters:
+                total += model.log_p(state, x)
+                state = (state + x)[-keep:]
+        return total + model.log_p(state, toxicity.BREAK)
+
+    for _ in range(150):
+        token = "".join(rng.choice("idiotsel10537@$!*-") * rng.choice((1, 1, 1, 2, 3)) for _ in range(rng.randint(1, 6)))
+        readings = list(itertools.product(*toxicity.readings(token)))
+        best = max(map(cost, readings))
+        said = toxicity.decode(token, model)
+        assert any("".join(x for x, _ in r) == said and abs(cost(r) - best) < 1e-9 for r in readings)
+
+
+def test_scores_equal_a_plain_reading_of_the_lexicon():
+    texts = ["you idiot person", "an idiot again", "idiot", "nice day", "good words here", "plain text"] * 3
+    lex = toxicity.fit(texts, [1, 1, 1, 0, 0, 0] * 3)
+    for text in [*texts, "", None, "1d10t!", "i d i o t", "IDIIIIOT and nothing", "x" * 5000]:
+        low = (text or "").lower()
+        words = set(re.findall(r"[^\W\d_]+", low)) | set(lex.restored(low))
+        found = sorted((e for w in words if (e := max([lex.weight.get("=" + w, 0.0), *(lex.weight.get("^" + w[:k], 0.0) for k in range(3, min(7, len(w) - 1) + 1))])) > 0), reverse=True)
+        x = [1.0, found[0] if found else 0.0, sum(found[1:3]), math.log(1 + sum(e > 2 for e in found)), math.log(1 + len(words))]
+        z = max(-30.0, min(30.0, sum(a * b for a, b in zip(x, lex.link))))
+        assert lex.score(text) == pytest.approx(1 / (1 + math.exp(-z)))
+    assert lex.score("1d10t") > 0.5 > lex.score("good day")
+
+
+def test_training_does_not_depend_on_partitions(spark):
+    rows = [(i, t, "en", "s", 0) for i in range(40) for t in (f"an idiot number {i}" if i % 2 else f"a nice day {i}", f"second text of {i}")]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, toxic int")
+    fits = [toxicity.train(spark.createDataFrame(rows, DOCS).repartition(k), labels) for k in (1, 5)]
+    assert fits[0].weight == fits[1].weight and fits[0].link == fits[1].link
+
+
 def test_toxicity_on_held_out_rows(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.toxicity(docs, labels).join(labels, "doc_id").filter("held_out").collect()
@@ -549,7 +645,7 @@ def test_pipeline_equals_its_stages_by_brute_force(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").collect()
     full = spark.read.parquet(f"{sf}/documents.parquet")
     model = langid.train(full)
-    rows = [r for r, p in zip(docs, langid.predictions(model, [r.text for r in docs])[0]) if p != "und"]
+    rows = [r for r, p in zip(docs, model.predict([r.text for r in docs])[0]) if p != "und"]
     lex = toxicity.train(spark.createDataFrame(rows, full.schema), spark.read.parquet(f"{sf}/labels.parquet"))
     rows = [r for r in rows if lex.score(r.text) < 0.5]
     fps = {r.doc_id: slow_fingerprint(r.text) for r in rows}
