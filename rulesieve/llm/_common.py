@@ -91,7 +91,7 @@ def filter_texts(docs: DataFrame, keep: Callable[[list[str | None]], list[bool]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         forget()
-        for batch in chunked(batches, "text"):
+        for batch in chunked(batches, "text", 2_000_000):
             mask = keep(batch.column(batch.schema.get_field_index("text")).to_pylist())
             if any(mask):
                 yield batch.filter(pa.array(mask, pa.bool_()))
@@ -141,10 +141,11 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(kids[i : i + step], pa.int64()), pa.array(roots[i : i + step], pa.int64())], names=["node", "up"])
 
 
-def connected_components(edges: DataFrame) -> DataFrame:
+def connected_components(edges: DataFrame, contracted: bool = False) -> DataFrame:
     """Smallest reachable id of every node that can reach a smaller one.
 
-    ``edges`` has two long columns (any names, any order, repeats and loops allowed). The result has
+    ``edges`` has two long columns (any names, any order, repeats and loops allowed; ``contracted``: the tasks that
+    made them left forests already, so they are not read by Python a second time there). The result has
     ``node`` and ``up`` (the component's smallest id) for all nodes other than the smallest of their
     component, so a node without a row is its own component.
 
@@ -153,9 +154,9 @@ def connected_components(edges: DataFrame) -> DataFrame:
     shortens the chains. Nothing is gathered on the driver but counts.
     """
     a, b = edges.columns[:2]
-    links = edges.select(F.col(a).cast("long").alias("node"), F.col(b).cast("long").alias("up")).filter("node <> up")
+    links = edges.select(F.greatest(F.col(a), F.col(b)).cast("long").alias("node"), F.least(F.col(a), F.col(b)).cast("long").alias("up")).filter("node <> up")
     schema = "node long, up long"
-    ptr = cut(links.mapInArrow(_contract, schema).repartition("node").mapInArrow(_contract, schema))
+    ptr = cut((links if contracted else links.mapInArrow(_contract, schema)).repartition("node").mapInArrow(_contract, schema))
     while True:
         if ptr.groupBy("node").agg(F.min("up").alias("lo"), F.max("up").alias("hi")).filter("lo <> hi").isEmpty():
             break

@@ -2,8 +2,8 @@
 
 A 64-bit fingerprint is cut into two segments of 32 bits. Fingerprints that differ in two bits or fewer differ
 in at most one bit of one of the segments, and two segments differing in at most one bit agree once that bit is
-masked. So each segment is indexed by its 32 one-wildcard variants and by itself, equal keys are joined, and
-the candidates are verified on all 64 bits.
+masked (equal ones under every mask). So each segment is indexed by its 32 one-wildcard variants, equal keys are
+joined, and the candidates are verified on all 64 bits.
 
 Defined cases: null and empty texts, and texts without words, have fingerprint zero and link like any other;
 equal fingerprints meet as one representative (their smallest doc_id); rows with equal doc_id give equal rows of
@@ -21,12 +21,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import _Forest, connected_components, cut, small_batches
+from ._common import _Forest, chunked, connected_components, cut, small_batches
 
 MAX_BITS = 2
 SEGMENT_BITS = 32
 #: Members of one index key that one task compares; larger keys are cut into a grid of blocks.
 BLOCK = 2048
+#: Ids (8 bytes each) that a broadcast may hold.
+BROADCAST_IDS = 1_000_000
 
 
 def fingerprint(text: str | None, shingle: int = 3) -> int:
@@ -52,7 +54,7 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
     """doc_id and the fingerprint as a signed long."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in chunked(batches, "text"):
             prints = [fingerprint(t.as_py(), shingle) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.int64())], names=["doc_id", "fp"])
 
@@ -61,14 +63,13 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
 
 
 def _keys():
-    """Index keys of column ``fp``: 33 for each half (32 with one bit masked, one whole), number in the upper bits."""
+    """Index keys of column ``fp``: 32 for each half, each with one bit masked and its number in the upper bits."""
     half = 0xFFFFFFFF
     out = []
     for s in range(2):
         seg = F.shiftrightunsigned("fp", 32).bitwiseAND(F.lit(half)) if s else F.col("fp").bitwiseAND(F.lit(half))
-        for i in range(SEGMENT_BITS + 1):
-            mask = half & ~(1 << i) if i < SEGMENT_BITS else half
-            out.append(seg.bitwiseAND(F.lit(mask)).bitwiseOR(F.lit((s * 33 + i) << 32)))
+        for i in range(SEGMENT_BITS):
+            out.append(seg.bitwiseAND(F.lit(half & ~(1 << i))).bitwiseOR(F.lit((s * SEGMENT_BITS + i) << 32)))
     return F.array(*out)
 
 
@@ -103,7 +104,9 @@ def near_groups(prints: DataFrame, max_bits: int = MAX_BITS, block: int = BLOCK)
     if not 0 <= max_bits <= 2:
         raise ValueError("two segments with one wildcard cover up to two differing bits")
     prints = cut(prints)
-    reps = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")))
+    # The rows of ``reps`` are small but become 64 each, so they are not coalesced.
+    parts = max(int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions")), prints.sparkSession.sparkContext.defaultParallelism)
+    reps = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")).repartition(parts, "fp"))
     keyed = reps.filter("rep is not null").select("fp", "rep", F.explode(_keys()).alias("key"))
     shared = keyed.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").select("key", F.ceil(F.col("n") / block).cast("int").alias("g"))
     met = keyed.join(shared, "key")
@@ -112,7 +115,7 @@ def near_groups(prints: DataFrame, max_bits: int = MAX_BITS, block: int = BLOCK)
     met = met.select("fp", "rep", "key", F.explode(F.when(F.col("g") == 1, F.array(F.lit(0).cast("long"))).otherwise(F.transform(F.sequence(F.lit(0), F.col("g") - 1), lambda o: F.least(own, o.cast("long")) * F.col("g") + F.greatest(own, o.cast("long"))))).alias("cell"))
     groups = met.groupBy("key", "cell").agg(F.collect_list(F.struct("fp", "rep")).alias("members")).select("members")
     edges = groups.mapInArrow(_verify(max_bits), "a long, b long")
-    comp = connected_components(edges)
+    comp = connected_components(edges, contracted=True)
     whole = cut(reps.join(comp, reps.rep == comp.node, "left").select("fp", F.coalesce("up", "rep").alias("component_id")))
     return prints.join(whole, "fp", "left")
 
@@ -124,7 +127,33 @@ def simhash_dedup(docs: DataFrame, shingle: int = 3, max_bits: int = MAX_BITS) -
 
 
 def drop_near_copies(docs: DataFrame, shingle: int = 3, max_bits: int = MAX_BITS) -> DataFrame:
-    """One document of each group, with the columns the documents came with; rows that repeat a doc_id stay as they are."""
-    gone = simhash_dedup(docs, shingle, max_bits).filter("not kept and doc_id is not null").select("doc_id").distinct()
-    # Hashing the few that go spares sorting the texts.
-    return docs.join(gone.hint("shuffle_hash"), "doc_id", "left_anti").select(*docs.columns)
+    """One document of each group, with the columns the documents came with.
+
+    A row goes if its doc_id is not the smallest of its group; rows that repeat a doc_id are told apart by their
+    fingerprints, so every group keeps its smallest document. Rows without a doc_id stay. Texts are not shuffled as
+    long as the ids to drop number at most ``BROADCAST_IDS``; beyond that they meet in a shuffled hash join.
+    """
+    rows = near_groups(fingerprints(docs, shingle), max_bits).filter("doc_id is not null").withColumn("stays", F.col("doc_id") == F.col("component_id"))
+    ids = rows.groupBy("doc_id").agg(F.max("stays").alias("some"), F.min("stays").alias("all"))
+    drop = cut(ids.filter("not all"))
+    n, mixed = drop.agg(F.count("*"), F.count_if("some")).first()
+    side = (lambda df: F.broadcast(df)) if n <= BROADCAST_IDS else (lambda df: df.hint("shuffle_hash"))
+    out = docs.join(side(drop.select(F.col("doc_id").alias("__simhash_gone"))), F.col("doc_id").cast("long") == F.col("__simhash_gone"), "left_anti")
+    if mixed:
+        # The same doc_id stands for a text that stays and for one that goes: these rows are read by fingerprint.
+        both = cut(rows.join(drop.filter("some"), "doc_id", "left_semi").filter("not stays").groupBy("doc_id").agg(F.collect_set("fp").alias("__simhash_prints")))
+        again = docs.join(side(both.withColumnRenamed("doc_id", "__simhash_id")), F.col("doc_id").cast("long") == F.col("__simhash_id"))
+        out = out.unionByName(_without(again, docs.columns, shingle))
+    return out.select(*docs.columns)
+
+
+def _without(rows: DataFrame, columns: list[str], shingle: int) -> DataFrame:
+    """``columns`` of the rows whose text's fingerprint is not among ``__prints``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in chunked(batches, "text"):
+            at = batch.schema.get_field_index
+            keep = [fingerprint(t.as_py(), shingle) not in p for t, p in zip(batch.column(at("text")), batch.column(at("__simhash_prints")).to_pylist())]
+            yield pa.RecordBatch.from_arrays([batch.column(at(c)) for c in columns], names=columns).filter(pa.array(keep, pa.bool_()))
+
+    return rows.mapInArrow(run, rows.select(*columns).schema)
