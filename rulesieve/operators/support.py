@@ -1,17 +1,21 @@
 """Support and confidence: how many pairs of tuples satisfy a body, and a body with its head.
 
 Support counts the distinct valuations of the head's variables. Counting is rewritten before Spark sees it: a
-counted self join on equalities is a sum over group counts, inequalities are complements, model predicates read the
-pair store, and rules of three and more variables run as a join tree that keeps only the head's variables.
+counted self join on equalities is a sum over group counts, inequalities are complements, and rules of three and more
+variables run as a join tree that carries, for each head variable, classes of tuples that reach the same keys of
+joins to come, with their number. Model predicates read the pair store, alone or as one more relation of the tree.
 
 ``mode`` says what a pair is: ``ordered`` (head variables of one relation take different tuples), ``all`` (any
 valuation) or ``unordered`` (half of ordered). Counts are decimals: pairs of 10^12 rows exceed a long.
+
+Attributes may have any names: inside they go by their positions.
 """
 
 from __future__ import annotations
 
+import math
 from collections import defaultdict
-from collections.abc import Iterable
+from collections.abc import Iterable, Sequence
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame
@@ -22,6 +26,8 @@ from ..sources.catalog import TID, Catalog
 
 BIG = "decimal(38,0)"
 MOST_INEQUALITIES = 3
+#: Attribute sets that one scan counts (each makes a copy of the rows before they are summed up).
+SETS_A_SCAN = 64
 
 
 def big(c: str | Column) -> Column:
@@ -36,24 +42,64 @@ def squares(count: str = "n") -> Column:
 def group_square(df: DataFrame, attrs: list[str]) -> DataFrame:
     """One row ``supp``: ordered pairs that agree on ``attrs`` (nulls agree with nothing)."""
     rows = df.dropna(subset=attrs) if attrs else df
-    return rows.groupBy(*attrs).agg(F.count("*").alias("n")).agg(squares().alias("supp"))
+    return rows.groupBy(*attrs).agg(F.count("*").alias("__n")).agg(squares("__n").alias("supp"))
 
 
 def group_confidence(df: DataFrame, body: list[str], head: str) -> DataFrame:
     """One row (body_supp, supp) of ``body -> head`` with one shuffle by the body: fine groups are regrouped."""
-    fine = df.dropna(subset=body).groupBy(*body, head).agg(F.count("*").alias("n"))
-    pairs = F.when(F.col(head).isNotNull(), big("n") * (big("n") - 1)).otherwise(0)
-    by_body = fine.groupBy(*body).agg(F.sum("n").alias("n"), F.sum(pairs.cast(BIG)).alias("both"))
-    return by_body.agg(squares().alias("body_supp"), F.coalesce(F.sum("both"), F.lit(0)).cast(BIG).alias("supp"))
+    keys = [f"__a{i}" for i in range(len(body))]
+    rows = df.dropna(subset=body).select(*[F.col(a).alias(k) for a, k in zip(body, keys)], F.col(head).alias("__h"))
+    fine = rows.groupBy(*keys, "__h").agg(F.count("*").alias("__n"))
+    pairs = F.when(F.col("__h").isNotNull(), big("__n") * (big("__n") - 1)).otherwise(0)
+    by_body = fine.groupBy(*keys).agg(F.sum("__n").alias("__n"), F.sum(pairs.cast(BIG)).alias("__both"))
+    return by_body.agg(squares("__n").alias("body_supp"), F.coalesce(F.sum("__both"), F.lit(0)).cast(BIG).alias("supp"))
 
 
-def confidences(df: DataFrame, rules: Iterable[tuple[list[str], str]]) -> DataFrame:
-    """(body, head, body_supp, supp, conf) of equality rules on one relation; the single aggregates run as one job."""
+def set_squares(df: DataFrame, sets: Sequence[frozenset[str]], by: Sequence[str] = ()) -> DataFrame:
+    """(by..., set int, supp): ordered pairs that agree on each attribute set (given by its number), by one scan a batch.
+
+    Rows are grouped by all sets of a batch at once (grouping sets), so they are read and shuffled once for all of them.
+    Sets without a pair have no row.
+    """
     out = None
-    for body, head in rules:
-        one = group_confidence(df, body, head).select(F.lit(" & ".join(body)).alias("body"), F.lit(head).alias("head"), "body_supp", "supp")
+    keys = [f"__b{i}" for i in range(len(by))]
+    for first in range(0, len(sets), SETS_A_SCAN):
+        part = list(sets[first : first + SETS_A_SCAN])
+        attrs = sorted(set().union(*part))
+        at = {a: f"__a{i}" for i, a in enumerate(attrs)}
+        rows = df.select(*[F.col(b).alias(k) for b, k in zip(by, keys)], *[F.col(a).alias(at[a]) for a in attrs], F.lit(1).alias("__one"))
+        cols = [at[a] for a in attrs]
+        if not cols:
+            one = rows.groupBy(*keys).agg(F.count("*").alias("__n")).select(*keys, F.lit(first).alias("set"), (big("__n") * (big("__n") - 1)).cast(BIG).alias("supp"))
+        else:
+            grouped = rows.groupingSets([[F.col(c) for c in (*keys, *(at[a] for a in sorted(s)))] for s in part], *[F.col(c) for c in (*keys, *cols)])
+            sums = grouped.agg(F.count("__one").alias("__n"), *[F.grouping(c).alias(f"__g{c}") for c in cols])
+            for c in cols:  # a null agrees with nothing
+                sums = sums.filter((F.col(f"__g{c}") == 1) | F.col(c).isNotNull())
+            name = F.concat(*[F.col(f"__g{c}").cast("string") for c in cols]) if len(cols) > 62 else sum((F.col(f"__g{c}").cast("long") * (1 << i) for i, c in enumerate(cols)), F.lit(0)).cast("string")
+            flags = lambda s: [int(a not in s) for a in attrs]
+            of = lambda s: "".join(map(str, flags(s))) if len(cols) > 62 else str(sum(f << i for i, f in enumerate(flags(s))))
+            table = df.sparkSession.createDataFrame([(of(s), first + i) for i, s in enumerate(part)], "__s string, set int")
+            one = sums.groupBy(*keys, name.alias("__s")).agg(squares("__n").alias("supp")).join(F.broadcast(table), "__s").select(*keys, "set", "supp")
         out = one if out is None else out.unionByName(one)
-    return out.withColumn("conf", confidence())
+    return out.select(*[F.col(k).alias(b) for b, k in zip(by, keys)], F.col("set").cast("int").alias("set"), "supp")
+
+
+def confidences(df: DataFrame, rules: Iterable[tuple[list[str], str]]) -> DataFrame:
+    """(body, head, body_supp, supp, conf) of equality rules on one relation.
+
+    Bodies, and bodies with their heads, are attribute sets; the distinct ones are counted together.
+    """
+    rules = [(list(b), h) for b, h in rules]
+    sets = sorted({frozenset(x) for b, h in rules for x in (b, [*b, h])}, key=lambda s: (len(s), sorted(s)))
+    number = {s: i for i, s in enumerate(sets)}
+    counted = set_squares(df, sets)
+    table = df.sparkSession.createDataFrame([(i, " & ".join(b), h, number[frozenset(b)], number[frozenset([*b, h])]) for i, (b, h) in enumerate(rules)], "__i int, body string, head string, __b int, __both int")
+    # Both tables have a row a rule or a set.
+    asked = table.select("__i", "body", "head", F.explode(F.array(F.struct(F.col("__b").alias("set"), F.lit(0).alias("which")), F.struct(F.col("__both").alias("set"), F.lit(1).alias("which")))).alias("x")).select("__i", "body", "head", "x.*")
+    met = asked.join(F.broadcast(counted), "set", "left")
+    part = lambda k: F.coalesce(F.max(F.when(F.col("which") == k, F.col("supp"))), F.lit(0)).cast(BIG)
+    return met.groupBy("__i", "body", "head").agg(part(0).alias("body_supp"), part(1).alias("supp")).select("body", "head", "body_supp", "supp").withColumn("conf", confidence())
 
 
 def confidence(supp: str = "supp", body: str = "body_supp") -> Column:
@@ -123,10 +169,10 @@ class SupportPlanner:
         if rt == rs and own == other and plain and all(a == b for a, b in keys) and self.mode != "all":
             return self._halved(group_square(left, [a for a, _ in keys]))
         n = range(len(keys))
-        lk = left.dropna(subset=[a for a, _ in keys]).groupBy(*[F.col(a).alias(f"k{i}") for i, (a, _) in enumerate(keys)]).agg(F.count("*").alias("cl"))
-        rk = right.dropna(subset=[b for _, b in keys]).groupBy(*[F.col(b).alias(f"k{i}") for i, (_, b) in enumerate(keys)]).agg(F.count("*").alias("cr"))
-        met = lk.join(rk, [f"k{i}" for i in n]) if keys else lk.crossJoin(rk)  # without keys two single rows
-        total = met.agg(F.coalesce(F.sum((big("cl") * big("cr")).cast(BIG)), F.lit(0)).cast(BIG).alias("supp"))
+        lk = left.dropna(subset=[a for a, _ in keys]).groupBy(*[F.col(a).alias(f"__k{i}") for i, (a, _) in enumerate(keys)]).agg(F.count("*").alias("__cl"))
+        rk = right.dropna(subset=[b for _, b in keys]).groupBy(*[F.col(b).alias(f"__k{i}") for i, (_, b) in enumerate(keys)]).agg(F.count("*").alias("__cr"))
+        met = lk.join(rk, [f"__k{i}" for i in n]) if keys else lk.crossJoin(rk)  # without keys two single rows
+        total = met.agg(F.coalesce(F.sum((big("__cl") * big("__cr")).cast(BIG)), F.lit(0)).cast(BIG).alias("supp"))
         if rt != rs or self.mode == "all":
             return total
         self_met = self._rows(rule, t, preds)
@@ -173,93 +219,143 @@ class SupportPlanner:
             met = met.select("t0" if rule.head_vars[0] == rule.atoms[0][0] else "s0").distinct()
         return self._halved(met.agg(F.count("*").cast(BIG).alias("supp")))
 
+    # ---------------------------------------------------------------------------------- three and more variables
+
     def _collective(self, rule: Rule, preds: frozenset) -> DataFrame:
-        """Join tree over the variables; tuples meet as signatures (distinct used values with their number)."""
+        """Join tree over the variables.
+
+        Tuples of a head variable meet as classes: at first those with equal used values, and after each join with
+        another variable those that reach the same keys of joins to come. Leaves that are no head variables only test
+        that something exists, and a model predicate is one more variable over its pair store.
+        """
         heads = list(rule.head_vars)
+        odd = [p for p in preds if isinstance(p, AttrCmp) and p.op == "<>" and set(p.vars) == set(heads) and len(heads) == 2]
+        if odd:  # an inequality of the head's own variables is a complement
+            p = min(odd)
+            some = preds - {p}
+            exists = {WildcardCmp(p.left, p.la), WildcardCmp(p.right, p.ra)}
+            whole, equal = self._collective(rule, some | exists), self._collective(rule, some | {AttrCmp(p.left, p.la, p.right, p.ra)})
+            return whole.crossJoin(equal.withColumnRenamed("supp", "__eq")).select((F.col("supp") - F.col("__eq")).cast(BIG).alias("supp"))
+        total = self._joined(rule, preds, heads)
+        if len(heads) == 2 and rule.relation[heads[0]] == rule.relation[heads[1]] and self.mode != "all":
+            return self._halved(self._less_own(rule, preds, total, heads))
+        return total
+
+    def _joined(self, rule: Rule, preds: frozenset, heads: list[str]) -> DataFrame:
+        """One row ``supp``: distinct valuations of the heads, those of a tuple with itself included."""
+        links = [p for p in preds if isinstance(p, AttrCmp) and len(set(p.vars)) == 2]
+        stores: dict[str, DataFrame] = {}
+        for i, p in enumerate(sorted(p for p in preds if isinstance(p, ModelCmp))):
+            stores[m := f"__m{i}"] = self.stores[p.model].select("ltid", "rtid").distinct()
+            links += [AttrCmp(p.left, TID, m, "ltid"), AttrCmp(p.right, TID, m, "rtid")]
         used: dict[str, set[str]] = defaultdict(set)
-        links: list[AttrCmp] = []
-        for p in preds:
-            if isinstance(p, ModelCmp):
-                raise ValueError("model predicates need two variables; materialise them as a relation first")
-            if isinstance(p, AttrCmp) and len(set(p.vars)) == 2:
-                links.append(p)
-                used[p.left].add(p.la)
-                used[p.right].add(p.ra)
+        for p in links:
+            used[p.left].add(p.la)
+            used[p.right].add(p.ra)
         name = lambda v, a: f"{v}__{a}"
         frames: dict[str, DataFrame] = {}
-        for v, _ in rule.atoms:
+        for v in [*(v for v, _ in rule.atoms), *stores]:
+            rows = stores[v] if v in stores else self._rows(rule, v, preds)
             keep = [F.col(a).alias(name(v, a)) for a in sorted(used[v])]
-            rows = self._rows(rule, v, preds)
             if v in heads:
-                sig = rows.groupBy(*keep).agg(F.count("*").alias(f"{v}__cnt")) if keep else rows.agg(F.count("*").alias(f"{v}__cnt"))
-                frames[v] = sig.withColumn(f"{v}__sig", F.to_json(F.struct(*sig.columns))) if keep else sig.withColumn(f"{v}__sig", F.lit("-"))
+                sig = rows.groupBy(*keep).agg(F.count("*").alias("__n")) if keep else rows.agg(F.count("*").alias("__n"))
+                own = [c for c in sig.columns if c != "__n"]
+                frames[v] = sig.select(*own, F.col("__n").alias(f"{v}__cnt"), (F.struct(*own) if own else F.lit(0)).alias(f"{v}__sig"))
             else:
                 frames[v] = rows.select(*keep).distinct() if keep else rows.select(F.lit(1).alias(f"{v}__one")).limit(1)
+
         def between(a: str, b: str) -> list[AttrCmp]:
             return [p for p in links if set(p.vars) == {a, b}]
 
-        def on(a: str, b: str) -> Column:
+        def on(done: Iterable[str], nxt: str) -> Column | None:
             cond = None
-            for p in between(a, b):
+            for p in (p for d in done for p in between(d, nxt)):
                 c = p.to_column(lambda v, x: F.col(name(v, x)))
                 cond = c if cond is None else cond & c
             return cond
 
         near = lambda v: {w for p in links if v in p.vars for w in p.vars if w != v and w in frames}
-        # Leaves that are no head variable only test that something exists.
         leaf = next((v for v in frames if v not in heads and len(near(v)) <= 1), None)
         while leaf is not None:
             for other in near(leaf):
-                frames[other] = frames[other].join(frames[leaf], on(leaf, other), "left_semi")
-            if not near(leaf):
-                first = heads[0]
-                frames[first] = frames[first].join(frames[leaf].limit(1).select(F.lit(1).alias("__one")), F.lit(True), "left_semi")
+                frames[other] = self._having(frames[other], frames[leaf], other, between(leaf, other), on([other], leaf), name)
+            if not near(leaf):  # nothing but its existence matters
+                frames[heads[0]] = _if_any(frames[heads[0]], frames[leaf])
             del frames[leaf]
             leaf = next((v for v in frames if v not in heads and len(near(v)) <= 1), None)
-        parts: list[DataFrame] = []
-        todo = list(frames)
+        todo, sums = list(frames), []
         while todo:
-            done = [heads[0] if heads[0] in todo else todo[0]]
-            cur = frames[done[0]]
-            todo.remove(done[0])
-            while True:
-                nxt = next((v for v in todo if any(set(p.vars) & set(done) and v in p.vars for p in links)), None)
-                if nxt is None:
-                    break
-                cond = None
-                for d in done:
-                    if (c := on(d, nxt)) is not None:
-                        cond = c if cond is None else cond & c
-                cur = cur.join(frames[nxt], cond)
+            start = next((h for h in heads if h in todo), todo[0])
+            done, cur = [start], frames[start]
+            todo.remove(start)
+            while (nxt := self._next(todo, done, links, heads)) is not None:
+                cur = cur.join(frames[nxt], on(done, nxt))
                 done.append(nxt)
                 todo.remove(nxt)
                 # Only the heads and the keys of joins to come stay.
-                later = {name(v, x) for p in links for v, x in ((p.left, p.la), (p.right, p.ra)) if v in done and not set(p.vars) <= set(done)}
-                stay = [c for c in cur.columns if c in later or any(c in (f"{h}__sig", f"{h}__cnt") for h in heads)]
-                cur = cur.select(*stay).distinct()
-            parts.append(cur.select(*[c for c in cur.columns if any(c in (f"{h}__sig", f"{h}__cnt") for h in heads)]).distinct())
-        met = parts[0]
-        for extra in parts[1:]:
-            if extra.columns:
-                met = met.crossJoin(extra)  # signatures of unconnected head variables multiply
-        product = big(f"{heads[0]}__cnt") if len(heads) == 1 else big(f"{heads[0]}__cnt") * big(f"{heads[1]}__cnt")
-        if len(heads) == 2 and rule.relation[heads[0]] == rule.relation[heads[1]] and self.mode != "all":
-            return self._halved(self._less_own(rule, preds, met, product, heads))
-        return met.agg(F.coalesce(F.sum(product.cast(BIG)), F.lit(0)).cast(BIG).alias("supp"))
-
-    def _less_own(self, rule: Rule, preds: frozenset, met: DataFrame, product: Column, heads: list[str]) -> DataFrame:
+                later = [c for c in cur.columns if c in {name(v, x) for p in links for v, x in ((p.left, p.la), (p.right, p.ra)) if v in done and not set(p.vars) <= set(done)}]
+                inside = [h for h in heads if h in done]
+                cur = cur.select(*later, *[f"{h}__{k}" for h in inside for k in ("sig", "cnt")]).distinct()
+                if len(inside) == 1 and todo and later:
+                    cur = _classes(cur, inside[0], later)
+            inside = [h for h in heads if h in done]
+            if not inside:
+                sums.append(cur.agg(F.least(F.count("*"), F.lit(1)).cast(BIG).alias("__s")))
+                continue
+            cur = cur.select(*[f"{h}__{k}" for h in inside for k in ("sig", "cnt")]).distinct()
+            product = big(f"{inside[0]}__cnt") if len(inside) == 1 else big(f"{inside[0]}__cnt") * big(f"{inside[1]}__cnt")
+            sums.append(cur.agg(F.coalesce(F.sum(product.cast(BIG)), F.lit(0)).cast(BIG).alias("__s")))
+        met = sums[0].withColumnRenamed("__s", "supp")
+        for one in sums[1:]:  # parts that nothing links multiply; each is one row
+            met = met.crossJoin(one).select((F.col("supp") * F.col("__s")).cast(BIG).alias("supp"))
+        return met
+
+    @staticmethod
+    def _next(todo: list[str], done: list[str], links: list[AttrCmp], heads: list[str]) -> str | None:
+        """The variable to join next: one that an equality links, and the other head as late as can be."""
+        open_ = [(v in heads, all(p.op != "=" for p in links if v in p.vars and set(p.vars) & set(done)), v) for v in todo if any(set(p.vars) & set(done) and v in p.vars for p in links)]
+        return min(open_)[2] if open_ else None
+
+    @staticmethod
+    def _having(frame: DataFrame, leaf: DataFrame, other: str, by: list[AttrCmp], cond: Column, name) -> DataFrame:
+        """The rows of ``frame`` that some row of ``leaf`` meets."""
+        if len(by) == 1 and by[0].op == "<>":  # some other value: not a join, but a look at the least and the largest
+            p = by[0]
+            mine, theirs = (name(p.left, p.la), name(p.right, p.ra)) if p.left == other else (name(p.right, p.ra), name(p.left, p.la))
+            ends = leaf.agg(F.min(theirs).alias("__lo"), F.max(theirs).alias("__hi"))
+            return frame.crossJoin(ends).filter((F.col(mine) != F.col("__lo")) | (F.col(mine) != F.col("__hi"))).select(*frame.columns)
+        return frame.join(leaf, cond, "left_semi")
+
+    def _less_own(self, rule: Rule, preds: frozenset, total: DataFrame, heads: list[str]) -> DataFrame:
         """Ordered pairs: without those of a tuple with itself, counted by the rule with both heads one variable."""
         a, b = heads
-        total = met.agg(F.coalesce(F.sum(product.cast(BIG)), F.lit(0)).cast(BIG).alias("supp"))
         folded = Rule(tuple(x for x in rule.atoms if x[0] != b), frozenset(p.renamed({b: a}) for p in preds), WildcardCmp(a, TID))
-        own = SupportPlanner(self.cat, self.stores, "all")._collective(folded, frozenset(p for p in folded.body if not (isinstance(p, AttrCmp) and (p.left, p.la) == (p.right, p.ra))) | {WildcardCmp(p.left, p.la) for p in folded.body if isinstance(p, AttrCmp) and (p.left, p.la) == (p.right, p.ra)})
-        return total.crossJoin(own.withColumnRenamed("supp", "own")).select((F.col("supp") - F.col("own")).cast(BIG).alias("supp"))
+        trivial = {p for p in folded.body if isinstance(p, AttrCmp) and (p.left, p.la) == (p.right, p.ra)}
+        own = SupportPlanner(self.cat, self.stores, "all")._collective(folded, frozenset(folded.body - trivial) | {WildcardCmp(p.left, p.la) for p in trivial})
+        return total.crossJoin(own.withColumnRenamed("supp", "__own")).select((F.col("supp") - F.col("__own")).cast(BIG).alias("supp"))
+
+
+def _if_any(frame: DataFrame, other: DataFrame) -> DataFrame:
+    """``frame`` if ``other`` has a row, else nothing."""
+    some = other.limit(1).agg(F.count("*").alias("__some"))
+    return frame.crossJoin(some).filter("__some > 0").select(*frame.columns)
+
+
+def _classes(cur: DataFrame, head: str, later: list[str]) -> DataFrame:
+    """Tuples of ``head`` that reach the same rows of ``later`` become one class, with the sum of their numbers.
+
+    A set of rows is told by its size, and by the exclusive or and the sum of two independent 64-bit hashes of its rows.
+    """
+    sig, cnt = f"{head}__sig", f"{head}__cnt"
+    values = [x for c in later for x in (F.col(c).isNull(), F.col(c))]
+    sets = cur.groupBy(sig, cnt).agg(F.count("*").alias("__k"), F.bit_xor(F.xxhash64(F.lit(1), *values)).alias("__x"), F.sum(F.xxhash64(F.lit(2), *values).cast(BIG)).cast(BIG).alias("__y"))
+    classes = sets.groupBy("__k", "__x", "__y").agg(F.min(sig).alias("__rep"), F.sum(cnt).alias("__cnt"))
+    met = cur.join(classes, F.col(sig) == F.col("__rep"))
+    return met.select(*later, F.struct("__k", "__x", "__y").alias(sig), F.col("__cnt").alias(cnt))
 
 
 def threshold(ratio: float, n_left: int, n_right: int | None = None) -> int:
     """Least support: a ratio of all pairs of the head's relations, or of the tuples for a one-variable head."""
-    import math
-
     return max(1, math.ceil(ratio * (n_left * n_right if n_right is not None else n_left)))
 
 
