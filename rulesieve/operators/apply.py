@@ -61,22 +61,33 @@ def satisfies_all(rules: Sequence[Rule], cat: Catalog) -> bool:
 
 def majority(df: DataFrame, keys: Sequence[str], attr: str) -> DataFrame:
     """(keys..., value, n, total): the most frequent value of each group, ties by the value."""
-    counts = df.dropna(subset=[*keys, attr]).groupBy(*keys, attr).agg(F.count("*").alias("n"))
-    best = counts.groupBy(*keys).agg(F.max(F.struct("n", F.col(attr))).alias("x"), F.sum("n").alias("total"), F.max("n").alias("top"))
-    low = counts.join(best.select(*keys, "top", "total"), list(keys)).filter("n = top")
-    return low.groupBy(*keys).agg(F.min(attr).alias("value"), F.first("n").alias("n"), F.first("total").alias("total"))
+    own = [f"__k{i}" for i in range(len(keys))]
+    counts = df.dropna(subset=[*keys, attr]).groupBy(*[F.col(k).alias(o) for k, o in zip(keys, own)], F.col(attr).alias("__v")).agg(F.count("*").alias("__n"))
+    best = counts.groupBy(*own).agg(F.min(F.struct((-F.col("__n")).alias("less"), F.col("__v").alias("value"))).alias("__x"), F.sum("__n").alias("__total"))
+    return best.select(*[F.col(o).alias(k) for k, o in zip(keys, own)], F.col("__x.value").alias("value"), (-F.col("__x.less")).alias("n"), F.col("__total").alias("total"))
+
+
+def _expected(df: DataFrame, keys: Sequence[str], attr: str, least_share: float | None = None) -> DataFrame:
+    """``df`` with its group's majority as ``__expected`` (null for groups where it holds too little)."""
+    m = majority(df, keys, attr)
+    m = m.filter(F.col("n") > F.lit(least_share) * F.col("total")) if least_share is not None else m
+    m = m.select(*[F.col(k).alias(f"__m{i}") for i, k in enumerate(keys)], F.col("value").alias("__expected"))
+    cond = None
+    for i, k in enumerate(keys):
+        c = F.col(k) == F.col(f"__m{i}")
+        cond = c if cond is None else cond & c
+    return df.join(m, cond, "left").drop(*[f"__m{i}" for i in range(len(keys))])
 
 
 def detect_errors(df: DataFrame, keys: Sequence[str], attr: str) -> DataFrame:
     """Tuples whose value is not their group's majority: (tid, found, expected)."""
-    m = majority(df, keys, attr)
-    return df.join(m, list(keys)).filter(F.col(attr).isNotNull() & (F.col(attr) != F.col("value"))).select(F.col(TID).alias("tid"), F.col(attr).alias("found"), F.col("value").alias("expected"))
+    met = _expected(df, keys, attr).filter(F.col(attr).isNotNull() & (F.col(attr) != F.col("__expected")))
+    return met.select(F.col(TID).alias("tid"), F.col(attr).alias("found"), F.col("__expected").alias("expected"))
 
 
 def repair_majority(df: DataFrame, keys: Sequence[str], attr: str, least_share: float = 0.5) -> DataFrame:
     """``df`` with ``attr`` set to its group's majority where that holds more than ``least_share`` of the group."""
-    m = majority(df, keys, attr).filter(F.col("n") > F.lit(least_share) * F.col("total")).select(*keys, "value")
-    return df.join(m, list(keys), "left").withColumn(attr, F.coalesce("value", attr)).drop("value")
+    return _expected(df, keys, attr, least_share).withColumn(attr, F.coalesce("__expected", attr)).drop("__expected")
 
 
 def cut(df: DataFrame) -> DataFrame:

@@ -234,14 +234,15 @@ def split_heavy_unit(df: DataFrame, attr: str, head: str, h: int) -> DataFrame:
     Both sides of the body's heaviest predicate are cut into ``h`` parts; each of the h x h blocks counts its pairs,
     and the partial counts are added up. Only group counts cross the network.
     """
-    rows = df.dropna(subset=[attr]).withColumn("part", F.pmod(F.xxhash64(df.columns[0]), F.lit(h)).cast("int"))
-    fine = rows.groupBy(attr, head, "part").agg(F.count("*").alias("n"))
-    left = fine.select(F.col(attr).alias("k"), F.col(head).alias("lh"), F.col("part").alias("i"), F.col("n").alias("ln"), F.explode(F.sequence(F.lit(0), F.lit(h - 1))).alias("j"))
-    right = fine.select(F.col(attr).alias("k"), F.col(head).alias("rh"), F.col("part").alias("j"), F.col("n").alias("rn"), F.explode(F.sequence(F.lit(0), F.lit(h - 1))).alias("i"))
-    met = left.join(right, ["k", "i", "j"])
-    pairs = F.col("ln").cast("decimal(19,0)") * F.col("rn").cast("decimal(19,0)")
-    blocks = met.groupBy("i", "j").agg(F.sum(pairs.cast(BIG)).alias("b"), F.sum(F.when(F.col("lh") == F.col("rh"), pairs.cast(BIG))).alias("s"))
-    own = rows.agg(F.count("*").cast(BIG).alias("own"), F.count(head).cast(BIG).alias("own_head"))
+    rows = df.dropna(subset=[attr]).select(F.col(attr).alias("__k"), F.col(head).alias("__h"), F.pmod(F.xxhash64(df.columns[0]), F.lit(h)).cast("int").alias("__part"))
+    fine = rows.groupBy("__k", "__h", "__part").agg(F.count("*").alias("__n"))
+    others = F.explode(F.sequence(F.lit(0), F.lit(h - 1)))
+    left = fine.select("__k", F.col("__h").alias("__lh"), F.col("__part").alias("__i"), F.col("__n").alias("__ln"), others.alias("__j"))
+    right = fine.select("__k", F.col("__h").alias("__rh"), F.col("__part").alias("__j"), F.col("__n").alias("__rn"), others.alias("__i"))
+    met = left.join(right, ["__k", "__i", "__j"])
+    pairs = (F.col("__ln").cast("decimal(19,0)") * F.col("__rn").cast("decimal(19,0)")).cast(BIG)
+    blocks = met.groupBy("__i", "__j").agg(F.sum(pairs).alias("b"), F.sum(F.when(F.col("__lh") == F.col("__rh"), pairs)).alias("s"))
+    own = rows.agg(F.count("*").cast(BIG).alias("own"), F.count("__h").cast(BIG).alias("own_head"))
     total = blocks.agg(F.coalesce(F.sum("b"), F.lit(0)).cast(BIG).alias("b"), F.coalesce(F.sum("s"), F.lit(0)).cast(BIG).alias("s"))
     return total.crossJoin(own).select((F.col("b") - F.col("own")).cast(BIG).alias("body_supp"), (F.col("s") - F.col("own_head")).cast(BIG).alias("supp"))
 

@@ -20,6 +20,8 @@ from ..sources.catalog import TID, Catalog, number_rows
 from .apply import cut
 
 WALK_BATCH = 1.3
+#: Tuples of a relation to one sub-list of a position list, and walks to one bucket of a running sum.
+LIST_ROWS, BUCKET_WALKS = 1_000_000, 100_000
 
 
 def hex_share(*parts: Column) -> Column:
@@ -73,12 +75,21 @@ def progressive_sample(cat: Catalog, relation: str, mine, start: float = 0.05, g
 # Position lists
 
 
-def position_lists(df: DataFrame, attrs: Sequence[str]) -> DataFrame:
-    """(attr, value, tid, pos, size): every value's tuples numbered 1..size; values of one tuple are dropped."""
+def position_lists(df: DataFrame, attrs: Sequence[str], n: int | None = None) -> DataFrame:
+    """(attr, value, tid, pos, size): every value's tuples numbered 1..size; values of one tuple are dropped.
+
+    Tuples are numbered within sub-lists by hash, about ``LIST_ROWS`` tuples of the relation to each, and the sub-lists of
+    a value follow each other; so no task numbers all tuples of a frequent value.
+    """
+    lists = max(1, -(-(n if n is not None else df.count()) // LIST_ROWS))
     items = df.select(F.col(TID).alias("tid"), F.explode(F.array(*[F.struct(F.lit(a).alias("attr"), F.col(a).cast("string").alias("value")) for a in attrs])).alias("x"))
-    group = Window.partitionBy("attr", "value")
-    out = items.select("tid", "x.attr", "x.value").filter("value is not null")
-    return out.select("attr", "value", "tid", F.row_number().over(group.orderBy("tid")).cast("int").alias("pos"), F.count("*").over(group).cast("int").alias("size")).filter("size > 1")
+    items = items.select("tid", "x.attr", "x.value", F.pmod(F.xxhash64("tid"), F.lit(lists)).alias("part")).filter("value is not null")
+    whole = Window.partitionBy("attr", "value")
+    sizes = items.groupBy("attr", "value", "part").agg(F.count("*").alias("k"))
+    sizes = sizes.select("attr", "value", "part", (F.sum("k").over(whole.orderBy("part")) - F.col("k")).alias("before"), F.sum("k").over(whole).alias("size")).filter("size > 1")
+    own = items.withColumn("r", F.row_number().over(Window.partitionBy("attr", "value", "part").orderBy("tid")))
+    met = own.join(sizes, ["attr", "value", "part"])
+    return met.select("attr", "value", "tid", (F.col("before") + F.col("r")).cast("int").alias("pos"), F.col("size").cast("int").alias("size"))
 
 
 def selective(lists: DataFrame, n: int, most_share: float) -> DataFrame:
@@ -99,8 +110,8 @@ def walk_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: in
     the conventional walk that ignores predicates.
     """
     n = df.count()
-    want = max(1, math.ceil(ratio * n))
-    lists = lists if lists is not None else position_lists(df, attrs)
+    want = max(1, math.ceil(min(1.0, ratio) * n))
+    lists = lists if lists is not None else position_lists(df, attrs, n)
     if most_share < 1:
         lists = selective(lists, n, most_share)
     lists = lists.persist()
@@ -112,20 +123,19 @@ def walk_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: in
     while True:
         part = _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, length, stop, seed, choice, edges)
         visited = part if visited is None else visited.unionByName(part)
-        cut_, least = cut_at(visited, want)
-        if least >= want or first > 8 * walkers:
+        cut_, least = cut_at(visited, want, 1 + walkers // BUCKET_WALKS)
+        if least >= want or first + walkers >= n:  # every tuple has begun a walk, so the round holds all of them
             return cut_
         first += walkers
+        walkers *= 2
 
 
 def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, length, stop, seed, choice, edges) -> DataFrame:
     spark = df.sparkSession
     start = spark.range(rounds).select(F.col("id").cast("int").alias("round")).crossJoin(every)  # a hashed order of the tuples for each round
     mark = hex_share(F.lit(seed), F.lit("start"), F.col("round"), F.col("tid"))
-    lo, hi = first / n, (first + walkers) / n if first + walkers < n else 2.0
-    if first >= n:
-        mark, lo, hi = hex_share(F.lit(seed), F.lit(f"again{first}"), F.col("round"), F.col("tid")), 0.0, walkers / n
-    front = start.withColumn("m", mark).filter((F.col("m") >= lo) & (F.col("m") < hi)).select("round", (F.col("m") + first // max(1, n)).alias("walk"), F.lit(0).alias("step"), "tid")
+    lo, hi = first / max(1, n), (first + walkers) / n if first + walkers < n else 2.0
+    front = start.withColumn("m", mark).filter((F.col("m") >= lo) & (F.col("m") < hi)).select("round", F.col("m").alias("walk"), F.lit(0).alias("step"), "tid")
     front = cut(front)
     steps = [front]
     degree = lists.select("attr", "value", "tid", "pos", "size")
@@ -166,18 +176,23 @@ def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, lengt
     return out
 
 
-def cut_at(visited: DataFrame, want: int) -> tuple[DataFrame, int]:
+def cut_at(visited: DataFrame, want: int, buckets: int = 1) -> tuple[DataFrame, int]:
     """(round, tid) of the walks, in order, up to the one with which a round reaches ``want`` tuples; and the least size reached.
 
-    New tuples are counted by walk (not by visit), so the running sum is over walks of one round.
+    New tuples are counted by walk (not by visit). Walks with numbers in [0, 1) fall into ``buckets``; their sums tell in
+    which one a round reaches its size, and only that one's walks are summed up one by one.
     """
     once = visited.groupBy("round", "tid").agg(F.min(F.struct("walk", "step")).alias("at"))
     by_walk = once.groupBy("round", F.col("at.walk").alias("walk")).agg(F.count("*").alias("new"))
-    run = Window.partitionBy("round").orderBy("walk")
-    ends = by_walk.withColumn("before", F.sum("new").over(run) - F.col("new"))
-    last = ends.filter(F.col("before") < want).groupBy("round").agg(F.max("walk").alias("last"), F.max(F.col("before") + F.col("new")).alias("reached"))
-    last = cut(last)
-    kept = once.join(F.broadcast(last), "round").filter(F.col("at.walk") <= F.col("last")).select("round", "tid")  # a row a round
+    bucket = F.floor(F.col("walk") * buckets) if buckets > 1 else F.lit(0).cast("long")
+    by_walk = cut(by_walk.withColumn("bucket", bucket))
+    run = Window.partitionBy("round").orderBy("bucket")
+    sums = by_walk.groupBy("round", "bucket").agg(F.sum("new").alias("all")).withColumn("earlier", F.sum("all").over(run) - F.col("all"))
+    at = cut(sums.filter(F.col("earlier") < want).groupBy("round").agg(F.max(F.struct("bucket", "earlier")).alias("x")).select("round", "x.bucket", "x.earlier"))
+    inside = by_walk.join(F.broadcast(at), ["round", "bucket"])  # a row a round
+    ends = inside.withColumn("before", F.col("earlier") + F.sum("new").over(Window.partitionBy("round").orderBy("walk")) - F.col("new"))
+    last = cut(ends.filter(F.col("before") < want).groupBy("round").agg(F.max("walk").alias("last"), F.max(F.col("before") + F.col("new")).alias("reached")))
+    kept = once.join(F.broadcast(last), "round").filter(F.col("at.walk") <= F.col("last")).select("round", "tid")
     least = last.agg(F.min("reached")).first()[0] or 0
     return kept, int(least)
 
@@ -188,8 +203,8 @@ def bfs_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: int
     ``max_degree`` keeps that many hashed neighbours of a group, where groups are so large that a hop reaches all.
     """
     n = df.count()
-    want = max(1, math.ceil(ratio * n))
-    lists = (lists if lists is not None else position_lists(df, attrs)).persist()
+    want = max(1, math.ceil(min(1.0, ratio) * n))
+    lists = (lists if lists is not None else position_lists(df, attrs, n)).persist()
     pairs = pairs_a_batch
     while True:
         starts = df.select(F.col(TID).alias("tid")).crossJoin(df.sparkSession.range(rounds).select(F.col("id").cast("int").alias("round")))
