@@ -6,7 +6,7 @@ row of one aggregate is one vector of constants with its supports, whatever thei
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 from itertools import combinations
 
@@ -173,6 +173,61 @@ def recover_all(df: DataFrame, templates: Sequence[Template], sigma: int, delta:
     return met.join(F.broadcast(names), "k").select("template", "values", "head_value", "supp", "body_supp", "conf")
 
 
+@dataclass(frozen=True)
+class Pattern:
+    """Constants of a template that make a valid rule, with its counts."""
+
+    template: Template
+    values: tuple[str, ...]
+    head_value: str | None
+    supp: int
+    body_supp: int
+
+    @property
+    def fixed(self) -> frozenset[tuple[str, str]]:
+        return frozenset(zip(self.template.fixed, self.values))
+
+    def within(self, other: Pattern) -> bool:
+        """Whether the other rule has this one's head and all of its preconditions."""
+        return (self.template.head, self.head_value) == (other.template.head, other.head_value) and set(self.template.equal) <= set(other.template.equal) and self.fixed <= other.fixed
+
+
+def resume(df: DataFrame, templates: Sequence[Template], attrs: Sequence[str], sigma: int, delta: float, sigma_unary: int, least: Callable[[Template], float], max_len: int) -> list[Pattern]:
+    """Minimal constant rules that the templates lead to on all data.
+
+    All templates of a level are one job, in which one row is one vector of constants. Valid rows are rules and end their
+    branch; rows with enough support that are not valid yet let their template grow by one more attribute, equal or
+    constant, up to ``max_len`` preconditions. ``least`` bounds the support of a body, so constants are few.
+    """
+    found: list[Pattern] = []
+    seen, open_ = set(templates), sorted(templates, key=lambda t: str(t.rule()))
+    while open_:
+        by_name = {str(t.rule()): t for t in open_}
+        rows = recover_all(df, open_, sigma, 0.0, sigma_unary).collect()
+        grow, new = set(), []
+        for r in rows:
+            p = Pattern(by_name[r.template], tuple(r["values"]), r.head_value, int(r.supp), int(r.body_supp))
+            if p.body_supp < least(p.template) or any(f.within(p) for f in found):
+                continue
+            if p.supp >= delta * p.body_supp:
+                new.append(p)
+            else:
+                grow.add(p.template)
+        found += [p for p in new if not any(q is not p and q.within(p) and not p.within(q) for q in new)]
+        nxt = set()
+        for t in grow:
+            if len(t.equal) + len(t.fixed) < max_len:
+                for a in attrs:
+                    if a != t.head and a not in t.equal and a not in t.fixed:
+                        order = lambda xs: tuple(sorted(xs, key=list(attrs).index))
+                        nxt.add(Template(t.relation, t.equal, order([*t.fixed, a]), t.head, t.head_fixed))
+                        if not t.unary:
+                            nxt.add(Template(t.relation, order([*t.equal, a]), t.fixed, t.head, t.head_fixed))
+        open_ = sorted(nxt - seen, key=lambda t: str(t.rule()))
+        seen |= nxt
+    return found
+
+
 def less_redundant(rows: DataFrame) -> DataFrame:
     """Constant rows without those whose head holds for fewer of their constants already (same template family)."""
     a, b = rows.alias("a"), rows.alias("b")

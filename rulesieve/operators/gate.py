@@ -3,7 +3,8 @@
 Labels come from deep Q-learning: states are body bits, an action adds a predicate that is not in the body, the reward
 is the gain in confidence (a fixed loss if the support threshold is missed or the body is too long). Following the
 trained network labels (body, predicate, head) triples by whether the head's thresholds are reached, and a feed-forward
-classifier learned from the labels becomes the gate. Rewards come from evidence, all sequences of a step at once.
+classifier learned from the labels becomes the gate. Rewards come from evidence on the driver, or from jobs over distributed
+evidence or all data (``JobEnv``), all sequences of a step at once.
 """
 
 from __future__ import annotations
@@ -15,11 +16,13 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 
-from .lattice import Gate
+from .lattice import Gate, bits_of, evaluate_level
+from .support import set_squares
 
 HIDDEN, SEQUENCES, FINE_SEQUENCES = 200, 500, 50
 EPOCHS, BATCH, RATE = 300, 64, 1e-4
 DISCOUNT, STEPS, LOSS = 0.9, 5, -1.0
+MOST_PREDICATES = 62  # states are bits of a long
 
 
 class Net:
@@ -88,10 +91,16 @@ class RuleEnv:
         """(body support, support) of each (body, head) in one batch."""
         fresh = sorted({(b, h) for b, h in zip(bodies, heads)} - set(self.memory))
         self.asked += len(fresh)
+        if fresh:
+            self.memory |= self._ask(fresh)
+        return [self.memory[b, h] for b, h in zip(bodies, heads)]
+
+    def _ask(self, fresh: list[tuple[int, int]]) -> dict[tuple[int, int], tuple[float, float]]:
+        out = {}
         for b, h in fresh:
             hit = (self.masks & b) == b
-            self.memory[b, h] = (float(self.counts[hit].sum()), float(self.counts[hit & ((self.masks >> h & 1) == 1)].sum()))
-        return [self.memory[b, h] for b, h in zip(bodies, heads)]
+            out[b, h] = (float(self.counts[hit].sum()), float(self.counts[hit & ((self.masks >> h & 1) == 1)].sum()))
+        return out
 
     def conf(self, body: int, head: int) -> float:
         n, s = self.memory[body, head]
@@ -100,8 +109,7 @@ class RuleEnv:
     def step_batch(self, states: Sequence[int], actions: Sequence[int], heads: Sequence[int]) -> tuple[list[int], np.ndarray]:
         """Next states and rewards of many sequences."""
         nxt = [s | 1 << a for s, a in zip(states, actions)]
-        self.measure(states, heads)
-        got = self.measure(nxt, heads)
+        got = self.measure([*states, *nxt], [*heads, *heads])[len(states) :]
         out = []
         for s, t, h, (_, supp) in zip(states, nxt, heads, got):
             bad = supp < self.sigma or t.bit_count() > self.max_len
@@ -113,6 +121,41 @@ class RuleEnv:
         return s >= self.sigma and n > 0 and s >= self.delta * n
 
 
+@dataclass
+class JobEnv(RuleEnv):
+    """Rewards that executors count: what one step of all sequences asks for is one job, and only counts come back."""
+
+    count: Callable[[list[tuple[int, int]]], dict[tuple[int, int], tuple[float, float]]] | None = None
+    jobs: int = 0
+
+    def _ask(self, fresh: list[tuple[int, int]]) -> dict[tuple[int, int], tuple[float, float]]:
+        self.jobs += 1
+        got = self.count(fresh)
+        return {x: got.get(x, (0.0, 0.0)) for x in fresh}
+
+    @classmethod
+    def on_evidence(cls, evidence: DataFrame, rnd: int, m: int, sigma: float, delta: float, max_len: int = 5) -> JobEnv:
+        """Counts over distributed evidence (round, mask, n)."""
+
+        def count(fresh):
+            got = evaluate_level(evidence, [(rnd, h, b) for b, h in fresh], evidence.sparkSession)
+            return {(b, h): (float(n), float(s)) for (_, h, b), (n, s) in got.items()}
+
+        return cls(np.zeros(0, np.int64), np.zeros(0), m, sigma, delta, max_len, count=count)
+
+    @classmethod
+    def on_data(cls, df: DataFrame, attrs: Sequence[str], sigma: float, delta: float, max_len: int = 5) -> JobEnv:
+        """Counts over all tuples of a relation, by groups: no evidence is made."""
+
+        def count(fresh):
+            sets = sorted({x for b, h in fresh for x in (frozenset(attrs[i] for i in bits_of(b)), frozenset(attrs[i] for i in bits_of(b | 1 << h)))}, key=sorted)
+            got = {sets[r["set"]]: float(r.supp) for r in set_squares(df, sets).collect()}
+            names = lambda mask: frozenset(attrs[i] for i in bits_of(mask))
+            return {(b, h): (got.get(names(b), 0.0), got.get(names(b | 1 << h), 0.0)) for b, h in fresh}
+
+        return cls(np.zeros(0, np.int64), np.zeros(0), len(attrs), sigma, delta, max_len, count=count)
+
+
 def bits(states: Sequence[int], m: int) -> np.ndarray:
     return ((np.array(states, np.int64)[:, None] >> np.arange(m)) & 1).astype(float)
 
@@ -170,25 +213,26 @@ def label_sequences(env: RuleEnv, q: Net, heads: Sequence[int], sequences: int,
     """Follow the best values from a random first predicate; a growth is labelled 1 if its body reaches the thresholds
     or an extension of it along the sequence does, and 0 if its support is lost or nothing on the way reaches them."""
     rng = np.random.default_rng(seed)
+    hs = rng.choice(list(heads), sequences).tolist()
+    states, paths = [0] * sequences, [[] for _ in range(sequences)]
+    live = list(range(sequences))
+    for step in range(steps):
+        going = []
+        values = q(_inputs([states[i] for i in live], [hs[i] for i in live], env.m)) if live else []
+        for i, v in zip(live, values):
+            open_ = [p for p in range(env.m) if not states[i] >> p & 1 and p != hs[i]]
+            if open_:
+                act = int(rng.choice(open_)) if step == 0 else max(open_, key=lambda p, v=v: v[p])
+                paths[i].append((states[i], act))
+                states[i] |= 1 << act
+                going.append(i)
+        got = env.measure([states[i] for i in going], [hs[i] for i in going])  # all sequences of a step at once
+        live = [i for i, (_, supp) in zip(going, got) if supp >= env.sigma and not env.reached(states[i], hs[i])]
     out: dict[tuple[int, int, int], int] = {}
-    for _ in range(sequences):
-        h = int(rng.choice(list(heads)))
-        state, path = 0, []
-        for step in range(steps):
-            open_ = [p for p in range(env.m) if not state >> p & 1 and p != h]
-            if not open_:
-                break
-            a = int(rng.choice(open_)) if step == 0 else max(open_, key=lambda p, v=q(_inputs([state], [h], env.m))[0]: v[p])
-            path.append((state, a))
-            state |= 1 << a
-            if env.reached(state, h):
-                break
-            if env.measure([state], [h])[0][1] < env.sigma:
-                break
-        good = env.reached(state, h)
+    for state, h, path in zip(states, hs, paths):
+        good = int(env.reached(state, h))
         for s, a in path:
-            key = (s, a, h)
-            out[key] = max(out.get(key, 0), int(good))
+            out[s, a, h] = max(out.get((s, a, h), 0), good)
     return [(s, a, h, y) for (s, a, h), y in sorted(out.items())]
 
 

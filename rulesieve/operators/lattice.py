@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 
 from .support import BIG
 
+#: Rows of evidence (distinct masks) that every task may hold.
+SHARED_EVIDENCE = 200_000
 #: (round, head bit, body mask) -> candidate growths that may be tried, given as bits.
 Gate = Callable[[int, int, Sequence[int]], Sequence[int]]
 
@@ -46,6 +48,8 @@ class Counters:
     pruned_by_support: int = 0
     pruned_by_minimality: int = 0
     pruned_by_gate: int = 0
+    pruned_by_bound: int = 0
+    reused: int = 0
     levels: int = 0
 
     def add(self, other: Counters) -> None:
@@ -137,20 +141,29 @@ def evaluate_level(evidence: DataFrame, candidates: list[tuple[int, int, int]],
     """(round, head, body) -> (body support, support) in one job.
 
     Candidates are few (a level of a pruned lattice) and are broadcast; evidence stays where it is and is summed
-    before the shuffle. ``parts`` spreads the units over that many tasks by head and body.
+    before the shuffle. With ``parts`` (and evidence small enough to go to every task) the units themselves are dealt to
+    that many tasks, evenly by head, and idle ones take over half of a busy one's units.
     """
-    cand = spark.createDataFrame(candidates, "round int, head int, body long")
-    if parts:
-        cand = cand.repartition(parts, "head", "body")
     e = evidence.alias("e")
-    met = e.join(F.broadcast(cand).alias("c"), (F.col("e.round") == F.col("c.round")) & (F.col("e.mask").bitwiseAND(F.col("c.body")) == F.col("c.body")))
+    if parts and evidence.limit(SHARED_EVIDENCE + 1).count() <= SHARED_EVIDENCE:
+        dealt = balance_units([[(u, 1.0) for u in own] for own in assign_units(candidates, parts)])
+        units = [(w, *u) for w, own in enumerate(dealt) for u, _ in own]
+        cand = spark.createDataFrame(units, "worker int, round int, head int, body long").repartitionByRange(parts, "worker")
+        sides = cand.alias("c"), F.broadcast(e)
+    else:
+        sides = e, F.broadcast(spark.createDataFrame(candidates, "round int, head int, body long")).alias("c")
+    met = sides[0].join(sides[1], (F.col("e.round") == F.col("c.round")) & (F.col("e.mask").bitwiseAND(F.col("c.body")) == F.col("c.body")))
     holds = F.shiftright(F.col("e.mask"), 0).bitwiseAND(F.expr("shiftleft(cast(1 as bigint), c.head)")) != 0
     sums = met.groupBy("c.round", "c.head", "c.body").agg(F.sum("e.n").cast(BIG).alias("body_supp"), F.coalesce(F.sum(F.when(holds, F.col("e.n"))), F.lit(0)).cast(BIG).alias("supp"))
     return {(r["round"], r["head"], r["body"]): (int(r.body_supp), int(r.supp)) for r in sums.collect()}
 
 
-def mine_supersteps(evidence: DataFrame, rounds: Sequence[int], heads: Sequence[int], space: Sequence[int], sigma: dict[int, int] | int, delta: float, max_len: int = 3, gate: Gate | None = None, work: Counters | None = None, parts: int | None = None, conf_floor: float | None = None) -> list[Mined]:
-    """Minimal rules of every round; rounds and heads share each level's job, and the driver sees counts of candidates only."""
+def mine_supersteps(evidence: DataFrame, rounds: Sequence[int], heads: Sequence[int], space: Sequence[int], sigma: dict[int, int] | int, delta: float, max_len: int = 3, gate: Gate | None = None, work: Counters | None = None, parts: int | None = None, conf_floor: float | None = None, known: dict[tuple[int, int, int], tuple[float, float]] | None = None) -> list[Mined]:
+    """Minimal rules of every round; rounds and heads share each level's job, and the driver sees counts of candidates only.
+
+    ``known``: (round, head, body) -> (body support, support) that were counted before, as in the gate's training.
+    """
+    known = known or {}
     work = work if work is not None else Counters()
     spark = evidence.sparkSession
     fronts: dict[tuple[int, int], Frontier] = {}
@@ -168,7 +181,9 @@ def mine_supersteps(evidence: DataFrame, rounds: Sequence[int], heads: Sequence[
         if not cands:
             break
         work.levels = max(work.levels, level)
-        counts = evaluate_level(evidence, cands, spark, parts)
+        fresh = [c for c in cands if c not in known]
+        work.reused += len(cands) - len(fresh)
+        counts = {c: known[c] for c in cands if c in known} | (evaluate_level(evidence, fresh, spark, parts) if fresh else {})
         for (r, h), f in fronts.items():
             own = {b: counts.get((r, h, b), (0, 0)) for b in f.open}
             found, keep = _harvest(f, r, h, level, own, sigma[r] if isinstance(sigma, dict) else sigma, delta, work, conf_floor)
@@ -216,7 +231,7 @@ def assign_units(units: Sequence[tuple[int, int, int]], workers: int) -> list[li
     return out
 
 
-def balance_units(loads: list[list[tuple[int, float]]]) -> list[list[tuple[int, float]]]:
+def balance_units(loads: list[list[tuple[object, float]]]) -> list[list[tuple[object, float]]]:
     """Move half of the busiest worker's units to an idle one while any worker is idle and another has more than one."""
     loads = [list(x) for x in loads]
     while True:

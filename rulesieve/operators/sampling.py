@@ -46,7 +46,11 @@ def exact_sample(df: DataFrame, relation: str, size: int, seed: int = 1) -> Data
 
 
 def stratified_sample(df: DataFrame, column: str, fractions: dict, seed: int = 1) -> DataFrame:
-    return df.sampleBy(column, fractions, seed)
+    """Of each stratum its fraction, by hash of the tuple id; strata without a fraction are left out."""
+    least = F.lit(0.0)
+    for value, share in fractions.items():
+        least = F.when(F.col(column) == F.lit(value), F.lit(float(share))).otherwise(least)
+    return df.filter(hex_share(F.lit(seed), F.lit("stratum"), F.col(TID)) < least)
 
 
 def focused_pairs(df: DataFrame, attr: str, ratio: float, seed: int = 1) -> DataFrame:
@@ -148,26 +152,7 @@ def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, lengt
             front = cut(nxt.drop("tid").join(order, "want").select("round", "walk", F.lit(step).alias("step"), "tid"))
             steps.append(front)
             continue
-        options = going.join(degree, "tid").select("round", "walk", "tid", "attr", "value", "pos", F.col("size") - 1).withColumnRenamed("(size - 1)", "deg")
-        if store is not None:
-            linked = store.select(F.col("ltid").alias("tid"), F.lit("~model").alias("attr"), F.col("rtid").cast("string").alias("value"), F.lit(0).alias("pos"), F.lit(1).alias("deg"))
-            options = options.unionByName(going.join(linked, "tid").select("round", "walk", "tid", "attr", "value", "pos", "deg"))
-        walker = Window.partitionBy("round", "walk").orderBy("attr", "value")
-        spread = options.withColumn("upto", F.sum("deg").over(walker)).withColumn("all", F.sum("deg").over(Window.partitionBy("round", "walk")))
-        pick = F.floor(hex_share(*key) * F.col("all"))
-        chosen = spread.withColumn("pick", pick).filter((F.col("pick") < F.col("upto")) & (F.col("pick") >= F.col("upto") - F.col("deg")))
-        inner = (F.col("pick") - (F.col("upto") - F.col("deg")) + 1).cast("int")
-        chosen = chosen.withColumn("want", F.when(inner >= F.col("pos"), inner + 1).otherwise(inner).cast("int"))
-        moved = chosen.filter("attr <> '~model'").select("round", "walk", F.col("tid").alias("from"), "attr", "value", F.col("want").alias("pos")).join(degree.select("attr", "value", "pos", F.col("tid").alias("to")), ["attr", "value", "pos"]).select("round", "walk", "from", F.col("to").alias("tid"))
-        if store is not None:
-            by_model = chosen.filter("attr = '~model'").select("round", "walk", F.col("tid").alias("from"), F.col("value").alias("text"))
-            ids = store.select(F.col("rtid").cast("string").alias("text"), F.col("rtid").alias("tid")).distinct()
-            moved = moved.unionByName(by_model.join(ids, "text").select("round", "walk", "from", "tid"))
-        if choice == "uniform":
-            a, b = degree.select(F.col("tid").alias("from"), "attr", "value"), degree.select("tid", "attr", "value")
-            shared = moved.join(a, "from").join(b, ["tid", "attr", "value"]).groupBy("round", "walk", "from", "tid").agg(F.count("*").alias("ways"))
-            stay = hex_share(*key, F.lit("accept")) * F.col("ways") >= 1
-            moved = shared.select("round", "walk", F.when(stay, F.col("from")).otherwise(F.col("tid")).alias("tid"))
+        moved = advance(going, degree, step, seed, store, choice)
         front = cut(moved.select("round", "walk", F.lit(step).alias("step"), "tid"))  # few rows; plans stay short
         steps.append(front)
     out = steps[0]
@@ -176,6 +161,48 @@ def _walk_batch(df, every, lists, store, attrs, rounds, first, walkers, n, lengt
     return out
 
 
+def advance(going: DataFrame, degree: DataFrame, step: int, seed: int = 42, store: DataFrame | None = None, choice: str = "edge") -> DataFrame:
+    """(round, walk, from, tid) of the walks (round, walk, tid) after one more step; those without a neighbour end."""
+    key = [F.lit(seed), F.col("round"), F.col("walk"), F.lit(step)]
+    options = going.join(degree, "tid").select("round", "walk", "tid", "attr", "value", "pos", F.col("size") - 1).withColumnRenamed("(size - 1)", "deg")
+    if store is not None:
+        linked = store.select(F.col("ltid").alias("tid"), F.lit("~model").alias("attr"), F.col("rtid").cast("string").alias("value"), F.lit(0).alias("pos"), F.lit(1).alias("deg"))
+        options = options.unionByName(going.join(linked, "tid").select("round", "walk", "tid", "attr", "value", "pos", "deg"))
+    walker = Window.partitionBy("round", "walk").orderBy("attr", "value")
+    spread = options.withColumn("upto", F.sum("deg").over(walker)).withColumn("all", F.sum("deg").over(Window.partitionBy("round", "walk")))
+    pick = F.floor(hex_share(*key) * F.col("all"))
+    chosen = spread.withColumn("pick", pick).filter((F.col("pick") < F.col("upto")) & (F.col("pick") >= F.col("upto") - F.col("deg")))
+    inner = (F.col("pick") - (F.col("upto") - F.col("deg")) + 1).cast("int")
+    chosen = chosen.withColumn("want", F.when(inner >= F.col("pos"), inner + 1).otherwise(inner).cast("int"))
+    moved = chosen.filter("attr <> '~model'").select("round", "walk", F.col("tid").alias("from"), "attr", "value", F.col("want").alias("pos")).join(degree.select("attr", "value", "pos", F.col("tid").alias("to")), ["attr", "value", "pos"]).select("round", "walk", "from", F.col("to").alias("tid"))
+    if store is not None:
+        by_model = chosen.filter("attr = '~model'").select("round", "walk", F.col("tid").alias("from"), F.col("value").alias("text"))
+        ids = store.select(F.col("rtid").cast("string").alias("text"), F.col("rtid").alias("tid")).distinct()
+        moved = moved.unionByName(by_model.join(ids, "text").select("round", "walk", "from", "tid"))
+    if choice == "uniform":
+        a, b = degree.select(F.col("tid").alias("from"), "attr", "value"), degree.select("tid", "attr", "value")
+        shared = moved.join(a, "from").join(b, ["tid", "attr", "value"]).groupBy("round", "walk", "from", "tid").agg(F.count("*").alias("ways"))
+        stay = hex_share(*key, F.lit("accept")) * F.col("ways") >= 1
+        moved = shared.select("round", "walk", F.when(stay, F.col("from")).otherwise(F.col("tid")).alias("tid"))
+    return moved
+
+
+def neighbourhood(start: DataFrame, lists: DataFrame, hops: int, max_degree: int | None = None, seed: int = 42) -> DataFrame:
+    """(round, walk, step, tid): the start tuples (round, walk, tid) and all within ``hops`` hops, with the first hop that
+    reaches them."""
+    front = cut(start.select("round", "walk", F.lit(0).alias("step"), "tid"))
+    seen = front
+    for hop in range(1, hops + 1):
+        at = front.join(lists, "tid").select("round", "walk", "attr", "value").distinct()
+        near = at.join(lists, ["attr", "value"])
+        if max_degree:
+            near = near.filter(F.pmod(F.xxhash64("tid", F.lit(seed)), F.col("size")) < max_degree)
+        front = near.select("round", "walk", F.lit(hop).alias("step"), "tid").distinct().join(seen.select("round", "walk", "tid"), ["round", "walk", "tid"], "left_anti")
+        front = cut(front.select("round", "walk", "step", "tid"))
+        seen = seen.unionByName(front)
+    return seen
+
+
 def cut_at(visited: DataFrame, want: int, buckets: int = 1) -> tuple[DataFrame, int]:
     """(round, tid) of the walks, in order, up to the one with which a round reaches ``want`` tuples; and the least size reached.
 
@@ -210,16 +237,8 @@ def bfs_sample(df: DataFrame, attrs: Sequence[str], ratio: float, *, length: int
         starts = df.select(F.col(TID).alias("tid")).crossJoin(df.sparkSession.range(rounds).select(F.col("id").cast("int").alias("round")))
         ranked = starts.withColumn("m", hex_share(F.lit(seed), F.lit("pair"), F.col("round"), F.col("tid")))
         chosen = ranked.filter(F.col("m") < min(1.0, 4 * pairs / n + 1e-9)).withColumn("rank", F.row_number().over(Window.partitionBy("round").orderBy("m", "tid")) - 1).filter(F.col("rank") < 2 * pairs)
-        front = cut(chosen.select("round", F.floor(F.col("rank") / 2).cast("double").alias("walk"), F.lit(0).alias("step"), "tid"))
-        seen = front
-        for hop in range(1, length):
-            at = front.join(lists, "tid").select("round", "walk", "attr", "value").distinct()
-            near = at.join(lists, ["attr", "value"])
-            if max_degree:
-                near = near.filter(F.pmod(F.xxhash64("tid", F.lit(seed)), F.col("size")) < max_degree)
-            front = near.select("round", "walk", F.lit(hop).alias("step"), "tid").distinct().join(seen.select("round", "walk", "tid"), ["round", "walk", "tid"], "left_anti")
-            front = cut(front.select("round", "walk", "step", "tid"))
-            seen = seen.unionByName(front)
+        start = chosen.select("round", F.floor(F.col("rank") / 2).cast("double").alias("walk"), "tid")
+        seen = neighbourhood(start, lists, length - 1, max_degree, seed)
         kept, least = cut_at(seen, want)
         if least >= want or 2 * pairs >= n:
             return kept
