@@ -156,7 +156,7 @@ def connected_components(edges: DataFrame, contracted: bool = False) -> DataFram
     a, b = edges.columns[:2]
     links = edges.select(F.greatest(F.col(a), F.col(b)).cast("long").alias("node"), F.least(F.col(a), F.col(b)).cast("long").alias("up")).filter("node <> up")
     schema = "node long, up long"
-    ptr = cut((links if contracted else links.mapInArrow(_contract, schema)).repartition("node").mapInArrow(_contract, schema))
+    ptr = cut((links if contracted else links.mapInArrow(_contract, schema)).distinct().repartition("node").mapInArrow(_contract, schema))
     while True:
         if ptr.groupBy("node").agg(F.min("up").alias("lo"), F.max("up").alias("hi")).filter("lo <> hi").isEmpty():
             break
