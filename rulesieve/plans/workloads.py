@@ -24,6 +24,7 @@ from ..operators import support as U
 from ..sources.catalog import TID, catalog, read
 from ..streaming import events as V
 from . import discover as D
+from .brute_sql import MATCHES, measure_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -169,13 +170,19 @@ THREE = "order_wide(t0) & order_wide(t1) & order_wide(t2) & t0.o_custkey = t1.o_
 FOUR = "order_wide(a) & order_wide(b) & customer(c) & customer(d) & a.o_custkey = c.c_custkey & b.o_custkey = d.c_custkey & c.c_nationkey = d.c_nationkey -> a.r_name = b.r_name"
 
 
-@query(f"WITH w AS ({ORDER_WIDE}) SELECT '{THREE}' AS rule, {_pairs('w', ['c_nationkey'])} AS supp, {_pairs('w', ['c_nationkey'])} AS body_supp, 1.0::DOUBLE AS conf")
+def _brute(text: str, ctes: str, sigs: dict[str, str]) -> str:
+    """SQL of a rule's counts over all valuations."""
+    r = parse_rule(text)
+    return f"WITH w AS ({ORDER_WIDE}), {ctes} SELECT '{text}' AS rule, supp::BIGINT AS supp, body_supp::BIGINT AS body_supp, round(supp / body_supp, 6) AS conf FROM ({measure_sql(r.relation, sigs, r.body, r.head)})"
+
+
+@query(_brute(THREE, "s AS (SELECT o_custkey, c_nationkey, r_name, count(*) AS n FROM w GROUP BY ALL)", {"order_wide": "s"}))
 def support_three_vars(spark, sf):
     """Distinct head pairs of a rule with a third variable."""
     return _measure(spark, sf, [THREE], "order_wide")
 
 
-@query(f"WITH w AS ({ORDER_WIDE}) SELECT '{FOUR}' AS rule, {_pairs('w', ['c_nationkey'])} AS supp, {_pairs('w', ['c_nationkey'])} AS body_supp, 1.0::DOUBLE AS conf")
+@query(_brute(FOUR, "s AS (SELECT o_custkey, r_name, count(*) AS n FROM w GROUP BY ALL), k AS (SELECT c_custkey, c_nationkey, 1 AS n FROM customer)", {"order_wide": "s", "customer": "k"}))
 def support_four_vars(spark, sf):
     """Distinct head pairs of a rule over two relations and four variables."""
     return _measure(spark, sf, [FOUR], "order_wide", "customer")
@@ -189,10 +196,7 @@ def support_model_edit_distance(spark, sf):
     return longs(U.SupportPlanner(cat, {"edit@1": store}).count(rule, rule.body))
 
 
-_JACCARD = "WITH w AS (SELECT doc_id, lang, substr(text, 1, 20) AS k, list_distinct(string_split(lower(text), ' ')) AS tok FROM documents), m AS (SELECT a.doc_id AS x, b.doc_id AS y, a.lang AS la, b.lang AS lb, len(list_intersect(a.tok, b.tok)) / (len(a.tok) + len(b.tok) - len(list_intersect(a.tok, b.tok))) AS score FROM w a JOIN w b ON a.k = b.k AND a.doc_id <> b.doc_id)"
-
-
-@query(f"{_JACCARD} SELECT count(*) AS body_supp, count(*) FILTER (la = lb) AS supp FROM m WHERE score >= 0.5")
+@query(f"WITH {MATCHES} SELECT count(*) AS body_supp, count(*) FILTER (a.lang = b.lang) AS supp FROM scored JOIN documents a ON a.doc_id = x JOIN documents b ON b.doc_id = y WHERE score >= 0.5")
 def support_model_jaccard(spark, sf):
     """Similar texts have the same language."""
     cat = catalog(spark, sf, "documents")
@@ -213,12 +217,12 @@ CONF_ATTRS = ["o_custkey", "c_nationkey", "c_mktsegment", "r_name"]
 CONF_RULES = [([a], h) for a in CONF_ATTRS for h in CONF_ATTRS if a != h]
 
 
-def _conf_sql(rel: str, rules: list[tuple[list[str], str]]) -> str:
+def conf_sql(rel: str, rules: list[tuple[list[str], str]]) -> str:
     one = "SELECT '{b}' AS body, '{h}' AS head, {n} AS body_supp, {s} AS supp"
     return " UNION ALL ".join(one.format(b=" & ".join(b), h=h, n=_pairs(rel, b), s=_pairs(rel, [*b, h])) for b, h in rules)
 
 
-@query(f"WITH w AS ({ORDER_WIDE}), c AS ({_conf_sql('w', CONF_RULES)}) SELECT *, round(supp / nullif(body_supp, 0), 6) AS conf FROM c")
+@query(f"WITH w AS ({ORDER_WIDE}), c AS ({conf_sql('w', CONF_RULES)}) SELECT *, round(supp / nullif(body_supp, 0), 6) AS conf FROM c")
 def confidence_pairs(spark, sf):
     return longs(U.confidences(catalog(spark, sf, "order_wide")["order_wide"], CONF_RULES))
 
@@ -249,9 +253,9 @@ def parallel_cover(spark, sf):
 # -------------------------------------------------------------------------------------- mining
 
 
-def _lattice_sql(src: str, attrs: list[str], heads: list[str], ratio: float, delta: float) -> str:
+def lattice_sql(src: str, attrs: list[str], heads: list[str], ratio: float, delta: float) -> str:
     rules = [(list(b), h) for h in heads for k in (1, 2) for b in combinations([a for a in attrs if a != h], k)]
-    return f"""WITH w AS ({src}), c AS ({_conf_sql('w', rules)}), n AS (SELECT greatest(1, ceil({ratio} * count(*) * count(*))) AS sigma FROM w),
+    return f"""WITH w AS ({src}), c AS ({conf_sql('w', rules)}), n AS (SELECT greatest(1, ceil({ratio} * count(*) * count(*))) AS sigma FROM w),
 v AS (SELECT c.* FROM c, n WHERE supp >= sigma AND supp >= {delta} * body_supp)
 SELECT body, head, supp, body_supp FROM v WHERE NOT EXISTS (SELECT 1 FROM v x WHERE x.head = v.head AND x.body <> v.body AND len(list_intersect(string_split(x.body, ' & '), string_split(v.body, ' & '))) = len(string_split(x.body, ' & ')))"""
 
@@ -267,24 +271,24 @@ def _mine_all(spark, sf, name: str, attrs: list[str], heads: list[str], delta: f
     return L.mine_supersteps(masks, [0], [attrs.index(h) for h in heads], range(len(attrs)), U.threshold(1e-4, n, n), delta, 2, **kw)
 
 
-@query(_lattice_sql(ORDER_WIDE, ORDER_ATTRS, ORDER_HEADS, 1e-4, 0.9))
+@query(lattice_sql(ORDER_WIDE, ORDER_ATTRS, ORDER_HEADS, 1e-4, 0.9))
 def levelwise_rules_orders(spark, sf):
     """Superstep mining over the evidence of all tuples."""
     return _as_rows(spark, _mine_all(spark, sf, "order_wide", ORDER_ATTRS, ORDER_HEADS, 0.9), ORDER_ATTRS)
 
 
-@query(_lattice_sql(ORDER_NOISY, NOISY_ATTRS, ["rn"], 1e-4, 0.9))
+@query(lattice_sql(ORDER_NOISY, NOISY_ATTRS, ["rn"], 1e-4, 0.9))
 def levelwise_rules_noisy(spark, sf):
     """Rules that hold for nine pairs of ten under noise."""
     return _as_rows(spark, _mine_all(spark, sf, "order_noisy", NOISY_ATTRS, ["rn"], 0.9), NOISY_ATTRS)
 
 
-@query(_lattice_sql(DOCS, DOC_ATTRS, ["lang", "source"], 1e-4, 0.9))
+@query(lattice_sql(DOCS, DOC_ATTRS, ["lang", "source"], 1e-4, 0.9))
 def levelwise_rules_documents(spark, sf):
     return _as_rows(spark, _mine_all(spark, sf, "doc_attrs", DOC_ATTRS, ["lang", "source"], 0.9), DOC_ATTRS)
 
 
-@query(_lattice_sql(ORDER_WIDE, ORDER_ATTRS, ORDER_HEADS, 1e-4, 0.9))
+@query(lattice_sql(ORDER_WIDE, ORDER_ATTRS, ORDER_HEADS, 1e-4, 0.9))
 def levelwise_local(spark, sf):
     """The sequential miner over collected evidence."""
     df = catalog(spark, sf, "order_wide")["order_wide"].select(TID, *ORDER_ATTRS)
@@ -293,7 +297,7 @@ def levelwise_local(spark, sf):
     return _as_rows(spark, L.mine_local(rows, [ORDER_ATTRS.index(h) for h in ORDER_HEADS], range(len(ORDER_ATTRS)), U.threshold(1e-4, n, n), 0.9, 2), ORDER_ATTRS)
 
 
-@query(_lattice_sql(ORDER_WIDE, CONF_ATTRS, ["r_name"], 1e-4, 0.9))
+@query(lattice_sql(ORDER_WIDE, CONF_ATTRS, ["r_name"], 1e-4, 0.9))
 def levelwise_by_groups(spark, sf):
     """Mining by group counts alone, for relations too large for evidence."""
     df = catalog(spark, sf, "order_wide")["order_wide"]
@@ -322,7 +326,7 @@ def dc_minimal(spark, sf):
     return _rows(spark, [(c,) for c in B.mine_dc_evidence(catalog(spark, sf, "doc_attrs")["doc_attrs"], DOC_ATTRS, most_rows=50_000)], "constraint_mask long")
 
 
-@query(_lattice_sql(DOCS, DOC_ATTRS, ["lang"], 1e-4, 0.9))
+@query(lattice_sql(DOCS, DOC_ATTRS, ["lang"], 1e-4, 0.9))
 def evidence_rule_miner(spark, sf):
     """Baseline: rules from the evidence of all pairs."""
     df = catalog(spark, sf, "doc_attrs")["doc_attrs"]
@@ -344,7 +348,7 @@ def restrict_tuples(spark, sf):
     return D.restrict(catalog(spark, sf, "doc_attrs")["doc_attrs"], ["text_hash", "pre", "n_chars"]).select(F.col(TID).alias("tid"))
 
 
-@query(f"WITH w AS ({ORDER_NOISY}), r AS ({_conf_sql('w', [(['o_custkey'], 'rn'), (['c_nationkey'], 'rn'), (['o_orderstatus'], 'rn'), (['c_nationkey', 'o_orderpriority'], 'rn'), (['c_mktsegment'], 'rn')])}) SELECT body, head, body_supp, supp FROM r")
+@query(f"WITH w AS ({ORDER_NOISY}), r AS ({conf_sql('w', [(['o_custkey'], 'rn'), (['c_nationkey'], 'rn'), (['o_orderstatus'], 'rn'), (['c_nationkey', 'o_orderpriority'], 'rn'), (['c_mktsegment'], 'rn')])}) SELECT body, head, body_supp, supp FROM r")
 def validate_rules(spark, sf):
     """Rules of a sample counted on all data, one job."""
     df = catalog(spark, sf, "order_noisy")["order_noisy"]
@@ -424,20 +428,32 @@ def power_law_histogram(spark, sf):
     return lists.groupBy((F.col("size") - 1).cast("long").alias("contrib")).agg(F.count("*").alias("tuples"))
 
 
-@query()
+@query("WITH g AS (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey), t AS (SELECT n - 1 AS c, sum(n) AS k FROM g WHERE n > 1 GROUP BY n - 1), f AS (SELECT -regr_slope(ln(k), ln(c)) AS e, min(c) AS lo, max(c) AS hi FROM t) SELECT round(e, 6) AS exponent, lo AS least, hi AS most, round(pow(hi / lo, -e), 6) AS beta FROM f")
 def power_law_fit(spark, sf):
     rows = [(r.contrib, r.tuples) for r in power_law_histogram(spark, sf).collect()]
-    return _rows(spark, [S.estimate_power_law(rows)], "exponent double, least long, most long, beta double")
+    e, lo, hi, beta = S.estimate_power_law(rows)
+    return _rows(spark, [(round(e, 6), lo, hi, round(beta, 6))], "exponent double, least long, most long, beta double")
 
 
-@query()
+#: A number in [0, 1) from the first 13 hex digits of an md5, digit by digit.
+def share_sql(text: str) -> str:
+    return "(" + " + ".join(f"(instr('0123456789abcdef', substr(md5({text}), {i + 1}, 1)) - 1)::DOUBLE * {16 ** (12 - i)}" for i in range(13)) + f") / {16**13}.0"
+
+
+def lists_sql(source: str, attrs: list[str], tid: str) -> str:
+    """Position lists: tuples of a value numbered by their ids."""
+    one = "SELECT '{a}' AS attr, {a}::VARCHAR AS value, {t} AS tid, row_number() OVER (PARTITION BY {a} ORDER BY {t}) AS pos, count(*) OVER (PARTITION BY {a}) AS size FROM {s} WHERE {a} IS NOT NULL"
+    return "SELECT * FROM (" + " UNION ALL ".join(one.format(a=a, t=tid, s=source) for a in attrs) + ") WHERE size > 1"
+
+
+@query(f"WITH w AS ({DOCS}), l AS ({lists_sql('w', ['w1'], 'doc_id')}), d AS (SELECT *, unnest(range(1, ceil(size * 0.1)::BIGINT + 1)) AS draw FROM l), p AS (SELECT *, floor({share_sql("'1|' || tid || '|' || draw")} * size)::BIGINT + 1 AS want FROM d) SELECT DISTINCT p.tid AS ltid, l.tid AS rtid FROM p JOIN l ON l.value = p.value AND l.pos = p.want WHERE p.tid <> l.tid")
 def focused_pair_sample(spark, sf):
     return S.focused_pairs(catalog(spark, sf, "doc_attrs")["doc_attrs"], "w1", 0.1)
 
 
-@query()
+@query(f"SELECT doc_id, lang FROM documents WHERE {share_sql("'1|stratum|' || doc_id")} < CASE lang WHEN 'en' THEN 0.1 WHEN 'fr' THEN 0.2 WHEN 'de' THEN 0.2 WHEN 'es' THEN 0.3 ELSE 0 END")
 def stratified_sample(spark, sf):
-    return S.stratified_sample(read(spark, sf, "documents").select("doc_id", "lang"), "lang", {"en": 0.1, "fr": 0.2, "de": 0.2, "es": 0.3})
+    return S.stratified_sample(catalog(spark, sf, "documents")["documents"].select(TID, "doc_id", "lang"), "lang", {"en": 0.1, "fr": 0.2, "de": 0.2, "es": 0.3}).select("doc_id", "lang")
 
 
 @query()
@@ -452,7 +468,7 @@ def progressive_sample(spark, sf):
     return _rows(spark, [(ratio, b, h) for b, h in rules], "ratio double, body string, head string")
 
 
-@query()
+@query("WITH n AS (SELECT count(*) AS n FROM orders), s AS (SELECT 'chernoff' AS method, ln(2 * 20 / 0.05) / (2 * 0.02 * 0.02) AS need UNION ALL SELECT 'chebyshev', 20 * 0.25 / (0.05 * 0.02 * 0.02) UNION ALL SELECT 'clt', pow(3.0233414397391, 2) * 0.25 / (0.02 * 0.02)) SELECT method, least(n, ceil(need))::BIGINT AS size FROM s, n")
 def uniform_sample_sizes(spark, sf):
     """Sizes for a given error by three bounds."""
     n = read(spark, sf, "orders").count()
@@ -467,7 +483,18 @@ def free_itemsets(spark, sf):
     return C.free_itemsets(catalog(spark, sf, "chat_turns")["chat_turns"], ["turn", "role"])
 
 
-@query()
+def _templates_sql() -> str:
+    out = []
+    for a in ORDER_ATTRS[1:]:
+        if a == "r_name":
+            continue
+        out.append((C.Template("order_wide", (), (a,), "r_name", True), f"(SELECT count(*) FROM w WHERE {a} IS NOT NULL AND r_name IS NOT NULL) > 0"))
+        out += [(C.Template("order_wide", (e,), (a,), "r_name"), f"EXISTS (SELECT 1 FROM w GROUP BY {a}, {e}, r_name HAVING count(*) > 1)") for e in ORDER_ATTRS[1:] if e not in (a, "r_name")]
+    rows = " UNION ALL ".join(f"SELECT '{t.rule()}' AS template WHERE {c}" for t, c in out)
+    return f"WITH w AS (SELECT * FROM ({ORDER_WIDE}) WHERE substr(md5('1|order_wide|' || o_orderkey), 1, 8) < '19999999') {rows}"
+
+
+@query(_templates_sql())
 def template_patterns(spark, sf):
     """Templates that have a valuation on a sample."""
     df = S.uniform_sample(catalog(spark, sf, "order_wide")["order_wide"], "order_wide", 0.1)
@@ -599,14 +626,20 @@ def cost_by_delta(spark, sf):
     return _report(spark, sf, [(f"delta={d}", replace(BASE, delta=d)) for d in (0.8, 0.9, 0.95)], "doc_attrs", DOC_ATTRS, ["lang"], truth=False)
 
 
-@query()
+@query(
+    "WITH n AS (SELECT greatest(1, ceil(1e-4::DOUBLE * count(*) * count(*))) AS sigma FROM orders), b(beta) AS (VALUES (0.6::DOUBLE), (0.7), (0.8), (0.9), (0.95)), "
+    "x AS (SELECT beta, sigma * 0.01::DOUBLE AS area, sigma * 0.01::DOUBLE * pow(beta, 5) AS mean FROM b, n), l AS (SELECT *, ceil(round(mean + 1, 9)) AS low FROM x), "
+    "s AS (SELECT *, exp(-pow(beta, -4) * (low - mean) * (low - mean) / (3 * area)) AS success FROM l), "
+    "k AS (SELECT *, CASE WHEN success >= 1 THEN 1 WHEN success > 0 THEN ceil(round(ln(0.1) / ln(1 - success), 9)) ELSE 9 END AS k FROM s) "
+    "SELECT beta, least(greatest(k, 1), 8)::INT AS k, low::BIGINT AS sigma_s, round(0.9 * 0.975 / 1.025, 9) AS delta_s, k > 8 AS capped FROM k"
+)
 def rounds_by_beta(spark, sf):
     """Planned rounds and thresholds as the recall target moves."""
     n = read(spark, sf, "orders").count()
     rows = []
     for beta in (0.6, 0.7, 0.8, 0.9, 0.95):
         p = S.plan_rounds(0.1, beta, U.threshold(1e-4, n, n))
-        rows.append((beta, p.k, p.sigma, p.delta, p.capped))
+        rows.append((beta, p.k, p.sigma, round(p.delta, 9), p.capped))
     return _rows(spark, rows, "beta double, k int, sigma_s long, delta_s double, capped boolean")
 
 
@@ -661,7 +694,7 @@ def gate_costs(spark, sf):
     return _rows(spark, rows, "sequences int, labels int, label_seconds double, train_seconds double")
 
 
-@query("WITH w AS (SELECT doc_id, lang, md5(text) AS h, n_chars // 100 AS c, substr(text, 1, 20) AS k, list_distinct(string_split(lower(text), ' ')) AS tok FROM documents), m AS (SELECT a.h AS ha, b.h AS hb, len(list_intersect(a.tok, b.tok)) / (len(a.tok) + len(b.tok) - len(list_intersect(a.tok, b.tok))) AS score FROM w a JOIN w b ON a.k = b.k AND a.doc_id <> b.doc_id AND a.lang = b.lang AND a.c = b.c) SELECT count(*) AS body_supp, count(*) FILTER (ha = hb) AS supp FROM m WHERE score >= 0.8")
+@query(f"WITH {MATCHES} SELECT count(*) AS body_supp, count(*) FILTER (md5(a.text) = md5(b.text)) AS supp FROM scored JOIN documents a ON a.doc_id = x JOIN documents b ON b.doc_id = y WHERE score >= 0.8 AND a.lang = b.lang AND a.n_chars // 100 = b.n_chars // 100")
 def entity_rule(spark, sf):
     """Similar text, same language and similar length give the same document."""
     d = read(spark, sf, "documents").select("doc_id", "text", "lang", F.md5("text").alias("text_hash"), F.expr("n_chars div 100").alias("hundreds"))
@@ -673,7 +706,7 @@ def entity_rule(spark, sf):
     return longs(U.SupportPlanner(cat, {"jaccard@0.8": store}).measure(rule).select("body_supp", "supp"))
 
 
-@query(f"{_JACCARD}, w2 AS (SELECT doc_id, substr(text, 1, 40) AS pre, n_chars FROM documents), b AS (SELECT a.doc_id AS x, b.doc_id AS y FROM w2 a JOIN w2 b ON a.pre = b.pre AND a.n_chars = b.n_chars AND a.doc_id <> b.doc_id) SELECT count(*) AS body_supp, count(*) FILTER (EXISTS (SELECT 1 FROM m WHERE m.x = b.x AND m.y = b.y AND score >= 0.5)) AS supp FROM b")
+@query(f"WITH {MATCHES} SELECT count(*) AS body_supp, count(*) FILTER (score >= 0.5) AS supp FROM documents a JOIN documents b ON substr(a.text, 1, 40) = substr(b.text, 1, 40) AND a.n_chars = b.n_chars AND a.doc_id <> b.doc_id LEFT JOIN scored ON x = a.doc_id AND y = b.doc_id")
 def explain_model(spark, sf):
     """A rule whose head is a model: equal beginnings and lengths explain why the matcher says yes."""
     d = read(spark, sf, "documents")
@@ -718,7 +751,7 @@ def resolve_entities(spark, sf):
     return A.resolve_entities(catalog(spark, sf, "doc_attrs")["doc_attrs"], [["text_hash"]])
 
 
-_RANK = f"WITH w AS ({ORDER_WIDE}), c AS ({_conf_sql('w', CONF_RULES)}), d AS (SELECT *, round(supp / nullif(body_supp, 0), 6) AS conf FROM c)"
+_RANK = f"WITH w AS ({ORDER_WIDE}), c AS ({conf_sql('w', CONF_RULES)}), d AS (SELECT *, round(supp / nullif(body_supp, 0), 6) AS conf FROM c)"
 
 
 @query(f"{_RANK} SELECT * FROM d QUALIFY row_number() OVER (PARTITION BY head ORDER BY conf DESC, supp DESC, body) <= 2")
@@ -734,7 +767,7 @@ def _two_samples(spark, sf) -> list[DataFrame]:
     return [U.confidences(x, rules).filter("conf >= 0.9").select("body", "head") for x in (df, S.uniform_sample(df, "order_noisy", 0.1, 1))]
 
 
-_TWO = f"WITH w AS ({ORDER_NOISY}), v AS (SELECT * FROM w WHERE substr(md5('1|order_noisy|' || o_orderkey), 1, 8) < '19999999'), " + ", ".join(f"{n} AS (SELECT body, head FROM ({_conf_sql(t, [([x], 'rn') for x in ('o_custkey', 'c_nationkey', 'c_mktsegment', 'o_orderstatus')])}) WHERE supp >= 0.9 * body_supp AND body_supp > 0)" for n, t in (("a", "w"), ("b", "v")))
+_TWO = f"WITH w AS ({ORDER_NOISY}), v AS (SELECT * FROM w WHERE substr(md5('1|order_noisy|' || o_orderkey), 1, 8) < '19999999'), " + ", ".join(f"{n} AS (SELECT body, head FROM ({conf_sql(t, [([x], 'rn') for x in ('o_custkey', 'c_nationkey', 'c_mktsegment', 'o_orderstatus')])}) WHERE supp >= 0.9 * body_supp AND body_supp > 0)" for n, t in (("a", "w"), ("b", "v")))
 
 
 @query(f"{_TWO} SELECT * FROM a EXCEPT SELECT * FROM b")
