@@ -2,19 +2,19 @@
 
 A text is written with word marks for blanks and falls into words (a run of marks and what follows) that no piece
 crosses. For a table of words, substrings of bounded length are exploded and joined with the piece table; the
-edges of a word are grouped, and a fold with Spark's ``aggregate`` keeps the best path to each position. That
-encodes the corpus' most frequent words, a dictionary of fixed size. Words beyond it are rare and many: joining
-them back would shuffle every occurrence of them, so workers run the same recurrence on them in place, each
-distinct one once.
+edges of a word are grouped, and a fold with Spark's ``aggregate`` keeps the path to each position. That encodes the
+corpus' most frequent words, a dictionary of fixed size. Words beyond it are rare and many: joining them back would
+shuffle every occurrence of them, so workers run the same recurrence on them in place, each distinct one once.
 
-The score of a segmentation is the sum of its pieces' scores as the model file has them; of equal scores the one
-with the longer last piece wins, position by position. A character that no piece covers falls back to the byte
-pieces of its UTF-8 form, at a score below all pieces. Decoding gives the text back exactly.
+The scores of a merge-order (BPE) model are ranks of merges, and its encoding of a word is the one path on which the
+merges would leave every two neighbouring pieces apart (``Merges.apart``). So a path's score counts the neighbours that
+would have been merged, the fold keeps the best one, of score zero, to each position, and the ids are the library's.
+A character that no piece covers falls back to the byte pieces of its UTF-8 form. Decoding gives the text back exactly.
 
 Defined cases: null and empty texts have no pieces and decode to the empty text; the word mark itself is taken for
 a blank, as the library does, so such texts decode with blanks (``round_trip`` tells); words beyond ``IN_PLACE``
-characters are always encoded in place, whole; equal words have equal pieces; rows with equal doc_id are each
-encoded; other columns are ignored; an empty table gives no rows.
+characters are always encoded in place, whole; equal words have equal pieces; a model whose scores are not ranks of
+merges is refused; rows with equal doc_id are each encoded; other columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -36,9 +36,8 @@ MARK = "▁"
 DICTIONARY, IN_PLACE = 100_000, 64
 #: Words that a worker remembers.
 REMEMBERED = 400_000
-#: How far below the worst piece a fallback to bytes scores.
-FALLBACK = 10.0
-LEAST = float("-inf")
+#: The id of a character without a piece, on a path.
+BARE = -1
 
 _RUN = re.compile(" +[^ ]*")
 
@@ -52,6 +51,63 @@ def read_model(path: str) -> list[tuple[int, str, float, str]]:
     return [(i, lib.id_to_piece(i), lib.get_score(i), kind(i)) for i in range(lib.get_piece_size())]
 
 
+class Merges:
+    """In which order a model merges: every piece with the two that it is merged from, and the rank of that merge.
+
+    Characters are merged with their neighbours by the best score, the leftmost of equal ones; a piece that its own
+    characters do not lead to can't come out of any text and is left out.
+    """
+
+    def __init__(self, model: list[tuple[int, str, float, str]]) -> None:
+        normal = [(i, p, s) for i, p, s, k in model if k == "normal"]
+        if any(s != int(s) for _, p, s in normal if len(p) > 1):
+            raise ValueError("the scores of this model are not ranks of merges")
+        order = {i: n for n, (i, _, _) in enumerate(sorted(normal, key=lambda x: (-x[2], x[0])))}
+        of = {p: (order[i], i) for i, p, _ in normal}
+        size = max((i for i, _, _, _ in model), default=-1) + 1
+        self.rank, self.left, self.right = [-1] * size, list(range(size)), list(range(size))
+        self.made: dict[tuple[int, int], int] = {}
+        self.known: dict[tuple[int, int], bool] = {}
+        self.reached: set[int] = set()
+        for i, p, _ in normal:
+            parts, last = list(p), None
+            while len(parts) > 1:
+                ways = [(of[x][0], n) for n, x in enumerate(map("".join, zip(parts, parts[1:]))) if x in of]
+                if not ways:
+                    break
+                n = min(ways)[1]
+                last = parts[n], parts[n + 1]
+                parts[n : n + 2] = ["".join(last)]
+            if len(parts) > 1 or last and not all(x in of for x in last):
+                continue
+            self.reached.add(i)
+            if last:
+                self.left[i], self.right[i], self.rank[i] = of[last[0]][1], of[last[1]][1], order[i]
+                self.made[self.left[i], self.right[i]] = order[i]
+
+    def apart(self, a: int, b: int) -> bool:
+        """Whether piece ``b`` after piece ``a`` stays apart from it: merges are undone, the later one first, and none that
+        joins the two sides may come before the one that was undone."""
+        if a == BARE or b == BARE:
+            return True
+        got = self.known.get((a, b))
+        if got is None:
+            got = self.known[a, b] = self._apart(a, b)
+        return got
+
+    def _apart(self, a: int, b: int) -> bool:
+        rank, before = self.rank, float("inf")
+        while True:
+            if self.made.get((a, b), before) < before:
+                return False
+            if rank[a] < 0 and rank[b] < 0:
+                return True
+            if rank[a] > rank[b]:
+                before, a = rank[a], self.right[a]
+            else:
+                before, b = rank[b] + 1, self.left[b]
+
+
 def piece_table(spark: SparkSession, model: list[tuple[int, str, float, str]]) -> DataFrame:
     """The model as a table; by Arrow, so that no Python worker is started for it."""
     kinds = (pa.int32(), pa.string(), pa.float64(), pa.string())
@@ -72,54 +128,68 @@ def words_of(text: str) -> list[str]:
     return [w.replace(" ", MARK) for w in spaced_words(text)]
 
 
-def encode_words(words: DataFrame, pieces: DataFrame) -> DataFrame:
-    """word and ids (array of int) of every distinct word of ``words`` (one column ``word``), by relations alone.
+def encode_words(words: DataFrame, model: list[tuple[int, str, float, str]], merges: Merges) -> DataFrame:
+    """word and ids (array of int) of every distinct word of ``words`` (one column ``word``).
 
     Positions count code points; ``ids`` holds for a byte fallback the ids of its bytes.
     """
-    normal = pieces.filter("kind = 'normal'").select("piece", "id", "score")
-    longest, worst = normal.agg(F.max(F.length("piece")), F.min("score")).first()
-    byte_ids = [r.id for r in pieces.filter("kind = 'byte'").orderBy("id").collect()]
+    spark = words.sparkSession
+    normal = piece_table(spark, [x for x in model if x[0] in merges.reached]).select("piece", "id")
+    longest = max((len(p) for i, p, _, _ in model if i in merges.reached), default=1)
+    byte_ids = [i for i, _, _, k in model if k == "byte"]
     own = words.select("word").filter("length(word) > 0").distinct()
     spans = own.select("word", F.length("word").alias("n"), F.explode(F.sequence(F.lit(1), F.length("word"))).alias("at"))
     spans = spans.select("word", "n", "at", F.explode(F.sequence(F.lit(1), F.least(F.lit(longest), F.col("n") - F.col("at") + 1))).alias("len"))
     # Vocabularies are bounded, so their table is broadcast; single characters stay without a piece for the fallback.
     edges = spans.withColumn("piece", F.expr("substring(word, at, len)")).join(F.broadcast(normal), "piece", "left").filter("id is not null or len = 1")
     octets = F.transform(F.sequence(F.lit(1), F.octet_length("piece")), lambda i: F.element_at(F.lit(byte_ids), F.conv(F.hex(F.substring(F.encode("piece", "utf-8"), i, F.lit(1))), 16, 10).cast("int") + 1)) if byte_ids else F.array(F.lit(-1))
-    edge = F.struct((F.col("at") + F.col("len") - 1).alias("end"), F.col("at").alias("at"), F.coalesce("score", F.lit(worst - FALLBACK)).alias("score"), F.when(F.col("id").isNotNull(), F.array("id")).otherwise(octets).alias("ids"))
-    lattice = edges.groupBy("word", "n").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
-    # best[p] is the best path to position p: its score and its ids. Edges come by end, then by start, so a strictly
-    # better score replaces and of equal ones the longer piece, which starts earlier, stays.
-    path = "struct(cast(0 as double) as score, cast(array() as array<int>) as ids)"
+    edge = F.struct((F.col("at") + F.col("len") - 1).alias("end"), F.col("at").alias("at"), F.coalesce("id", F.lit(BARE)).alias("id"), F.when(F.col("id").isNotNull(), F.array("id")).otherwise(octets).alias("ids"))
+    lattice = edges.groupBy("word").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
+    shared = spark.sparkContext.broadcast(merges)
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """To each edge the pieces before it from which it stays apart."""
+        apart = shared.value.apart
+        for batch in batches:
+            before = []
+            for edges in batch.column(1).to_pylist():
+                ends: dict[int, list[int]] = {}
+                for e in edges:
+                    ends.setdefault(e["end"], []).append(e["id"])
+                before.append([[p for p in ends.get(e["at"] - 1, ()) if apart(p, e["id"])] for e in edges])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(before, pa.list_(pa.list_(pa.int32())))], names=["word", "edges", "before"])
+
+    marked = lattice.mapInArrow(mark, "word string, edges array<struct<end: int, at: int, id: int, ids: array<int>>>, before array<array<int>>")
+    # best[p] is the path to position p: its last piece and its ids. Edges come by end, and one edge to each end goes on
+    # from a path without a score.
+    path = f"struct({BARE} as last, cast(array() as array<int>) as ids)"
     fold = F.expr(f"""
-        aggregate(edges, array({path}), (best, e) ->
-          CASE WHEN size(best) = e.end
-               THEN array_append(best, struct(best[e.at - 1].score + e.score as score, concat(best[e.at - 1].ids, e.ids) as ids))
-               WHEN best[e.at - 1].score + e.score > best[e.end].score
-               THEN concat(slice(best, 1, e.end), array(struct(best[e.at - 1].score + e.score as score, concat(best[e.at - 1].ids, e.ids) as ids)))
+        aggregate(arrays_zip(edges, before), array({path}), (best, x) ->
+          CASE WHEN size(best) = x.edges.end AND (x.edges.at = 1 OR array_contains(x.before, best[x.edges.at - 1].last))
+               THEN array_append(best, struct(x.edges.id as last, concat(best[x.edges.at - 1].ids, x.edges.ids) as ids))
                ELSE best END,
           best -> best[size(best) - 1].ids)""")
-    return lattice.select("word", fold.alias("ids"))
+    return marked.select("word", fold.alias("ids"))
 
 
 class Encoder(dict):
     """Ids of each word (with blanks for marks) as 32-bit numbers: the dictionary to begin with, others as they come."""
 
-    def __init__(self, model: list[tuple[int, str, float, str]], dictionary: tuple[list[str], list[int], bytes] = ([], [], b"")) -> None:
+    def __init__(self, model: list[tuple[int, str, float, str]], dictionary: tuple[list[str], list[int], bytes] = ([], [], b""), merges: Merges | None = None) -> None:
         """``dictionary``: words, where the ids of each end, and the ids of all as 32-bit numbers."""
         super().__init__()
-        normal = [(p, i, s) for i, p, s, k in model if k == "normal"]
-        # A trie of the reversed pieces: characters lead back, and the key None holds the (id, score) of a piece that starts there.
+        self.merges = merges or Merges(model)
+        normal = [(p, i) for i, p, _, k in model if k == "normal" and i in self.merges.reached]
+        # A trie of the reversed pieces: characters lead back, and the key None holds the id of a piece that starts there.
         self.trie: dict = {}
-        for p, i, s in normal:
+        for p, i in normal:
             node = self.trie
             for c in reversed(p):
                 node = node.setdefault(c, {})
-            node[None] = (i, s)
-        self.single = {p for p, _, _ in normal if len(p) == 1}
-        self.worst = min((s for _, _, s in normal), default=0.0) - FALLBACK
+            node[None] = i
+        self.single = {p for p, _ in normal if len(p) == 1}
         self.of_byte = [i for i, _, _, k in model if k == "byte"]
-        self.text_of = {i: p for p, i, _ in normal}
+        self.text_of = {i: p for i, p, _, k in model if k == "normal"}
         self.byte_of = {i: b for b, i in enumerate(self.of_byte)}
         words, ends, packed = dictionary
         self.known = {w.replace(MARK, " "): packed[4 * a : 4 * b] for w, a, b in zip(words, [0, *ends], ends)}
@@ -133,8 +203,8 @@ class Encoder(dict):
         if len(self) > REMEMBERED + len(self.known):
             self.clear()
             self.update(self.known)
-        trie, worst, single = self.trie, self.worst, self.single
-        best, start, piece = [0.0], [0], [-1]
+        trie, single, apart, known = self.trie, self.single, self.merges.apart, self.merges.known
+        start, piece = [0], [BARE]
         last = ""
         for key in sorted(words):
             word = key.replace(" ", MARK)
@@ -142,28 +212,25 @@ class Encoder(dict):
             k, most = 0, min(n, len(last))
             while k < most and word[k] == last[k]:
                 k += 1
-            del best[k + 1 :], start[k + 1 :], piece[k + 1 :]
+            del start[k + 1 :], piece[k + 1 :]
             last = word
             for end in range(k + 1, n + 1):
                 at = end - 1
                 c = word[at]
+                where, which = at, BARE
                 if c in single:
-                    top, where, which = LEAST, at, -1
-                else:
-                    top, where, which = best[at] + worst, at, -1
-                node = trie
-                while c in node:
-                    node = node[c]
-                    if None in node:
-                        i, s = node[None]
-                        s += best[at]
-                        if s >= top:
-                            top, where, which = s, at, i
-                    if not at:
-                        break
-                    at -= 1
-                    c = word[at]
-                best.append(top)
+                    node = trie
+                    while c in node:
+                        node = node[c]
+                        if None in node:
+                            i = node[None]
+                            if not at or (known[piece[at], i] if (piece[at], i) in known else apart(piece[at], i)):
+                                where, which = at, i
+                                break
+                        if not at:
+                            break
+                        at -= 1
+                        c = word[at]
                 start.append(where)
                 piece.append(which)
             out: list[int] = []
@@ -214,8 +281,8 @@ class Encoder(dict):
 
 def encoder_of(shared) -> Encoder:
     """The worker's encoder for a broadcast (key, model, dictionary)."""
-    key, model, dictionary = shared.value
-    return worker_state(("pieces", key), lambda: Encoder(model, dictionary))
+    key, model, dictionary, merges = shared.value
+    return worker_state(("pieces", key), lambda: Encoder(model, dictionary, merges))
 
 
 def frequent_words(docs: DataFrame, most: int = DICTIONARY) -> DataFrame:
@@ -228,7 +295,7 @@ def frequent_words(docs: DataFrame, most: int = DICTIONARY) -> DataFrame:
             words = [w for w in seen if len(w) <= IN_PLACE]
             return pa.RecordBatch.from_arrays([pa.array([w.replace(" ", MARK) for w in words], pa.string()), pa.array([seen[w] for w in words], pa.int64())], names=["word", "n"])
 
-        for batch in batches:
+        for batch in chunked(batches, "text"):
             for t in batch.column(0):
                 seen.update(spaced_words(t.as_py()))
                 if len(seen) > 500_000:
@@ -262,13 +329,14 @@ def encode_documents(docs: DataFrame, model_path: str, dictionary: int = DICTION
     spark = docs.sparkSession
     small_batches(spark)
     model = read_model(model_path)
+    merges = Merges(model)
     words = frequent_words(docs, dictionary).select("word") if dictionary else None
     known = ([], [], b"")
     if dictionary:
-        rows = encode_words(words, piece_table(spark, model)).toArrow()
+        rows = encode_words(words, model, merges).toArrow()
         ids = [np.array(x, np.int32) for x in rows.column("ids").to_pylist()]
         known = (rows.column("word").to_pylist(), np.cumsum([len(x) for x in ids]).tolist(), b"".join(x.tobytes() for x in ids))
-    shared = spark.sparkContext.broadcast((uuid.uuid4().hex, model, known))
+    shared = spark.sparkContext.broadcast((uuid.uuid4().hex, model, known, merges))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = encoder_of(shared)
@@ -296,7 +364,8 @@ def decode_documents(encoded: DataFrame, model_path: str) -> DataFrame:
     """doc_id and text of documents given as ``ids``."""
     import uuid
 
-    shared = encoded.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, read_model(model_path), ([], [], b"")))
+    model = read_model(model_path)
+    shared = encoded.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, model, ([], [], b""), Merges(model)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = encoder_of(shared)

@@ -320,24 +320,54 @@ def test_odd_pages_do_not_crash(spark):
 # ------------------------------------------------------------------ 5 pieces
 
 
-def test_relational_lattice_equals_the_recurrence_and_all_segmentations(spark):
+def test_relational_lattice_equals_the_recurrence_and_the_library(spark):
+    import sentencepiece
+
+    lib = sentencepiece.SentencePieceProcessor(model_file=_model_path())
     model = pieces.read_model(_model_path())
-    table = pieces.piece_table(spark, model)
-    words = ["▁the", "▁of", "▁unbelievable", "ing", "▁", "▁▁▁x", "▁été", "▁日本語🙂", "a", "▁ab\ncd", "▁𝔘x"]
-    got = {r.word: r.ids for r in pieces.encode_words(spark.createDataFrame([(w,) for w in words + words], "word string"), table).collect()}
-    enc = pieces.Encoder(model)
-    assert got == {w: enc.viterbi(w) for w in words}
+    merges = pieces.Merges(model)
+    words = ["▁the", "▁The", "▁of", "▁unbelievable", "▁", "▁▁▁x", "▁été", "▁日本語🙂", "▁ab\ncd", "▁𝔘x", "▁aaaaaaaaaaaaaaaaaaaaaaaaa", "▁<0x0A>", "▁</s>"]
+    got = {r.word: r.ids for r in pieces.encode_words(spark.createDataFrame([(w,) for w in words + words], "word string"), model, merges).collect()}
+    enc = pieces.Encoder(model, merges=merges)
+    assert got == {w: enc.viterbi(w) for w in words} == {w: lib.encode(w[1:].replace("▁", " ")) if w != "▁" else [lib.piece_to_id("▁")] for w in words}
     enc.learn([w.replace("▁", " ") for w in words])
     assert {w: np.frombuffer(enc[w.replace("▁", " ")], np.int32).tolist() for w in words} == got
-    score = {p: s for _, p, s, k in model if k == "normal"}
 
-    def best(word):
-        if not word:
-            return 0.0
-        return max(score[word[:k]] + best(word[k:]) for k in range(1, len(word) + 1) if word[:k] in score or k == len(word) and False) if any(word[:k] in score for k in range(1, len(word) + 1)) else -math.inf
 
-    for w in ("▁the", "▁of", "ing", "▁unbel", "▁other"):
-        assert sum(score[enc.text_of[i]] for i in enc.viterbi(w)) == best(w)
+def test_ids_equal_the_library(spark, sf):
+    import sentencepiece
+
+    lib = sentencepiece.SentencePieceProcessor(model_file=_model_path())
+    rng = random.Random(2)
+    odd = ["".join(rng.choice(" ▁ab\n<s>é🙂 　0the.ingThe日本") for _ in range(rng.randint(0, 24))) for _ in range(2000)]
+    texts = odd + [r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    got = {r.doc_id: r.ids for r in pieces.encode_documents(docs_of(spark, texts), _model_path(), 300).collect()}
+    assert got == {i: lib.encode(t or "") for i, t in enumerate(texts)}
+
+
+def test_one_path_only_keeps_its_pieces_apart():
+    """Of all segmentations of a word exactly one has no neighbours that would be merged, and it is what merging gives."""
+    model = [(i, p, -float(i), "normal") for i, p in enumerate(["ab", "bc", "abc", "ca", "aa", "cab", "bca", "aab", "bb"])] + [(20 + i, c, -100.0 - i, "normal") for i, c in enumerate("abc")]
+    merges = pieces.Merges(model)
+    of = {p: (i, -s) for i, p, s, _ in model}
+
+    def merged(word):
+        parts = list(word)
+        while ways := [(of[x + y][1], n) for n, (x, y) in enumerate(zip(parts, parts[1:])) if x + y in of]:
+            n = min(ways)[1]
+            parts[n : n + 2] = [parts[n] + parts[n + 1]]
+        return [of[x][0] for x in parts]
+
+    def all_of(word):
+        return [[]] if not word else [[of[word[:k]][0], *rest] for k in range(1, len(word) + 1) if word[:k] in of for rest in all_of(word[k:])]
+
+    for n in range(1, 8):
+        for word in map("".join, itertools.product("abc", repeat=n)):
+            good = [x for x in all_of(word) if set(x) <= merges.reached and all(map(merges.apart, x, x[1:]))]
+            assert good == [merged(word)]
+    assert of["cab"][0] not in merges.reached or merged("cab") == [of["cab"][0]]
+    with pytest.raises(ValueError):
+        pieces.Merges([(0, "ab", -1.5, "normal")])
 
 
 def test_documents_come_back(spark, sf):
