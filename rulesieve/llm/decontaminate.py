@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import filter_texts, worker_state
+from ._common import chunked, filter_texts, worker_state
 
 ERROR_RATE = 0.06
 #: Characters of test items that one automaton holds; more items are matched in several passes.
@@ -153,7 +153,7 @@ def _matcher_of(shared) -> Matcher:
 def _searcher(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         matcher = _matcher_of(shared)
-        for batch in batches:
+        for batch in chunked(batches, "text"):
             rows = [(d, *hit) for d, t in zip(batch.column(0).to_pylist(), batch.column(1)) for hit in matcher.search(normalise(t.as_py()))]
             if rows:
                 kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32())

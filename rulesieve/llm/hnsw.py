@@ -2,8 +2,8 @@
 
 Equal vectors of a label meet as one representative. The representatives of a label are dealt to shards of
 bounded size, every shard gets a graph, and every representative queries every shard of its label. A query's
-beam widens until its worst entry lies below the threshold, and a shard's starting beam widens until the recall
-of audited queries against brute force is reached. Found pairs are verified by cosine in double precision from
+beam widens until its worst entry lies below the threshold (beyond a share of the shard it is a scan), and a shard's
+starting beam widens until audited queries find enough of all their true neighbours, as brute force has them. Found pairs are verified by cosine in double precision from
 the given components, and linked representatives are united.
 
 Defined cases: vectors that are null, empty, zero or hold null or non-finite components, and vectors without a
@@ -197,23 +197,18 @@ def range_search(graph: Graph, queries: np.ndarray, least: float, beam: int, cou
     return (np.concatenate(rows), np.concatenate(cols)) if rows else (np.zeros(0, int), np.zeros(0, int))
 
 
-def audited_beam(graph: Graph, least: float, beam: int = BEAM, recall: float = RECALL, audits: int = AUDITS) -> tuple[int, float]:
-    """The first beam (doubling) at which audited members of the shard find ``recall`` of their true neighbours."""
+def audited_beam(graph: Graph, least: float, beam: int = BEAM, recall: float = RECALL, audits: int = AUDITS) -> tuple[int, float, float]:
+    """The first beam (doubling) from which audited members of the shard find ``recall`` of all their true neighbours, the
+    recall there, and the share of them that ended in a scan."""
     n = len(graph.vecs)
     probe = np.unique(np.linspace(0, n - 1, min(audits, n)).astype(int))
     exact = graph.vecs[probe] @ graph.vecs.T >= least
-    exact[np.arange(len(probe)), probe] = False
     while True:
-        if beam >= max(64, SCAN_SHARE * n):
-            return beam, 1.0
-        ids, _ = graph.search(graph.vecs[probe], beam)
-        hit = np.zeros_like(exact)
-        r, c = np.nonzero(ids >= 0)
-        hit[r, ids[r, c]] = True
-        true = np.minimum(exact.sum(1), beam - 1).sum()  # one place of the beam is the probe's own
-        kept = min(1.0, (hit & exact).sum() / true) if true else 1.0
-        if kept >= recall:
-            return beam, kept
+        counters: dict = {}
+        rows, cols = range_search(graph, graph.vecs[probe], least, beam, counters)
+        kept = float(exact[rows, cols].sum() / max(1, exact.sum()))
+        if kept >= recall or beam >= n:
+            return beam, kept, counters.get("scanned", 0) / max(1, len(probe))
         beam *= 2
 
 
@@ -225,7 +220,7 @@ def _pack(column: pa.Array) -> np.ndarray:
     return column.flatten().to_numpy(zero_copy_only=False).reshape(len(column), -1) if len(column) else np.zeros((0, 1))
 
 
-_SHARD = "label string, dim int, shard int, shards int, ids array<long>, copies array<long>, vecs binary, beam int, recall double, graph binary"
+_SHARD = "label string, dim int, shard int, shards int, ids array<long>, copies array<long>, vecs binary, beam int, recall double, scanned double, graph binary"
 
 
 def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -237,9 +232,9 @@ def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             order = sorted(range(len(r["members"])), key=lambda i: r["members"][i]["rep"])
             vecs = np.array([r["members"][i]["vec"] for i in order], np.float64)
             graph = Graph(unit(vecs))
-            beam, kept = audited_beam(graph, COSINE - SLACK if r["least"] is None else r["least"] - SLACK)
-            row = [r["label"], r["dim"], r["shard"], r["shards"], [r["members"][i]["rep"] for i in order], [r["members"][i]["copies"] for i in order], vecs.tobytes(), beam, float(kept), pickle.dumps((graph.entry, graph.layers))]
-            kinds = [pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary(), pa.int32(), pa.float64(), pa.binary()]
+            beam, kept, scanned = audited_beam(graph, COSINE - SLACK if r["least"] is None else r["least"] - SLACK)
+            row = [r["label"], r["dim"], r["shard"], r["shards"], [r["members"][i]["rep"] for i in order], [r["members"][i]["copies"] for i in order], vecs.tobytes(), beam, kept, scanned, pickle.dumps((graph.entry, graph.layers))]
+            kinds = [pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary(), pa.int32(), pa.float64(), pa.float64(), pa.binary()]
             yield pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds)], names=[x.split()[0] for x in _SHARD.split(", ")])
 
 
@@ -266,32 +261,43 @@ def tied(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
             return nodes, nodes[low]
 
 
+def _found(graph: Graph, own: np.ndarray, other: np.ndarray, q_ids: np.ndarray, ids: np.ndarray, copies: np.ndarray, least: float, beam: int) -> pa.RecordBatch:
+    """(rep, links, top) of one block of queries against one shard; pairs are verified in double precision."""
+    rows, cols = range_search(graph, unit(own).astype(np.float32), least - SLACK, beam)
+    good = np.zeros(len(rows), bool)
+    for i in range(0, len(rows), 65_536):
+        a, b = own[rows[i : i + 65_536]], other[cols[i : i + 65_536]]
+        dot = np.einsum("ij,ij->i", a, b)
+        good[i : i + 65_536] = dot / (np.linalg.norm(a, axis=1) * np.linalg.norm(b, axis=1)) >= least
+    good &= q_ids[rows] != ids[cols]
+    rows, cols = rows[good], cols[good]
+    links = np.bincount(rows, weights=copies[cols], minlength=len(q_ids)).astype(np.int64)
+    nodes, tops = tied(q_ids[rows], ids[cols])
+    top_of = dict(zip(nodes.tolist(), tops.tolist()))
+    out = [(x, int(n), top_of[x]) for x, n in zip(q_ids.tolist(), links) if n]
+    seen = {x for x, _, _ in out}
+    out += [(x, 0, t) for x, t in top_of.items() if x not in seen and x != t]
+    return pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64()) for c in (zip(*out) if out else ((), (), ()))], names=["rep", "links", "top"])
+
+
 def _query(least: float):
+    """Rows come by shard, its graph first: it is loaded once, and the blocks of queries stream past it."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard, loaded = None, None
         for batch in batches:
-            for r in batch.to_pylist():
-                dim = r["dim"]
-                own, other = (np.frombuffer(r[k]).reshape(-1, dim) for k in ("q_vecs", "vecs"))
-                graph = _restore(other, r["graph"])
-                u, w = unit(own), unit(other)
-                rows, cols = range_search(graph, u.astype(np.float32), least - SLACK, r["beam"])
-                good = np.zeros(len(rows), bool)
-                for i in range(0, len(rows), 65_536):
-                    a, b = own[rows[i : i + 65_536]], other[cols[i : i + 65_536]]
-                    dot = np.einsum("ij,ij->i", a, b)
-                    good[i : i + 65_536] = dot / (np.linalg.norm(a, axis=1) * np.linalg.norm(b, axis=1)) >= least
-                q_ids, ids, copies = np.array(r["q_ids"]), np.array(r["ids"]), np.array(r["copies"])
-                rows, cols = rows[good], cols[good]
-                apart = q_ids[rows] != ids[cols]
-                rows, cols = rows[apart], cols[apart]
-                links = np.bincount(rows, weights=copies[cols], minlength=len(q_ids)).astype(np.int64)
-                nodes, tops = tied(q_ids[rows], ids[cols])
-                top_of = dict(zip(nodes.tolist(), tops.tolist()))
-                out = [(x, int(n), top_of[x]) for x, n in zip(q_ids.tolist(), links) if n]
-                seen = {x for x, _, _ in out}
-                out += [(x, 0, t) for x, t in top_of.items() if x not in seen and x != t]
-                if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], names=["rep", "links", "top"])
+            for i in range(batch.num_rows):
+                (r,) = batch.slice(i, 1).to_pylist()
+                key, vecs = (r["label"], r["dim"], r["b"]), np.frombuffer(r["vecs"]).reshape(-1, r["dim"])
+                if r["graph"] is not None:
+                    shard, loaded = key, (_restore(vecs, r["graph"]), vecs, np.array(r["ids"]), np.array(r["copies"]), r["beam"])
+                    continue
+                if key != shard:
+                    raise RuntimeError("queries came without their shard")
+                graph, other, ids, copies, beam = loaded
+                got = _found(graph, vecs, other, np.array(r["ids"]), ids, copies, least, beam)
+                if got.num_rows:
+                    yield got
 
     return run
 
@@ -316,10 +322,12 @@ def embedding_links(vectors: DataFrame, least: float = COSINE, shard: int = SHAR
     dealt = full.join(counts, ["label", "dim"]).withColumn("shard", F.pmod(F.xxhash64("rep"), F.col("shards")).cast("int"))
     groups = dealt.groupBy("label", "dim", "shard", "shards").agg(F.collect_list(F.struct("rep", "copies", "vec")).alias("members")).withColumn("least", F.lit(float(least)))
     shards = cut(groups.mapInArrow(_index, _SHARD))
-    # Every shard asks every shard of its label: one row for each (asking, asked).
-    asks = shards.select("label", "dim", F.col("shard").alias("a"), F.explode(F.sequence(F.lit(0), F.col("shards") - 1)).alias("b"), F.col("ids").alias("q_ids"), F.col("vecs").alias("q_vecs"))
-    asked = shards.select("label", "dim", F.col("shard").alias("b"), F.explode(F.sequence(F.lit(0), F.col("shards") - 1)).alias("a"), "ids", "copies", "vecs", "beam", "graph")
-    found = cut(asks.join(asked, ["label", "dim", "a", "b"]).repartition("label", "dim", "a", "b").select("dim", "q_ids", "q_vecs", "ids", "copies", "vecs", "beam", "graph").mapInArrow(_query(least), "rep long, links long, top long"))
+    # Every shard asks every shard of its label: its vectors go to each of them, while a graph goes to one task only.
+    nothing = {"copies": "array<long>", "beam": "int", "graph": "binary"}
+    asks = shards.select("label", "dim", F.explode(F.sequence(F.lit(0), F.col("shards") - 1)).alias("b"), F.lit(1).alias("kind"), "ids", "vecs", *[F.lit(None).cast(t).alias(c) for c, t in nothing.items()])
+    asked = shards.select("label", "dim", F.col("shard").alias("b"), F.lit(0).alias("kind"), "ids", "vecs", *nothing)
+    met = asks.unionByName(asked).repartition("label", "dim", "b").sortWithinPartitions("label", "dim", "b", "kind")
+    found = cut(met.mapInArrow(_query(least), "rep long, links long, top long"))
     comp = connected_components(found.filter("rep <> top").select("rep", "top").distinct())
     totals = found.groupBy("rep").agg(F.sum("links").alias("links"))
     state = cut(reps.join(totals, "rep", "left").join(comp, F.col("rep") == F.col("node"), "left").select("k1", "k2", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("up", "rep").alias("component_id")))
@@ -330,9 +338,9 @@ def embedding_links(vectors: DataFrame, least: float = COSINE, shard: int = SHAR
 
 
 def shard_report(vectors: DataFrame, least: float = COSINE, shard: int = SHARD) -> DataFrame:
-    """Beam and audited recall of each shard's graph."""
+    """Beam, audited recall, and the share of audited queries that ended in a scan, of each shard's graph."""
     full = vectors.select(F.col("vec_id").alias("rep"), F.lit(1).alias("copies"), F.col("label").cast("string").alias("label"), F.size("embedding").alias("dim"), F.col("embedding").cast("array<double>").alias("vec")).filter(usable("vec") & F.col("label").isNotNull())
     counts = full.groupBy("label", "dim").agg(F.count("*").alias("n")).select("label", "dim", F.ceil(F.col("n") / shard).cast("int").alias("shards"))
     dealt = full.join(counts, ["label", "dim"]).withColumn("shard", F.pmod(F.xxhash64("rep"), F.col("shards")).cast("int"))
     groups = dealt.groupBy("label", "dim", "shard", "shards").agg(F.collect_list(F.struct("rep", "copies", "vec")).alias("members")).withColumn("least", F.lit(float(least)))
-    return groups.mapInArrow(_index, _SHARD).select("label", "shard", F.size("ids").alias("n"), "beam", "recall")
+    return groups.mapInArrow(_index, _SHARD).select("label", "shard", F.size("ids").alias("n"), "beam", "recall", "scanned")

@@ -148,7 +148,8 @@ def test_graph_search_has_recall_without_scans():
     u = hnsw.unit(np.repeat(centres, 6, axis=0) + rng.normal(size=(1800, 32)) * 0.1).astype(np.float32)
     graph = hnsw.Graph(u)
     counters = {}
-    beam, kept = hnsw.audited_beam(graph, 0.93)
+    beam, kept, scanned = hnsw.audited_beam(graph, 0.93)
+    assert scanned == 0
     r, c = hnsw.range_search(graph, u, 0.93, beam, counters)
     true = u @ u.T >= 0.93
     assert kept >= 0.99 and len(r) / true.sum() >= 0.99 and counters.get("scanned", 0) == 0
