@@ -137,7 +137,9 @@ def encode_words(words: DataFrame, model: list[tuple[int, str, float, str]], mer
     normal = piece_table(spark, [x for x in model if x[0] in merges.reached]).select("piece", "id")
     longest = max((len(p) for i, p, _, _ in model if i in merges.reached), default=1)
     byte_ids = [i for i, _, _, k in model if k == "byte"]
-    own = words.select("word").filter("length(word) > 0").distinct()
+    # A word is a small row that becomes many edges, so words are not coalesced.
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), spark.sparkContext.defaultParallelism)
+    own = words.select("word").filter("length(word) > 0").repartition(parts, "word").distinct()
     spans = own.select("word", F.length("word").alias("n"), F.explode(F.sequence(F.lit(1), F.length("word"))).alias("at"))
     spans = spans.select("word", "n", "at", F.explode(F.sequence(F.lit(1), F.least(F.lit(longest), F.col("n") - F.col("at") + 1))).alias("len"))
     # Vocabularies are bounded, so their table is broadcast; single characters stay without a piece for the fallback.
@@ -151,13 +153,19 @@ def encode_words(words: DataFrame, model: list[tuple[int, str, float, str]], mer
         """To each edge the pieces before it from which it stays apart."""
         apart = shared.value.apart
         for batch in batches:
-            before = []
-            for edges in batch.column(1).to_pylist():
+            edges = batch.column(1)
+            first = np.asarray(edges.offsets) - np.asarray(edges.offsets)[0]
+            end, at, piece = (edges.flatten().field(c).to_numpy(zero_copy_only=False).tolist() for c in ("end", "at", "id"))
+            sizes, flat = [0], []
+            for a, b in zip(first.tolist(), first[1:].tolist()):
                 ends: dict[int, list[int]] = {}
-                for e in edges:
-                    ends.setdefault(e["end"], []).append(e["id"])
-                before.append([[p for p in ends.get(e["at"] - 1, ()) if apart(p, e["id"])] for e in edges])
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(before, pa.list_(pa.list_(pa.int32())))], names=["word", "edges", "before"])
+                for k in range(a, b):
+                    ends.setdefault(end[k], []).append(piece[k])
+                for k in range(a, b):
+                    flat += [p for p in ends.get(at[k] - 1, ()) if apart(p, piece[k])]
+                    sizes.append(len(flat))
+            before = pa.ListArray.from_arrays(pa.array(sizes, pa.int32()), pa.array(flat, pa.int32()))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(pa.array(first, pa.int32()), before)], names=["word", "edges", "before"])
 
     marked = lattice.mapInArrow(mark, "word string, edges array<struct<end: int, at: int, id: int, ids: array<int>>>, before array<array<int>>")
     # best[p] is the path to position p: its last piece and its ids. Edges come by end, and one edge to each end goes on
@@ -172,6 +180,18 @@ def encode_words(words: DataFrame, model: list[tuple[int, str, float, str]], mer
     return marked.select("word", fold.alias("ids"))
 
 
+def _lookups(top: dict, pieces: Iterable[tuple[str, int]]):
+    """The ``get`` of a trie's top, whose characters give the ``get`` of the next node."""
+    nodes = {"": top}
+    for p, i in pieces:
+        for k in range(1, len(p) + 1):
+            if p[:k] not in nodes:
+                nodes[p[:k]] = own = {}
+                nodes[p[: k - 1]][p[k - 1]] = own.get
+        nodes[p][None] = i
+    return top.get
+
+
 class Encoder(dict):
     """Ids of each word (with blanks for marks) as 32-bit numbers: the dictionary to begin with, others as they come."""
 
@@ -180,14 +200,8 @@ class Encoder(dict):
         super().__init__()
         self.merges = merges or Merges(model)
         normal = [(p, i) for i, p, _, k in model if k == "normal" and i in self.merges.reached]
-        # A trie of the reversed pieces: characters lead back, and the key None holds the id of a piece that starts there.
-        self.trie: dict = {}
-        for p, i in normal:
-            node = self.trie
-            for c in reversed(p):
-                node = node.setdefault(c, {})
-            node[None] = i
-        self.single = {p for p, _ in normal if len(p) == 1}
+        # A trie of the reversed pieces, as lookups: characters lead back, and None gives the id of a piece that starts there.
+        self.trie = _lookups({}, ((p[::-1], i) for p, i in normal))
         self.of_byte = [i for i, _, _, k in model if k == "byte"]
         self.text_of = {i: p for i, p, _, k in model if k == "normal"}
         self.byte_of = {i: b for b, i in enumerate(self.of_byte)}
@@ -203,7 +217,7 @@ class Encoder(dict):
         if len(self) > REMEMBERED + len(self.known):
             self.clear()
             self.update(self.known)
-        trie, single, apart, known = self.trie, self.single, self.merges.apart, self.merges.known
+        trie, apart, known = self.trie, self.merges.apart, self.merges.known.get
         start, piece = [0], [BARE]
         last = ""
         for key in sorted(words):
@@ -215,22 +229,23 @@ class Encoder(dict):
             del start[k + 1 :], piece[k + 1 :]
             last = word
             for end in range(k + 1, n + 1):
-                at = end - 1
-                c = word[at]
-                where, which = at, BARE
-                if c in single:
-                    node = trie
-                    while c in node:
-                        node = node[c]
-                        if None in node:
-                            i = node[None]
-                            if not at or (known[piece[at], i] if (piece[at], i) in known else apart(piece[at], i)):
-                                where, which = at, i
-                                break
+                where = at = end - 1
+                which = BARE
+                node = trie(word[at])
+                while node is not None:
+                    i = node(None)
+                    if i is not None:
                         if not at:
+                            where, which = 0, i
+                            break
+                        ok = known((piece[at], i))
+                        if ok or ok is None and apart(piece[at], i):
+                            where, which = at, i
                             break
-                        at -= 1
-                        c = word[at]
+                    if not at:
+                        break
+                    at -= 1
+                    node = node(word[at])
                 start.append(where)
                 piece.append(which)
             out: list[int] = []
@@ -344,9 +359,10 @@ def encode_documents(docs: DataFrame, model_path: str, dictionary: int = DICTION
             words, sizes, same, flat = [], [], [], []
             texts = [t or "" for t in batch.column(1).to_pylist()]
             split = list(map(spaced_words, texts))
-            encoder.learn({w for parts in split for w in parts if w not in encoder})
-            for text, parts in zip(texts, split):
-                ids = b"".join(map(encoder.__getitem__, parts))
+            found = [list(map(encoder.get, parts)) for parts in split]
+            encoder.learn({w for parts, got in zip(split, found) if None in got for w, x in zip(parts, got) if x is None})
+            for text, parts, got in zip(texts, split, found):
+                ids = b"".join(got if None not in got else [encoder[w] if x is None else x for w, x in zip(parts, got)])
                 words.append(len(parts))
                 sizes.append(len(ids) // 4)
                 same.append(encoder.comes_back(text, parts))
