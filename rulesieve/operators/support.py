@@ -28,6 +28,8 @@ BIG = "decimal(38,0)"
 MOST_INEQUALITIES = 3
 #: Attribute sets that one scan counts (each makes a copy of the rows before they are summed up).
 SETS_A_SCAN = 64
+#: Attributes of those sets: grouping sets take 64 columns, and the sets are told by the bits of a long.
+ATTRIBUTES_A_SCAN = 56
 
 
 def big(c: str | Column) -> Column:
@@ -61,26 +63,32 @@ def set_squares(df: DataFrame, sets: Sequence[frozenset[str]], by: Sequence[str]
     Rows are grouped by all sets of a batch at once (grouping sets), so they are read and shuffled once for all of them.
     Sets without a pair have no row.
     """
-    out = None
     keys = [f"__b{i}" for i in range(len(by))]
-    for first in range(0, len(sets), SETS_A_SCAN):
-        part = list(sets[first : first + SETS_A_SCAN])
-        attrs = sorted(set().union(*part))
-        at = {a: f"__a{i}" for i, a in enumerate(attrs)}
-        rows = df.select(*[F.col(b).alias(k) for b, k in zip(by, keys)], *[F.col(a).alias(at[a]) for a in attrs], F.lit(1).alias("__one"))
-        cols = [at[a] for a in attrs]
-        if not cols:
-            one = rows.groupBy(*keys).agg(F.count("*").alias("__n")).select(*keys, F.lit(first).alias("set"), (big("__n") * (big("__n") - 1)).cast(BIG).alias("supp"))
+    batches: list[list[int]] = []
+    held: set[str] = set()
+    for i, one in enumerate(sets):
+        if not batches or len(batches[-1]) >= SETS_A_SCAN or len(held | one) > ATTRIBUTES_A_SCAN:
+            batches.append([])
+            held = set()
+        batches[-1].append(i)
+        held |= one
+    out = None
+    for numbers in batches:
+        attrs = sorted(set().union(*(sets[i] for i in numbers)))
+        cols = [f"__a{i}" for i in range(len(attrs))]
+        rows = df.select(*[F.col(b).alias(k) for b, k in zip(by, keys)], *[F.col(a).alias(c) for a, c in zip(attrs, cols)], F.lit(1).alias("__one"))
+        if len(numbers) == 1:
+            groups = rows.dropna(subset=cols) if cols else rows
+            one = groups.groupBy(*keys, *cols).agg(F.count("__one").alias("__n")).groupBy(*keys).agg(squares("__n").alias("supp")).select(*keys, F.lit(numbers[0]).alias("set"), "supp")
         else:
-            grouped = rows.groupingSets([[F.col(c) for c in (*keys, *(at[a] for a in sorted(s)))] for s in part], *[F.col(c) for c in (*keys, *cols)])
+            at = dict(zip(attrs, cols))
+            grouped = rows.groupingSets([[F.col(c) for c in (*keys, *(at[a] for a in sorted(sets[i])))] for i in numbers], *[F.col(c) for c in (*keys, *cols)])
             sums = grouped.agg(F.count("__one").alias("__n"), *[F.grouping(c).alias(f"__g{c}") for c in cols])
             for c in cols:  # a null agrees with nothing
                 sums = sums.filter((F.col(f"__g{c}") == 1) | F.col(c).isNotNull())
-            name = F.concat(*[F.col(f"__g{c}").cast("string") for c in cols]) if len(cols) > 62 else sum((F.col(f"__g{c}").cast("long") * (1 << i) for i, c in enumerate(cols)), F.lit(0)).cast("string")
-            flags = lambda s: [int(a not in s) for a in attrs]
-            of = lambda s: "".join(map(str, flags(s))) if len(cols) > 62 else str(sum(f << i for i, f in enumerate(flags(s))))
-            table = df.sparkSession.createDataFrame([(of(s), first + i) for i, s in enumerate(part)], "__s string, set int")
-            one = sums.groupBy(*keys, name.alias("__s")).agg(squares("__n").alias("supp")).join(F.broadcast(table), "__s").select(*keys, "set", "supp")
+            left_out = sum((F.col(f"__g{c}").cast("long") * (1 << i) for i, c in enumerate(cols)), F.lit(0).cast("long"))
+            table = df.sparkSession.createDataFrame([(sum(1 << k for k, a in enumerate(attrs) if a not in sets[i]), i) for i in numbers], "__s long, set int")
+            one = sums.groupBy(*keys, left_out.alias("__s")).agg(squares("__n").alias("supp")).join(F.broadcast(table), "__s").select(*keys, "set", "supp")
         out = one if out is None else out.unionByName(one)
     return out.select(*[F.col(k).alias(b) for b, k in zip(by, keys)], F.col("set").cast("int").alias("set"), "supp")
 
