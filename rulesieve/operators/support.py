@@ -291,6 +291,11 @@ class SupportPlanner:
                 frames[heads[0]] = _if_any(frames[heads[0]], frames[leaf])
             del frames[leaf]
             leaf = next((v for v in frames if v not in heads and len(near(v)) <= 1), None)
+        for h in heads:  # what only leaves asked for no longer tells tuples apart
+            need = sorted({name(v, x) for p in links if h in p.vars and set(p.vars) <= set(frames) for v, x in ((p.left, p.la), (p.right, p.ra)) if v == h})
+            if need != sorted(name(h, x) for x in used[h]):
+                fewer = frames[h].groupBy(*need).agg(F.sum(f"{h}__cnt").alias("__n"))
+                frames[h] = fewer.select(*need, F.col("__n").alias(f"{h}__cnt"), (F.struct(*need) if need else F.lit(0)).alias(f"{h}__sig"))
         todo, sums = list(frames), []
         while todo:
             start = next((h for h in heads if h in todo), todo[0])

@@ -114,7 +114,7 @@ def test_mining_finds_what_all_bodies_give(cat, stores):
     space = K.Space({"r": ["a", "b"], "q": ["a"]}, ops=("=", "<>"), models=[("near@1", "r", "id", "r", "id")])
     preds = K.predicates(cat, atoms, space)
     got = K.mine(U.SupportPlanner(cat, stores), atoms, [head], preds, lambda h: 2, 0.8, 2).rules
-    from rulesieve.plans.experiments import bodies
+    from rulesieve.plans.brute_sql import bodies
 
     valid = {}
     for text, body in bodies(atoms, head, preds, 2).items():
