@@ -1,6 +1,8 @@
 """Boolean pair models: a blocker that proposes pairs, a scorer, and a threshold; results are kept as a pair store.
 
-A store has one row (model, ltid, rtid, score) for each pair that passes, in both directions for symmetric models.
+A store has one row (model, ltid, rtid, score) for each pair that passes, in both directions for symmetric models. A value
+store has (model, lkey, rkey, score) instead: pairs of distinct values (by md5, a value with itself included) that the
+support planner meets with groups of tuples, so copies are not expanded to pairs.
 """
 
 from __future__ import annotations
@@ -12,6 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.catalog import TID, Catalog
+from .similar import similar_texts
 
 
 @dataclass(frozen=True)
@@ -28,6 +31,7 @@ class PairModel:
     many: bool = False
     symmetric: bool = True
     meet: Callable[[DataFrame, DataFrame], DataFrame] | None = None
+    values: Callable[[DataFrame, str, tuple[str, ...]], DataFrame] | None = None  # (lkey, rkey, score) of a relation's values
 
 
 def tokens(c: Column) -> Column:
@@ -82,7 +86,7 @@ def prefix_candidates(a: DataFrame, b: DataFrame, threshold: float) -> DataFrame
 
 def jaccard_model(threshold: float = 0.5) -> PairModel:
     """Token Jaccard of all pairs of texts, wherever they differ."""
-    return PairModel(f"jaccard@{threshold}", None, jaccard, threshold, meet=lambda a, b: prefix_candidates(a, b, threshold))
+    return PairModel(f"jaccard@{threshold}", None, jaccard, threshold, meet=lambda a, b: prefix_candidates(a, b, threshold), values=lambda df, a, within: similar_texts(df, a, threshold, within))
 
 
 def edit_model(most: int = 1) -> PairModel:
@@ -136,6 +140,25 @@ def model_pairs(cat: Catalog, model: PairModel, left: tuple[str, str], right: tu
     return out.filter(F.col("ltid") != F.col("rtid")) if left[0] == right[0] else out
 
 
+def value_pairs(cat: Catalog, model: PairModel, side: tuple[str, str], within: tuple[str, ...] = ()) -> DataFrame:
+    """Value store of ``model`` on one relation's attribute: pairs of its distinct values.
+
+    ``within``: attributes on which every rule that reads the store asks both tuples to agree; only values that occur
+    with equal ones are then compared.
+    """
+    df, attr = cat[side[0]], side[1]
+    if model.values:
+        got = model.values(df, attr, within)
+    else:
+        some = df.filter(F.col(attr).isNotNull()).select(F.col(attr).alias("a"), *[F.col(w).alias(f"__w{i}") for i, w in enumerate(within)]).distinct()
+        blocks = some.withColumn("k", F.explode(model.block(F.col("a"))) if model.many else model.block(F.col("a")))
+        on = ["k", *[f"__w{i}" for i in range(len(within))]]
+        met = blocks.join(blocks.withColumnRenamed("a", "b"), on).select("a", "b").distinct()
+        key = lambda c: F.md5(F.col(c).cast("string"))
+        got = met.select(key("a").alias("lkey"), key("b").alias("rkey"), model.score(F.col("a"), F.col("b")).alias("score")).filter(F.col("score") >= model.threshold)
+    return got.select(F.lit(model.name).alias("model"), "lkey", "rkey", "score")
+
+
 def vector_pairs(vectors: DataFrame, threshold: float, *, same_label: bool = True) -> DataFrame:
     """(ltid, rtid, score) of vectors of one label whose cosine is at least ``threshold``; blocks are the labels."""
     v = vectors.select(F.col("vec_id").alias("id"), "label", F.col("embedding").cast("array<double>").alias("e"))
