@@ -17,12 +17,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.catalog import TID
 from .apply import cut
 
 #: Tokens whose frequency is told apart; the order of the others is by hash.
 FREQUENT = 200_000
 #: 64-bit words of all bitmaps together, and hashes of one block of texts.
-BITMAP_WORDS, BLOCK_HASHES = 6_000_000, 4_000_000
+BITMAP_WORDS, BLOCK_HASHES = 10_000_000, 4_000_000
+#: Ids that are sent to all tasks instead of shuffling what they choose.
+BROADCAST_ROWS = 1_000_000
 #: Pairs, and words of their bitmaps, held at once.
 PAIRS, WORDS = 1_000_000, 4_000_000
 
@@ -33,10 +36,17 @@ def token_sets(values: DataFrame, text: str, within: tuple[str, ...]) -> DataFra
     for w in within:
         some = some.filter(F.col(w).isNotNull())
     names = [f"__w{i}" for i in range(len(within))]
-    one = some.select(F.md5(F.col(text)).alias("key"), *[F.col(w).alias(n) for w, n in zip(within, names)], F.col(text).alias("__text"))
-    one = one.groupBy("key", *names).agg(F.first("__text").alias("__text"))
+    one = some.select(TID, F.md5(F.col(text)).alias("key"), *[F.col(w).alias(n) for w, n in zip(within, names)], F.col(text).alias("__text"))
+    chosen = one.groupBy("key", *names).agg(F.min(TID).alias(TID)).select(TID).persist()  # texts themselves are not shuffled
+    n = chosen.count()
     hashes = F.transform(F.array_distinct(F.split(F.lower("__text"), " ")), lambda x: F.xxhash64(x, *names))
-    return cut(one.select("key", hashes.alias("hashes")).select(F.monotonically_increasing_id().alias("id"), "key", F.size("hashes").alias("n"), "hashes"))
+    rows = one.join(F.broadcast(chosen) if n <= BROADCAST_ROWS else chosen, TID, "left_semi").select("key", hashes.alias("hashes"), *names)
+    for seed in range(9):  # ids are hashes; if two meet, they are drawn again
+        sets = rows.select(F.xxhash64(F.lit(seed), "key", *names).alias("id"), "key", F.size("hashes").alias("n"), "hashes").persist()
+        if sets.agg(F.count_distinct("id").alias("n")).first().n == n:
+            return sets
+        sets.unpersist()
+    raise RuntimeError("no seed tells all texts apart")
 
 
 def _flat(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -104,6 +114,7 @@ def _met(t: np.ndarray, ids: np.ndarray, n: np.ndarray, left: np.ndarray, thresh
         live = live[(t[live] == t[live + d]) & (n[live] >= n[live + d] * threshold - 1e-9)]
         both = n[live] + n[live + d]
         ok = live[1 + np.minimum(left[live], left[live + d]) >= both * (threshold / (1 + threshold)) - 1e-9]
+        ok = ok[ids[ok] != ids[ok + d]]  # two tokens of one text may have one half of a hash
         held.append((ids[ok], ids[ok + d], n[ok] + n[ok + d]))
         size += len(ok)
         if size >= PAIRS:
@@ -158,7 +169,7 @@ def similar_texts(values: DataFrame, text: str, threshold: float, within: tuple[
             order = np.lexsort((h, rank, row))
             place = np.arange(len(h)) - np.repeat(np.cumsum(n) - n, n)
             keep = place < (n - np.ceil(n * threshold - 1e-9) + 1)[row]
-            yield pa.RecordBatch.from_arrays([pa.array(h[order][keep]), pa.array(ids[row][keep]), pa.array(n[row][keep].astype(np.int32)), pa.array((n[row] - place - 1)[keep].astype(np.int32))], names=["t", "id", "n", "left"])
+            yield pa.RecordBatch.from_arrays([pa.array(h[order][keep].astype(np.int32)), pa.array(ids[row][keep]), pa.array(n[row][keep].astype(np.int32)), pa.array((n[row] - place - 1)[keep].astype(np.int32))], names=["t", "id", "n", "left"])  # half a hash makes a few more candidates
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         maps = shared.value[2]
@@ -191,14 +202,15 @@ def similar_texts(values: DataFrame, text: str, threshold: float, within: tuple[
         if held:
             yield from pairs([np.concatenate(x) for x in zip(*held)])
 
-    postings = sets.select("id", "hashes").mapInArrow(first, "t long, id long, n int, left int").repartition("t").sortWithinPartitions("t", "n")
+    postings = sets.select("id", "hashes").mapInArrow(first, "t int, id long, n int, left int").repartition("t").sortWithinPartitions("t", "n")
     likely = cut(postings.mapInArrow(meet, "a long, b long").distinct())
-    involved = likely.select(F.col("a").alias("id")).unionByName(likely.select(F.col("b").alias("id"))).distinct()
+    involved = likely.select(F.col("a").alias("id")).unionByName(likely.select(F.col("b").alias("id"))).distinct().persist()
+    known = F.broadcast(involved) if involved.count() <= BROADCAST_ROWS else involved
     blocks = max(1, -(-total // BLOCK_HASHES))
     block = lambda c: F.pmod(F.xxhash64(c), F.lit(blocks)).cast("int")
     asked = likely.select("a", "b", F.least(block("a"), block("b")).alias("i"), F.greatest(block("a"), block("b")).alias("j"))
     needed = asked.select(F.col("a").alias("id"), "i", "j").unionByName(asked.select(F.col("b").alias("id"), "i", "j")).distinct()
-    texts = sets.join(involved, "id", "left_semi").join(needed, "id").select(F.col("i").alias("ti"), F.col("j").alias("tj"), "id", "hashes")
+    texts = sets.join(known, "id", "left_semi").join(needed, "id").select(F.col("i").alias("ti"), F.col("j").alias("tj"), "id", "hashes")
 
     def count(key, asked_: pa.Table, texts_: pa.Table) -> pa.Table:
         batch = texts_.combine_chunks()

@@ -25,7 +25,7 @@ def test_similar_texts_equal_brute_force(spark, monkeypatch, least):
     texts = sorted({t for t in _texts() if t is not None})
     sets = [set(t.lower().split(" ")) for t in texts]
     want = {(a, b): len(x & y) / len(x | y) for a, x in zip(texts, sets) for b, y in zip(texts, sets) if len(x & y) / len(x | y) >= least}
-    df = spark.createDataFrame([(t,) for t in _texts()], "text string")
+    df = Catalog(spark).add("r", spark.createDataFrame(list(enumerate(_texts())), "id int, text string"), ["id"])["r"]
     names = {r.k: r.text for r in df.filter("text is not null").select("text", F.md5("text").alias("k")).collect()}
     got = {(names[r.lkey], names[r.rkey]): r.score for r in N.similar_texts(df, "text", least).collect()}
     assert got == want
