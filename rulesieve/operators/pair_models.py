@@ -10,6 +10,8 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -165,3 +167,39 @@ def vector_pairs(vectors: DataFrame, threshold: float, *, same_label: bool = Tru
     a, b = v.select(F.col("id").alias("ltid"), "label", F.col("e").alias("x")), v.select(F.col("id").alias("rtid"), "label", F.col("e").alias("y"))
     met = a.join(b, "label") if same_label else a.crossJoin(b.drop("label"))
     return met.filter("ltid <> rtid").select("ltid", "rtid", cosine(F.col("x"), F.col("y")).alias("score")).filter(F.col("score") >= threshold)
+
+
+#: Vectors of one block, and rows of it that are multiplied at once.
+BLOCK_VECTORS, ROWS_AT_ONCE = 8_192, 1_024
+
+
+def count_vector_pairs(vectors: DataFrame, threshold: float) -> DataFrame:
+    """One row ``supp``: as many pairs as ``vector_pairs`` lists, by matrix products of blocks of one label's vectors.
+
+    A vector goes to each block of its label once and not to each of its pairs. Null and zero vectors and those with null
+    components pair with nothing, nor do vectors of different lengths.
+    """
+    e = F.col("embedding").cast("array<double>")
+    v = vectors.select(F.col("vec_id").alias("id"), "label", e.alias("e")).filter("id is not null and label is not null and e is not null and not exists(e, x -> x is null)").withColumn("dim", F.size("e"))
+    sizes = v.groupBy("label", "dim").agg(F.ceil(F.count("*") / BLOCK_VECTORS).cast("int").alias("blocks"))
+    own = v.join(sizes, ["label", "dim"]).withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    dealt = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("label", "dim", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "e")
+
+    def count(key: tuple, rows: pa.Table) -> pa.Table:
+        (_, dim, i, j) = (k.as_py() for k in key)
+        rows = rows.combine_chunks()
+        x = rows.column("e").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(rows.num_rows, dim)
+        block = rows.column("own").to_numpy()
+        ids = np.unique(rows.column("id").to_numpy(zero_copy_only=False), return_inverse=True)[1]
+        norms = np.sqrt((x * x).sum(axis=1))
+        left, right = (np.flatnonzero(block == k) for k in (i, j))
+        n = 0
+        with np.errstate(all="ignore"):
+            for k in range(0, len(left), ROWS_AT_ONCE):
+                a = left[k : k + ROWS_AT_ONCE]
+                size = norms[a][:, None] * norms[right][None, :]
+                n += int(((size != 0) & ~((x[a] @ x[right].T) / size < threshold) & (ids[a][:, None] != ids[right][None, :])).sum())  # not a number is the largest, as in SQL
+        return pa.table({"n": pa.array([n if i == j else 2 * n], pa.int64())})
+
+    got = dealt.groupBy("label", "dim", "i", "j").applyInArrow(count, "n long")
+    return got.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("supp"))
