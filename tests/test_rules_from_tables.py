@@ -18,7 +18,7 @@ def torn(spark, sf, tmp_path_factory):
     return d
 
 
-@pytest.mark.parametrize("name", ["cover_rules", "parallel_cover", "minimal_rules", "planner_example"])
+@pytest.mark.parametrize("name", ["cover_rules", "parallel_cover", "minimal_rules", "planner_example", "tableau_shapes"])
 def test_rows_follow_the_tables(spark, sf, torn, name):
     rows = {}
     for d in (sf, torn):
