@@ -5,6 +5,7 @@ import math
 import random
 import re
 import time
+import zlib
 from collections import Counter
 
 import numpy as np
@@ -598,6 +599,30 @@ def test_training_does_not_depend_on_partitions(spark):
     assert fits[0].weight == fits[1].weight and fits[0].link == fits[1].link
 
 
+def test_toxicity_learns_from_every_labelled_row_and_its_whole_text(spark):
+    # More rows of a label than the sample once held, and toxic words that only long texts have.
+    rows = [(i, ("an idiot " if i % 50 == 0 else "a nice day ") + ("plain words " * 500 + "scoundrel" if i % 1000 == 0 else f"number {i}"), "en", "s", 0) for i in range(12_000)]
+    labels = spark.createDataFrame([(i, int(i % 50 == 0)) for i in range(12_000)], "doc_id long, toxic int")
+    docs = spark.createDataFrame(rows, DOCS)
+    known = toxicity._labelled(labels)
+    learned = [i for i in range(12_000) if zlib.crc32(str(i).encode()) % 5]
+    read = toxicity._train_rows(docs, known, len(learned))
+    assert {(r.toxic): r["count"] for r in read.groupBy("toxic").count().collect()} == Counter(int(i % 50 == 0) for i in learned)
+    lex = toxicity.train(docs, labels)
+    assert lex.weight["=scoundrel"] > 0 and lex.weight["=idiot"] > lex.weight["=scoundrel"]
+
+
+def test_distributed_fit_counts_like_the_local_one(spark):
+    rows, _ = toxic_rows()
+    at = [i for i in range(600) if zlib.crc32(str(i).encode()) % 5][: len(rows)]
+    rows = [(i, t + " 1d10t" * (y and i % 2), y) for i, (t, y) in zip(at, rows)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 0) for i, t, _ in rows], DOCS)
+    lex = toxicity.train(docs, spark.createDataFrame([(i, y) for i, _, y in rows], "doc_id long, toxic int"))
+    want = toxicity.fit([t for _, t, _ in rows], [y for _, _, y in rows])
+    assert lex.weight == pytest.approx(want.weight) and lex.prior == want.prior and lex.chars.counts == want.chars.counts
+    assert lex.link == pytest.approx(want.link, abs=0.5)  # other folds
+
+
 def test_toxicity_on_held_out_rows(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.toxicity(docs, labels).join(labels, "doc_id").filter("held_out").collect()
