@@ -592,6 +592,31 @@ def test_scores_equal_a_plain_reading_of_the_lexicon():
     assert lex.score("1d10t") > 0.5 > lex.score("good day")
 
 
+def test_words_of_texts_and_their_evidence_equal_a_plain_search():
+    rng = random.Random(3)
+    letters = "abcdeßéñжω日本😀𐐨"
+    some = ["".join(rng.choices(letters[:10], k=rng.randint(1, 9))) for _ in range(400)]
+    weight = {f: 0.5 + i for i, f in enumerate(dict.fromkeys(["=" + w for w in some[:60]] + ["^" + w[: rng.randint(3, 7)] for w in some[60:120] if len(w) > 7]))}
+    lex = toxicity.Lexicon(weight, (0.0, 0.01, 0.01, 0.1, -0.1))
+    texts = [None, "", " \t\n", "1", *(rng.choice(" .1_\n").join(rng.choices(some, k=rng.randint(1, 30))) for _ in range(300)), *("".join(rng.choices(letters + " 1_\x1c\x85.", k=40)) for _ in range(300))]
+    want = [set(re.findall(r"[^\W\d_]+", (t or "").lower())) for t in texts]
+    words = lex.words_of(texts)
+    assert list(map(sorted, words.spelled())) == list(map(sorted, want))
+    evidence = [[e for w in ws if (e := max(weight.get("=" + w, 0.0), *(weight.get("^" + w[:k], 0.0) for k in range(3, 8) if k < len(w)), 0.0))] for ws in want]
+    assert lex.evidence(words) == [toxicity.summary(e, len(ws)) for e, ws in zip(evidence, want)]
+    assert list(map(sorted, toxicity._words_in([toxicity._packed(w, ["x"], ["y1"]) for w in want]).spelled())) == list(map(sorted, want))
+
+
+def test_words_without_evidence_are_not_searched_one_by_one(monkeypatch):
+    # They share three characters with a start that has evidence.
+    asked, of_word = [], toxicity.Lexicon.of_word
+    monkeypatch.setattr(toxicity.Lexicon, "of_word", lambda self, w: asked.append(w) or of_word(self, w))
+    lex = toxicity.Lexicon({"=idiot": 3.0, "^idioti": 2.0}, (-1.0, 1.0, 0.0, 0.0, 0.0))
+    texts = [" ".join("idi" + a + b + c for b in "abcdefgh" for c in "abcdefgh") + (" idiot" if a < "i" else "") for a in "abcdefghijklmnop"]
+    assert [s > 0.5 for s in lex.scores(texts)] == [a < "i" for a in "abcdefghijklmnop"]
+    assert "idiot" in asked and len(asked) < 100  # of 1,025 words
+
+
 def test_training_does_not_depend_on_partitions(spark):
     rows = [(i, t, "en", "s", 0) for i in range(40) for t in (f"an idiot number {i}" if i % 2 else f"a nice day {i}", f"second text of {i}")]
     labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, toxic int")
