@@ -7,8 +7,10 @@ import re
 import time
 import zlib
 from collections import Counter
+from types import SimpleNamespace
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -617,6 +619,21 @@ def test_words_without_evidence_are_not_searched_one_by_one(monkeypatch):
     assert "idiot" in asked and len(asked) < 100  # of 1,025 words
 
 
+def test_features_handed_on_early_add_up(monkeypatch):
+    monkeypatch.setattr(toxicity, "GATHERED", 5)
+    rng = random.Random(4)
+    some = ["".join(rng.choices("abé", k=rng.randint(1, 9))) for _ in range(60)]
+    rows = [(rng.randint(0, 1), rng.randrange(toxicity.FOLDS), list(dict.fromkeys(rng.choices(some, k=rng.randint(0, 12))))) for _ in range(200)]
+    own = sorted({g for w in some[:30] for g in toxicity.grams(w)})
+    fake = SimpleNamespace(mapInArrow=lambda run, _: run, sparkSession=SimpleNamespace(sparkContext=SimpleNamespace(broadcast=lambda x: SimpleNamespace(value=x))))
+    run = toxicity._features_counted(fake, pa.table({"item": own}))
+    batches = [pa.RecordBatch.from_arrays([pa.array([y], pa.int32()), pa.array([k], pa.int32()), pa.array([toxicity._packed(w)], pa.binary())], names=["toxic", "fold", "row"]) for y, k, w in rows]
+    got, handed = Counter(), list(run(iter(batches)))
+    for item, y, k, n in (r.values() for b in handed for r in b.to_pylist()):
+        got[item, y, k] += n
+    assert len(handed) > 2 and got == Counter((g, y, k) for y, k, w in rows for g in {g for x in w for g in toxicity.grams(x)} & set(own))
+
+
 def test_training_does_not_depend_on_partitions(spark):
     rows = [(i, t, "en", "s", 0) for i in range(40) for t in (f"an idiot number {i}" if i % 2 else f"a nice day {i}", f"second text of {i}")]
     labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, toxic int")
