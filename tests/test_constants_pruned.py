@@ -34,3 +34,33 @@ def test_templates_with_a_valuation(spark):
         if groups.filter("count > 1").count() or t.unary and groups.count():
             want.append(t)
     assert C.valid_templates(df, every) == want
+
+
+def test_template_items_are_counted_valuations(spark):
+    # Each valuation is one row with its count, not a row for each tuple; the counts are those of plain groups.
+    df, attrs = _rows(spark), ["k", "par", "z", "w", "u"]
+    every = [C.Template("toy", e, (f,), h, head_fixed=not e) for h in ("par", "z") for f in attrs if f != h for e in [(), *((x,) for x in attrs if x not in (f, h))]]
+    got = [(r.k, r.unary, tuple(r.fixed), tuple(r.equal), r["head"], r.n) for r in C.template_items(df, every, {"par": ["even"], "w": []}).collect()]
+    want = []
+    rows = [{a: None if r[a] is None else str(r[a]) for a in attrs} for r in df.collect()]
+    for k, t in enumerate(every):
+        counts = {}
+        for r in rows:
+            key = tuple(r[a] for a in t.fixed), tuple(r[a] for a in t.equal), r[t.head]
+            if None not in key[0] + key[1] and t.fixed[0] != "w" and (t.fixed[0] != "par" or key[0] == ("even",)):
+                counts[key] = counts.get(key, 0) + 1
+        want += [(k, t.unary, *key, n) for key, n in counts.items()]
+    assert sorted(got, key=str) == sorted(want, key=str)
+    assert len(got) < 0.5 * sum(x[-1] for x in got)
+
+
+def test_no_set_is_counted_that_a_pair_tells_of(spark, monkeypatch):
+    # Two rows agree on all of a and b; with c no two rows do, so only sets with c are counted.
+    df = spark.createDataFrame([(0, 1, 1, 1), (1, 1, 1, 2), (2, 1, 2, 3), (3, None, 2, 4)], "__tid long, a int, b int, c int")
+    asked, squares = [], C.set_squares
+    monkeypatch.setattr(C, "set_squares", lambda d, sets, by=(): asked.extend(sets) or squares(d, sets, by))
+    two = C.Template("toy", ("a",), ("b",), "b")
+    assert C.valid_templates(df, [two]) == [two] and not asked
+    three = [C.Template("toy", ("a",), ("b",), "c"), C.Template("toy", (), ("c",), "a", True)]
+    assert C.valid_templates(df, [two, *three]) == [two, three[1]]
+    assert frozenset("abc") in asked
