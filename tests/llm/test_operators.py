@@ -665,6 +665,23 @@ def test_distributed_fit_counts_like_the_local_one(spark):
     assert lex.link == pytest.approx(want.link, abs=0.5)  # other folds
 
 
+def test_character_model_counts_every_word_and_text(spark):
+    # More distinct words than the model's list once held, and a second text of each doc_id.
+    rows = [(i, f"{'an idiot' if i % 2 else 'a nice day'} " + " ".join(f"{chr(97 + j % 26)}{chr(97 + j // 26 % 26)}{chr(97 + j // 676 % 26)}{chr(97 + i % 26)}{chr(97 + i // 26)}" for j in range(100))) for i in range(400)]
+    rows += [(i, f"zzz{chr(97 + i % 26)} and more") for i in range(400)] + rows[:50]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(400)], "doc_id long, toxic int")
+    lex = toxicity.train(spark.createDataFrame([(i, t, "en", "s", 0) for i, t in rows], DOCS).repartition(3), labels)
+    seen = Counter(w for i, t in set(rows) if zlib.crc32(str(i).encode()) % 5 for w in set(t.split()))
+    assert len(seen) > 25_000
+    want = [Counter() for _ in range(toxicity.ORDER + 1)]
+    for w, n in seen.items():
+        s = toxicity.BREAK * 3 + w + toxicity.BREAK
+        for i in range(3, len(s)):
+            for k in range(5):
+                want[k][s[i - k + 1 : i + 1]] += n.bit_length()
+    assert lex.chars.counts == [dict(c) for c in want] and lex.chars.symbols == len({c for w in seen for c in w}) + 1
+
+
 def test_toxicity_on_held_out_rows(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.toxicity(docs, labels).join(labels, "doc_id").filter("held_out").collect()
